@@ -7,13 +7,27 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from basketgrove.llm import decontaminate, licenses
+from basketgrove.llm import decontaminate, langid, licenses, quality_knn
+from basketgrove.llm.sampling import held_out
 
 
 def _read(spark: SparkSession, sf_dir: str, table: str, *columns: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{table}.parquet").select(*columns)
 
 
+def op2_language_filters(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = _read(spark, sf_dir, "documents", "doc_id", "text", "lang")
+    out = held_out(F.col("doc_id"), 4, 2)
+    found = langid.predict(docs.drop("lang"), langid.learn(docs.filter(~out)))
+    return found.select("doc_id", out.alias("held_out"), "lang_pred", "score")
+
+
+def op4_quality_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = _read(spark, sf_dir, "documents", "doc_id", "text")
+    found = quality_knn.score(docs, quality_knn.learn(docs, _read(spark, sf_dir, "labels", "doc_id", "quality")))
+    return found.select("doc_id", held_out(F.col("doc_id"), 5, 0).alias("held_out"), "score", F.when(F.col("score") >= 0.3, 1).otherwise(0).alias("predicted"))
+
+
 def op5_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = licenses.scan(_read(spark, sf_dir, "documents", "doc_id", "text"))
     return found.select("doc_id", *licenses.OUT.names)
@@ -27,6 +41,8 @@ def op10_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op2_language_filters": op2_language_filters,
+    "op4_quality_neighbours": op4_quality_neighbours,
     "op5_license_scan": op5_license_scan,
     "op10_decontaminate": op10_decontaminate,
 }
