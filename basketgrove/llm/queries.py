@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from basketgrove.llm import decontaminate, langid, licenses, quality_knn
+from basketgrove.llm import decontaminate, langid, licenses, quality_knn, toxicity
 from basketgrove.llm.sampling import held_out
 
 
@@ -15,6 +15,13 @@ def _read(spark: SparkSession, sf_dir: str, table: str, *columns: str) -> DataFr
     return spark.read.parquet(f"{sf_dir}/{table}.parquet").select(*columns)
 
 
+def op1_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = _read(spark, sf_dir, "documents", "doc_id", "text")
+    model = toxicity.learn(docs, _read(spark, sf_dir, "labels", "doc_id", "toxic"))
+    found = quality_knn.score(docs, model)
+    return found.select("doc_id", held_out(F.col("doc_id"), 5, 0).alias("held_out"), "score", F.when(F.col("score") >= 0.5, 1).otherwise(0).alias("predicted"))
+
+
 def op2_language_filters(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = _read(spark, sf_dir, "documents", "doc_id", "text", "lang")
     out = held_out(F.col("doc_id"), 4, 2)
@@ -41,6 +48,7 @@ def op10_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_toxicity": op1_toxicity,
     "op2_language_filters": op2_language_filters,
     "op4_quality_neighbours": op4_quality_neighbours,
     "op5_license_scan": op5_license_scan,
