@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from basketgrove.llm import decontaminate, langid, licenses, near_dedup, quality_knn, toxicity
+from basketgrove.llm import decontaminate, langid, licenses, near_dedup, packing, quality_knn, toxicity
 from basketgrove.llm.sampling import held_out
 
 
@@ -40,6 +40,10 @@ def op5_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", *licenses.OUT.names)
 
 
+def op6_pack(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack(_read(spark, sf_dir, "documents", "doc_id", "text", "source"), packing.public_vocabulary())
+
+
 def op9_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_dedup.find(_read(spark, sf_dir, "documents", "doc_id", "text"))
 
@@ -56,6 +60,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op2_language_filters": op2_language_filters,
     "op4_quality_neighbours": op4_quality_neighbours,
     "op5_license_scan": op5_license_scan,
+    "op6_pack": op6_pack,
     "op9_near_dedup": op9_near_dedup,
     "op10_decontaminate": op10_decontaminate,
 }
