@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from basketgrove.llm import decontaminate, langid, licenses, near_dedup, packing, quality_knn, toxicity
+from basketgrove.llm import decontaminate, langid, licenses, near_dedup, packing, quality_knn, suffix_dedup, toxicity
 from basketgrove.llm.sampling import held_out
 
 
@@ -44,6 +44,10 @@ def op6_pack(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(_read(spark, sf_dir, "documents", "doc_id", "text", "source"), packing.public_vocabulary())
 
 
+def op7_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffix_dedup.mark(_read(spark, sf_dir, "documents", "doc_id", "text"))
+
+
 def op9_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_dedup.find(_read(spark, sf_dir, "documents", "doc_id", "text"))
 
@@ -61,6 +65,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op4_quality_neighbours": op4_quality_neighbours,
     "op5_license_scan": op5_license_scan,
     "op6_pack": op6_pack,
+    "op7_suffix_dedup": op7_suffix_dedup,
     "op9_near_dedup": op9_near_dedup,
     "op10_decontaminate": op10_decontaminate,
 }
