@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from basketgrove.llm import decontaminate, langid, licenses, near_dedup, packing, quality_knn, suffix_dedup, toxicity
+from basketgrove.llm import decontaminate, langid, licenses, near_dedup, packing, quality_knn, quality_rules, suffix_dedup, toxicity, warc
 from basketgrove.llm.sampling import held_out
 
 
@@ -29,6 +29,11 @@ def op2_language_filters(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", out.alias("held_out"), "lang_pred", "score")
 
 
+def op3_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = quality_rules.cascade(_read(spark, sf_dir, "documents", "doc_id", "text"))
+    return found.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept")
+
+
 def op4_quality_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = _read(spark, sf_dir, "documents", "doc_id", "text")
     found = quality_knn.score(docs, quality_knn.learn(docs, _read(spark, sf_dir, "labels", "doc_id", "quality")))
@@ -48,6 +53,11 @@ def op7_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return suffix_dedup.mark(_read(spark, sf_dir, "documents", "doc_id", "text"))
 
 
+def op8_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    manifest = warc.write(_read(spark, sf_dir, "pages", "page_id", "url", "html"))
+    return warc.read(spark, manifest, with_payload=False).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
+
+
 def op9_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_dedup.find(_read(spark, sf_dir, "documents", "doc_id", "text"))
 
@@ -62,10 +72,12 @@ def op10_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_toxicity": op1_toxicity,
     "op2_language_filters": op2_language_filters,
+    "op3_quality_rules": op3_quality_rules,
     "op4_quality_neighbours": op4_quality_neighbours,
     "op5_license_scan": op5_license_scan,
     "op6_pack": op6_pack,
     "op7_suffix_dedup": op7_suffix_dedup,
+    "op8_warc": op8_warc,
     "op9_near_dedup": op9_near_dedup,
     "op10_decontaminate": op10_decontaminate,
 }
@@ -73,6 +85,29 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
 _FOLDED = r"list_transform(regexp_extract_all(translate({0}, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+'), lambda x: x)"
 
 ORACLES: dict[str, str] = {
+    "op3_quality_rules": r"""
+WITH d AS (SELECT doc_id, coalesce(text, '') AS t FROM documents),
+w AS (SELECT doc_id, t, regexp_extract_all(t, '[^\x20\x09-\x0D]+') AS w, list_filter(string_split(t, chr(10)), lambda x: regexp_matches(x, '[^\x20\x09-\x0D]')) AS l FROM d),
+g AS (SELECT doc_id, k, md5(array_to_string(w[k : k + 4], ' ')) AS h FROM w, unnest(range(1, len(w) - 3)) AS u(k) WHERE len(w) >= 5),
+r AS (SELECT doc_id, k FROM g QUALIFY count(*) OVER (PARTITION BY doc_id, h) > 1),
+c AS (SELECT doc_id, count(DISTINCT p) AS n FROM r, unnest(range(k, k + 5)) AS u(p) GROUP BY doc_id),
+m AS (SELECT w.doc_id, w, len(w)::BIGINT AS n_words, length(regexp_replace(t, '[\x20\x09-\x0D]', '', 'g'))::BIGINT AS word_chars,
+  len(regexp_extract_all(t, '[#*$%&|<>]'))::BIGINT AS n_symbols, len(l)::BIGINT AS n_lines, (len(l) - len(list_distinct(l)))::BIGINT AS n_dup_lines, coalesce(c.n, 0)::BIGINT AS n_repeat_words
+  FROM w LEFT JOIN c USING (doc_id)),
+b AS (SELECT *, n_words < 10 OR 100 * n_repeat_words > 20 * n_words AS base_failed FROM m)
+SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed,
+  NOT (base_failed OR 100 * n_symbols > 10 * word_chars OR 100 * n_dup_lines > 30 * n_lines OR word_chars < 2 * n_words OR word_chars > 20 * n_words
+    OR 100 * len(list_filter(w, lambda x: x = upper(x) AND x <> lower(x))) > 60 * n_words
+    OR 100 * len(list_filter(w, lambda x: upper(x) <> lower(x))) < 50 * n_words
+    OR 100 * len(list_filter(w, lambda x: NOT regexp_matches(x, '[\p{L}\p{N}]'))) > 30 * n_words) AS kept
+FROM b""",
+    "op8_warc": """
+WITH p AS (SELECT page_id, coalesce(html, '') AS h FROM pages),
+s AS (SELECT page_id, octet_length(encode(h))::BIGINT AS payload_bytes, sha1(h) AS payload_digest FROM p),
+k AS (SELECT payload_digest, max(page_id) AS kept_id FROM s WHERE payload_bytes >= 1000 GROUP BY payload_digest)
+SELECT page_id, payload_bytes, payload_digest, CASE WHEN kept_id <> page_id THEN 'revisit' ELSE 'response' END AS record_type,
+  CASE WHEN kept_id <> page_id THEN kept_id END AS refers_to
+FROM s LEFT JOIN k USING (payload_digest)""",
     "op10_decontaminate": f"""
 WITH d AS (SELECT doc_id, coalesce({_FOLDED.format('text')}, []) AS w FROM documents),
 b AS (SELECT item_id, {_FOLDED.format('text')} AS w FROM benchmark),
