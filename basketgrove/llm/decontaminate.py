@@ -126,7 +126,7 @@ def word_hits(blocks, words: bytes, offs: np.ndarray) -> Iterator[tuple[int, np.
 def cut_spans(text: str, hit: np.ndarray) -> str:
     """The text without the hit words and what stands between two hit words."""
     raw = text.encode()
-    spans = [m.span() for m in re.finditer(WORD_BYTES, raw)]
+    spans = [m.span() for m in re.finditer(WORD_BYTES, raw.translate(FOLD))]
     keep, at = [], 0
     edges = np.flatnonzero(np.diff(np.concatenate([[0], hit.astype(np.int8), [0]])))
     for a, b in zip(edges[::2].tolist(), edges[1::2].tolist()):
