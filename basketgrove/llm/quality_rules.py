@@ -29,6 +29,8 @@ BLANKS = " \t\n\x0b\f\r"
 SYMBOLS = "#*$%&|<>"
 MEASURES = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_lines")
 SAMPLE_ROWS = 1000
+#: Longer texts are left out of the sample only.
+SAMPLE_BYTES = 1 << 17
 
 
 def _let(value: Column, body) -> Column:
@@ -90,7 +92,9 @@ RULES = {
 
 def order_rules(docs: DataFrame, text: str = "text", rows: int = SAMPLE_ROWS) -> list[tuple[str, float, float]]:
     """(rule, share rejected, seconds) on a sample of at most ``rows`` rows, by rejections per second."""
-    sample = measures(docs.select(text).limit(rows), text).filter(~base_failed()).persist()
+    taken = docs.select(text).filter(F.octet_length(text) <= SAMPLE_BYTES).head(rows)  # reads only the first partitions
+    held = docs.sparkSession.createDataFrame([(r[0],) for r in taken], f"`{text}` string")
+    sample = measures(held, text).filter(~base_failed()).persist()
     shares = sample.agg(*(F.avg(rule().cast("int")).alias(name) for name, rule in RULES.items())).first()
 
     def seconds(*columns: Column) -> float:
