@@ -8,12 +8,14 @@ all bands with a chance of 2 in 10 million.
 
 Texts with the same words are one class, found by a 128-bit digest, and only
 one member goes on. In each band bucket every member is compared with the
-bucket's smallest one. Where that leaves a bucket in two or more components,
-its pairs across components follow: all of them up to ``WIDE`` members; a
-wider bucket is first cut by each other band, so that a pair which agrees
-with a second band too meets again in a narrower one, down to ``DEPTH``
-further bands; at that depth members meet the first of each component. Every
-link is confirmed by the exact sizes of intersection and union.
+bucket's smallest one. Buckets of three or more that this leaves in several
+components still hold pairs that nothing has compared; buckets that share
+members are one family. A family is dealt in blocks, and every two blocks
+meet in one task, so neither a large family nor a hot bucket gathers in one
+place. There, pairs of different components whose signatures agree in
+``LOOSE`` of the values or more (five standard deviations below the
+threshold) are confirmed until their components are one. Every link is
+confirmed by the exact sizes of intersection and union.
 
 Defined cases: a null or wordless text has an empty set and links with
 nothing; one of fewer than ``SHINGLE`` words has one shingle; equal texts and
@@ -25,7 +27,6 @@ no rows; other columns pass through ``keep_one``.
 from __future__ import annotations
 
 import hashlib
-from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -41,7 +42,9 @@ from basketgrove.llm.shared import discard, materialise
 SHINGLE = 5
 THRESHOLD = (85, 100)
 EVALS, ROWS = 65, 5
-WIDE, DEPTH = 128, 3
+LOOSE = 0.68
+#: Documents of a family in a block: as many as give BLOCKS blocks, within these bounds.
+BLOCKS, BLOCK_ROWS = 24, (128, 2048)
 _LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
 _SEEDS = np.random.default_rng(20_240).integers(1, 2**32, (2, EVALS), dtype=np.uint64).astype(np.uint32) | np.uint32(1)
 
@@ -82,8 +85,8 @@ def shingle_sets(docs: list[list[bytes]], n: int = SHINGLE) -> list[np.ndarray]:
     return out
 
 
-def min_max_bands(sets: list[np.ndarray]) -> np.ndarray:
-    """One row of band keys a set; sets must not be empty."""
+def min_max_values(sets: list[np.ndarray]) -> np.ndarray:
+    """Both ends of every hash function over each set; sets must not be empty."""
     starts = np.concatenate([[0], np.cumsum([len(s) for s in sets])[:-1]]).astype(np.int64)
     x = np.concatenate(sets)
     x = (x ^ (x >> np.uint64(32))).astype(np.uint32)
@@ -95,6 +98,12 @@ def min_max_bands(sets: list[np.ndarray]) -> np.ndarray:
         v ^= v >> np.uint32(13)
         values[:, 2 * k] = np.minimum.reduceat(v, starts)
         values[:, 2 * k + 1] = np.maximum.reduceat(v, starts)
+    return values
+
+
+def min_max_bands(sets: list[np.ndarray]) -> np.ndarray:
+    """One row of band keys a set."""
+    values = min_max_values(sets)
     n_bands = 2 * EVALS // ROWS
     keys = np.repeat(np.arange(n_bands, dtype=np.uint64)[None, :] + np.uint64(1), len(sets), 0)
     # a band takes values that lie ``n_bands`` apart, so that no band holds both ends of one hash only
@@ -103,6 +112,7 @@ def min_max_bands(sets: list[np.ndarray]) -> np.ndarray:
     return keys.view(np.int64)
 
 
+PAIR = T.StructType([T.StructField("u", T.LongType()), T.StructField("v", T.LongType())])
 SIGNED = T.StructType([T.StructField("doc_id", T.LongType()), T.StructField("n_shingles", T.LongType()), T.StructField("same", T.BinaryType()), T.StructField("bands", T.ArrayType(T.LongType()))])
 
 
@@ -129,7 +139,6 @@ def confirm(pairs: DataFrame, texts: DataFrame, threshold: tuple[int, int] = THR
     """Of pairs (u, v) those whose shingle sets overlap enough; texts: (doc_id, text)."""
     a = texts.select(F.col("doc_id").alias("u"), F.col("text").alias("text_u"))
     b = texts.select(F.col("doc_id").alias("v"), F.col("text").alias("text_v"))
-    num, den = threshold
 
     def run(batches):
         held: dict[bytes, np.ndarray] = {}
@@ -152,40 +161,66 @@ def confirm(pairs: DataFrame, texts: DataFrame, threshold: tuple[int, int] = THR
                 for a in range(0, part.num_rows, 256):
                     rows = part.slice(a, 256)
                     left, right = sets(rows.column("text_u")), sets(rows.column("text_v"))
-                    linked = []
-                    for x, y in zip(left, right):
-                        if min(len(x), len(y)) * den < max(len(x), len(y)) * num:
-                            linked.append(False)
-                            continue
-                        both = len(x) + len(y) - len(np.union1d(x, y))
-                        linked.append(both > 0 and both * den >= num * (len(x) + len(y) - both))
+                    linked = [_linked(x, y, threshold) for x, y in zip(left, right)]
                     yield rows.select(["u", "v"]).filter(pa.array(linked, pa.bool_()))
 
-    return pairs.join(b, "v").join(a, "u").select("u", "v", "text_u", "text_v").mapInArrow(run, T.StructType([T.StructField("u", T.LongType()), T.StructField("v", T.LongType())])).distinct()
+    return pairs.join(b, "v").join(a, "u").select("u", "v", "text_u", "text_v").mapInArrow(run, PAIR).distinct()
 
 
-def _wanted(docs: DataFrame, pairs: DataFrame) -> DataFrame:
-    ids = pairs.select(F.col("u").alias("doc_id")).unionByName(pairs.select(F.col("v").alias("doc_id"))).distinct()
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(ids, "doc_id", "left_semi")
+def _texts(docs: DataFrame, buckets: DataFrame) -> DataFrame:
+    """Texts of the documents that share a bucket; rows with one id count as one document."""
+    ids = buckets.select(F.col("id").alias("doc_id")).distinct()
+    return materialise(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(ids, "doc_id", "left_semi"))
 
 
-def _stars(rows: DataFrame) -> DataFrame:
-    """Each member of a bucket (key, id, label) with the first one, where their labels differ."""
-    first = rows.groupBy("key").agg(F.min("id").alias("v"), F.min_by("label", "id").alias("first_label"), F.count("*").alias("n")).filter("n > 1")
-    return rows.join(first, "key").filter("label <> first_label").select(F.col("id").alias("u"), "v")
-
-
-def _open(rows: DataFrame, least: int) -> tuple[DataFrame, DataFrame]:
-    """Rows of buckets with two or more components: of up to WIDE members, and of more."""
-    sizes = rows.groupBy("key").agg(F.min("label").alias("lo"), F.max("label").alias("hi"), F.count("*").alias("n")).filter(f"lo <> hi and n > {least}").select("key", "n")
-    found = rows.join(sizes, "key")
-    return found.filter(f"n <= {WIDE}").drop("n"), found.filter(f"n > {WIDE}").drop("n")
-
-
-def _across(rows: DataFrame) -> DataFrame:
-    """All pairs of different components in buckets of at most WIDE members."""
-    other = rows.select("key", F.col("id").alias("v"), F.col("label").alias("label_v"))
-    return rows.join(other, "key").filter("id > v and label <> label_v").select(F.col("id").alias("u"), "v")
+def _linked(x: np.ndarray, y: np.ndarray, threshold: tuple[int, int]) -> bool:
+    num, den = threshold
+    if min(len(x), len(y)) * den < max(len(x), len(y)) * num:
+        return False
+    both = len(x) + len(y) - len(np.union1d(x, y))
+    return both > 0 and both * den >= num * (len(x) + len(y) - both)
+
+
+def _family_links(members: DataFrame, threshold: tuple[int, int]) -> DataFrame:
+    """Links between components within families; members: (family, id, label, n, text)."""
+    least, most = BLOCK_ROWS
+    blocks = F.ceil(F.col("n") / F.least(F.greatest(F.ceil(F.col("n") / BLOCKS), F.lit(least)), F.lit(most)))
+    own = F.pmod(F.xxhash64("id"), F.col("blocks"))
+    dealt = members.withColumn("blocks", blocks).withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    dealt = dealt.select("family", F.least("own", "other").alias("lo"), F.greatest("own", "other").alias("hi"), "own", "id", "label", "text")
+
+    def run(table: pa.Table) -> pa.Table:
+        ids, labels, own = (table.column(c).to_pylist() for c in ("id", "label", "own"))
+        lo, hi = table.column("lo")[0].as_py(), table.column("hi")[0].as_py()
+        sets = shingle_sets([words_of(t.encode()) for t in table.column("text").to_pylist()])
+        values = min_max_values(sets).astype(np.uint8)
+        parent = {x: x for x in labels}
+
+        def root(x: int) -> int:
+            while parent[x] != x:
+                parent[x] = parent[parent[x]]
+                x = parent[x]
+            return x
+
+        first = [k for k, o in enumerate(own) if o == lo]
+        second = first if lo == hi else [k for k, o in enumerate(own) if o == hi]
+        theirs = values[second]
+        links = []
+        for at, i in enumerate(first):
+            start = at + 1 if lo == hi else 0
+            if start >= len(second):
+                continue
+            agree = (theirs[start:] == values[i]).sum(1)
+            near = np.flatnonzero(agree >= LOOSE * values.shape[1])
+            for k in near[np.argsort(-agree[near])].tolist():
+                j = second[start + k]
+                a, b = root(labels[i]), root(labels[j])
+                if a != b and _linked(sets[i], sets[j], threshold):
+                    parent[max(a, b)] = min(a, b)
+                    links.append((ids[i], ids[j]))
+        return pa.Table.from_arrays([pa.array([x[k] for x in links], pa.int64()) for k in (0, 1)], names=["u", "v"])
+
+    return dealt.groupBy("family", "lo", "hi").applyInArrow(run, PAIR)
 
 
 def find(docs: DataFrame, threshold: tuple[int, int] = THRESHOLD) -> DataFrame:
@@ -193,36 +228,25 @@ def find(docs: DataFrame, threshold: tuple[int, int] = THRESHOLD) -> DataFrame:
     signed = materialise(signatures(docs))
     classes = signed.filter("n_shingles > 0 and doc_id is not null").groupBy("same").agg(F.min("doc_id").alias("id"), F.first("bands").alias("bands"))
     classes = materialise(classes)
-    members = classes.select("id", F.explode("bands").alias("key"))
-    rows = members.withColumn("label", F.col("id"))
-    pairs = materialise(_stars(rows).distinct())
-    texts = materialise(_wanted(docs, pairs))
+    rows = classes.select("id", F.explode("bands").alias("key"))
+    first = rows.groupBy("key").agg(F.min("id").alias("v"), F.count("*").alias("n")).filter("n > 1")
+    buckets = materialise(rows.join(first, "key"))  # only what shares a band
+    pairs = buckets.filter("id <> v").select(F.col("id").alias("u"), "v").distinct()
+    texts = _texts(docs, buckets)
     links = materialise(confirm(pairs, texts, threshold))
-    discard(texts)
     comps = components(links)
 
-    # buckets that are still in several components
-    named = classes.join(comps.withColumnRenamed("node", "id"), "id", "left").withColumn("label", F.coalesce("component", "id"))
-    rows = named.select("id", "label", F.explode("bands").alias("key"))
-    narrow, wide = _open(rows, 2)
-    more = [_across(narrow)]
-    for level in range(DEPTH):
-        cut = wide.join(classes.select("id", "bands"), "id").select("id", "label", F.col("key").alias("of"), F.explode("bands").alias("other")).filter("of <> other")
-        cut = cut.select("id", "label", F.xxhash64("of", "other").alias("key"))
-        narrow, wide = _open(cut, 1)
-        more.append(_across(narrow))
-        if wide.isEmpty():
-            break
-    else:
-        more.append(_stars(wide))
-    again = reduce(DataFrame.unionByName, more).distinct().join(pairs, ["u", "v"], "left_anti")
-    again = materialise(again)
-    if not again.isEmpty():
-        texts = materialise(_wanted(docs, again))
-        found = materialise(confirm(again, texts, threshold))
-        discard(texts)
+    wide = buckets.filter("n > 2").join(comps.withColumnRenamed("node", "id"), "id", "left").select("key", "id", "v", F.coalesce("component", "id").alias("label"))
+    open_keys = wide.groupBy("key").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).filter("lo <> hi").select("key")
+    wide = materialise(wide.join(open_keys, "key"))
+    if not wide.isEmpty():
+        families = components(wide.select(F.col("id").alias("u"), "v"))
+        members = wide.select("id", "label").distinct().join(families.withColumnRenamed("node", "id"), "id", "left").select("id", "label", F.coalesce("component", "id").alias("family"))
+        members = members.join(members.groupBy("family").agg(F.count("*").alias("n")), "family").join(texts.withColumnRenamed("doc_id", "id"), "id")
+        found = materialise(_family_links(members, threshold))
         if not found.isEmpty():
             comps = components(links.unionByName(found))
+    discard(buckets, texts, wide)
     labels = classes.select("same", "id").join(comps.withColumnRenamed("node", "id"), "id", "left").select("same", F.coalesce("component", "id").alias("found"))
     out = signed.select("doc_id", "n_shingles", "same").join(labels, "same", "left")
     component = F.coalesce("found", "doc_id")
