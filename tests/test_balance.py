@@ -38,3 +38,19 @@ def test_native_fold_equals_the_driver_fold(spark):
 
 def test_groups_for_threads():
     assert balance.groups_for_threads(8) == 7 and balance.groups_for_threads(2, dedicated_producer=False) == 2 and balance.groups_for_threads(1) == 1
+
+
+def test_choice_of_top_items_never_passes_the_frequent_ones():
+    from basketgrove.operators.chunks import choose_top_n
+
+    even = {c: 10 for c in range(4096)}
+    assert choose_top_n(even, 12, 2, 25) == 1 and choose_top_n(even, 12, 7, 25) <= 10
+    assert choose_top_n({0: 97, 1: 3}, 12, 7, 25) == 10 and choose_top_n({0: 97, 1: 3}, 12, 7, 4) == 4
+
+
+def test_contrasting_groups_cover_all_chunks():
+    for kind in ("round_robin", "modulo"):
+        plan = balance.naive_groups(CELLS, 3, kind)
+        assert sum(balance.loads(plan, CELLS, 3)) == 80
+        greedy = balance.loads(balance.greedy_groups(CELLS, 3, "descending"), CELLS, 3)
+        assert balance.squared_deviation(greedy)[0] <= balance.squared_deviation(balance.loads(plan, CELLS, 3))[0]
