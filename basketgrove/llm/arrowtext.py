@@ -19,7 +19,7 @@ def utf8(column: pa.Array) -> tuple[bytes, np.ndarray]:
         return b"", np.zeros(1, np.int64)
     _, off, data = a.buffers()
     offs = np.frombuffer(off, np.int64)[a.offset : a.offset + len(a) + 1]
-    return (data.to_pybytes()[offs[0] : offs[-1]] if data else b""), offs - offs[0]
+    return (bytes(memoryview(data)[offs[0] : offs[-1]]) if data else b""), offs - offs[0]
 
 
 def text_slices(batch: pa.RecordBatch, column: str, budget: int = SLICE_BYTES) -> Iterator[tuple[pa.RecordBatch, bytes, np.ndarray]]:

@@ -2,18 +2,11 @@
 
 from __future__ import annotations
 
-import uuid
+from pyspark.sql import DataFrame
 
-from pyspark.sql import DataFrame, SparkSession
+from basketgrove.sources.staging import shared_folder as folder
 
-#: Used only where a session names no shared folder, as in tests on one machine.
-FALLBACK = "/tmp/checkpoints"
-
-
-def folder(spark: SparkSession) -> str:
-    """A new place below spark.checkpoint.dir, as a URI with a scheme where the setting has one."""
-    root = spark.conf.get("spark.checkpoint.dir", None) or FALLBACK
-    return f"{root.rstrip('/')}/basketgrove-{uuid.uuid4().hex}"
+__all__ = ["discard", "folder", "materialise"]
 
 
 def materialise(df: DataFrame) -> DataFrame:
