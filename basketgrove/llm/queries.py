@@ -108,6 +108,16 @@ k AS (SELECT payload_digest, max(page_id) AS kept_id FROM s WHERE payload_bytes
 SELECT page_id, payload_bytes, payload_digest, CASE WHEN kept_id <> page_id THEN 'revisit' ELSE 'response' END AS record_type,
   CASE WHEN kept_id <> page_id THEN kept_id END AS refers_to
 FROM s LEFT JOIN k USING (payload_digest)""",
+    "op9_near_dedup": r"""
+WITH RECURSIVE d AS (SELECT doc_id, coalesce(regexp_extract_all(translate(text, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+'), []) AS w FROM documents),
+s AS MATERIALIZED (SELECT DISTINCT doc_id, array_to_string(w[k : k + 4], ' ') AS g FROM d, unnest(range(1, greatest(len(w) - 4, 1) + 1)) AS u(k) WHERE len(w) > 0),
+c AS MATERIALIZED (SELECT doc_id, count(*)::BIGINT AS n FROM s GROUP BY doc_id),
+i AS (SELECT a.doc_id AS a, b.doc_id AS b, count(*) AS n FROM s a JOIN s b ON a.g = b.g AND a.doc_id < b.doc_id GROUP BY ALL),
+l AS MATERIALIZED (SELECT i.a, i.b FROM i JOIN c x ON x.doc_id = i.a JOIN c y ON y.doc_id = i.b WHERE 100 * i.n >= 85 * (x.n + y.n - i.n)),
+e AS MATERIALIZED (SELECT a, b FROM l UNION ALL SELECT b, a FROM l),
+r AS (SELECT doc_id AS a, doc_id AS b FROM documents UNION SELECT r.a, e.b FROM r JOIN e ON e.a = r.b),
+f AS (SELECT a AS doc_id, min(b) AS component_id FROM r GROUP BY a)
+SELECT d.doc_id, coalesce(c.n, 0)::BIGINT AS n_shingles, component_id, d.doc_id = component_id AS kept FROM d LEFT JOIN c USING (doc_id) JOIN f USING (doc_id)""",
     "op10_decontaminate": f"""
 WITH d AS (SELECT doc_id, coalesce({_FOLDED.format('text')}, []) AS w FROM documents),
 b AS (SELECT item_id, {_FOLDED.format('text')} AS w FROM benchmark),
