@@ -1,12 +1,16 @@
 """Burrows-Wheeler transforms of string shards, and their merge by interleave refinement.
 
-A shard is a list of byte strings without the byte 0xFF (UTF-8 never has it).
-Symbols are the bytes plus one; 0 ends each string, and ends are ordered by
-string. Merging two transforms starts with all rows of the first before those
-of the second and refines that interleave: after k rounds the rows are in
-order of their first k symbols, and the round in which two neighbours part is
-their common prefix. No suffix is compared or sorted again. ``depth`` rounds
-leave blocks of rows with equal prefixes of that length: the repeats.
+A shard is a list of strings of 16-bit symbols above 0; 0 ends each string,
+and ends are ordered by string. Merging two transforms starts with all rows of
+the first before those of the second and refines that interleave: after k
+rounds the rows are in order of their first k symbols, and the round in which
+two neighbours part is their common prefix. No suffix is compared or sorted
+again. ``depth`` rounds leave blocks of rows with equal prefixes of that
+length: the repeats.
+
+Symbols here are runs of several bytes: a byte string gives one symbol string
+for each phase, so that every byte starts a suffix, and 50 bytes take 10
+rounds of five bytes each.
 """
 
 from __future__ import annotations
@@ -23,23 +27,41 @@ class Transform:
     n_strings: int
 
 
-def joined(strings: list[bytes]) -> np.ndarray:
-    """Symbols of all strings, each with its end."""
-    raw = np.frombuffer(b"\xff".join(strings) + b"\xff", np.uint8)
-    return raw + np.uint8(1)  # the separator wraps to 0
+def symbol_strings(strings: list[bytes], width: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Symbols of the strings' phases, each with its end; for each symbol its string and offset (-1 at an end)."""
+    raw = np.frombuffer(b"".join(strings), np.uint8)
+    sizes = np.array([len(s) for s in strings], np.int64)
+    starts = np.concatenate([[0], np.cumsum(sizes)[:-1]])
+    phase_sizes = np.maximum(sizes[:, None] - np.arange(width), 0) // width + 1
+    base = np.concatenate([[0], np.cumsum(phase_sizes.ravel())])
+    string = np.repeat(np.arange(len(strings)), sizes)
+    offset = np.arange(len(raw)) - starts[string]
+    whole = offset + width <= sizes[string]
+    key = np.zeros(len(raw), np.uint64)
+    for k in range(width):
+        key[: len(raw) - k] = key[: len(raw) - k] << np.uint64(8) | raw[k:]
+    place = base[string[whole] * width + offset[whole] % width] + offset[whole] // width
+    values, number = np.unique(key[whole], return_inverse=True)
+    if len(values) >= 65535:
+        raise OverflowError
+    symbols = np.zeros(base[-1], np.uint16)
+    symbols[place] = number + 1
+    of, at = np.full(base[-1], -1, np.int64), np.full(base[-1], -1, np.int64)
+    of[place], at[place] = string[whole], offset[whole]
+    return symbols, of, at
 
 
 def transform(symbols: np.ndarray) -> Transform:
-    """Suffix order by doubling from eight symbols; equal suffixes keep the order of their strings."""
+    """Suffix order by doubling from four symbols; equal suffixes keep the order of their strings."""
     n = len(symbols)
     ends = np.flatnonzero(symbols == 0)
     stop = ends[np.searchsorted(ends, np.arange(n))]  # the end of each position's string
-    padded = np.concatenate([symbols, np.zeros(8, np.uint8)])
+    padded = np.concatenate([symbols, np.zeros(4, np.uint16)])
     key = np.zeros(n, np.uint64)
     at = np.arange(n)
-    for k in range(8):
-        key = key << np.uint64(8) | np.where(at + k < stop, padded[k : k + n], 0).astype(np.uint64)
-    width, longest = 8, int((stop - at).max()) + 1
+    for k in range(4):
+        key = key << np.uint64(16) | np.where(at + k < stop, padded[k : k + n], 0).astype(np.uint64)
+    width, longest = 4, int((stop - at).max(initial=0))
     order = np.argsort(key, kind="stable")
     rank = _ranks(key[order], order)
     while width < longest:
@@ -49,7 +71,7 @@ def transform(symbols: np.ndarray) -> Transform:
         order = np.argsort(key, kind="stable")
         rank = _ranks(key[order], order)
         width *= 2
-    before = np.concatenate([[np.uint8(0)], symbols[:-1]])[order]
+    before = np.concatenate([[np.uint16(0)], symbols[:-1]])[order]
     return Transform(before, order, len(ends))
 
 
@@ -67,7 +89,7 @@ def merge(a: Transform, b: Transform, depth: int, shift: int) -> tuple[Transform
     second[len(a.last) :] = True
     begins = np.zeros(n, bool)
     begins[0] = True
-    merged = np.empty(n, np.uint8)
+    merged = np.empty(n, np.uint16)
     head = np.zeros(m, bool)
     head[a.n_strings :] = True
     for _ in range(depth):
@@ -91,24 +113,23 @@ def merge(a: Transform, b: Transform, depth: int, shift: int) -> tuple[Transform
 def repeats(strings: list[bytes], owners: np.ndarray, depth: int) -> tuple[np.ndarray, np.ndarray]:
     """Places whose ``depth`` bytes also start in a string of a smaller owner: (string, offset) arrays.
     The strings are dealt in two shards, whose transforms are merged."""
-    sizes = np.array([len(s) + 1 for s in strings], np.int64)
-    starts = np.concatenate([[0], np.cumsum(sizes)])
-    half = max(1, int(np.searchsorted(starts, starts[-1] / 2)))
-    if len(strings) < 2:
-        half = len(strings)
-    symbols = joined(strings)
-    first = transform(symbols[: starts[half]])
-    if half < len(strings):
-        whole, begins = merge(first, transform(symbols[starts[half] :]), depth, int(starts[half]))
-    else:
-        empty = Transform(np.zeros(0, np.uint8), np.zeros(0, np.int64), 0)
-        whole, begins = merge(first, empty, depth, 0)
-    string = np.searchsorted(starts, whole.where, "right") - 1
-    offset = whole.where - starts[string]
-    full = offset + depth < sizes[string]  # whole strings of bytes only
+    for width in (w for w in (5, 2, 1) if depth % w == 0):
+        try:
+            symbols, of, at = symbol_strings(strings, width)
+            break
+        except OverflowError:
+            continue
+    ends = np.flatnonzero(symbols == 0)
+    half = int(ends[(len(ends) // width // 2) * width - 1]) + 1 if len(ends) >= 2 * width else len(symbols)
+    first = transform(symbols[:half])
+    second = transform(symbols[half:]) if half < len(symbols) else Transform(np.zeros(0, np.uint16), np.zeros(0, np.int64), 0)
+    whole, begins = merge(first, second, depth // width, half)
+    string, offset = of[whole.where], at[whole.where]
+    sizes = np.array([len(s) for s in strings], np.int64)
+    full = (string >= 0) & (offset + depth <= sizes[string])
     block = np.cumsum(begins) - 1
     least = np.full(block[-1] + 1, np.iinfo(np.int64).max)
-    owner = owners[string]
+    owner = np.where(string >= 0, owners[string], np.iinfo(np.int64).max)
     np.minimum.at(least, block[full], owner[full])
     hit = full & (owner > least[block])
     return string[hit], offset[hit]

@@ -9,14 +9,17 @@ with the least hash is an anchor, and equal windows have equal anchors.
    number. Every block counts, per anchor hash, its documents.
 2. Hash ranges meet in buckets, whose number follows the size of the input;
    each bucket tells each block which of its anchors occur in another document.
-3. Every block cuts the context of its shared anchors (all windows that hold
-   the anchor). Of equal contexts in a block only those of the smallest id go
+3. Every block cuts the context of its shared anchors (the windows whose
+   anchor it is). Of equal contexts in a block only those of the smallest id go
    on; the others are repeats already. Contexts meet by anchor hash; the
    distinct ones of some groups form two shards whose transforms are merged by
    interleave refinement in LENGTH rounds, and the blocks of rows that are
    still equal are the repeated intervals.
-4. An anchor in more than ``HOT`` documents would gather too much in one task:
-   its windows meet one by one, by a 128-bit hash, after the same thinning.
+4. An anchor in more than ``HOT`` documents would gather too much in one task.
+   Its windows are split by whether they hold the 17 bytes before it or the 18
+   after it, and meet by the longer string (33 or 34 bytes). Past ``HOTTEST``
+   documents every window meets by itself, by a 128-bit hash, after the same
+   thinning.
 5. The spans found go back to their blocks, where the bytes are cut.
 
 Text moves only as contexts of shared anchors. Two hash equalities (step 3's
@@ -32,6 +35,7 @@ loses part of its bytes goes too.
 from __future__ import annotations
 
 import hashlib
+from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
@@ -48,7 +52,7 @@ from basketgrove.llm.shared import folder, materialise
 
 LENGTH = 50
 ANCHOR = 16
-HOT = 2000
+HOT, HOTTEST = 2000, 8000
 #: Bytes of anchor tables that a bucket should hold, and of contexts in one merge.
 BUCKET_BYTES, MERGE_BYTES = 24 << 20, 1 << 20
 #: Shared anchors that a task thins at once.
@@ -82,7 +86,7 @@ def _mix(h: np.ndarray) -> np.ndarray:
 
 
 def anchors(raw: bytes, offs: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(document, position in it, hash) of the anchors of a slice of texts."""
+    """(document, position in it, hash) of the anchors of a slice of texts; the hash's upper half ranks them."""
     width = length - ANCHOR + 1
     if len(raw) < length:
         none = np.zeros(0, np.int64)
@@ -100,6 +104,30 @@ def anchors(raw: bytes, offs: np.ndarray, length: int) -> tuple[np.ndarray, np.n
     return doc, at - offs[doc], h[at]
 
 
+def own_windows(doc: np.ndarray, pos: np.ndarray, keys: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray]:
+    """First and last start of the windows whose anchor each one is: the leftmost of the least."""
+    width, n = length - ANCHOR + 1, len(pos)
+    value = keys >> np.uint64(32)
+    low, high = pos - width + 1, pos.copy()
+    for side in (-1, 1):
+        left = np.arange(n)  # anchors that may still meet a smaller one on this side
+        for step in range(1, width):
+            other = left + side * step
+            inside = (other >= 0) & (other < n)
+            left, other = left[inside], other[inside]
+            near = (doc[other] == doc[left]) & (np.abs(pos[other] - pos[left]) < width)
+            left, other = left[near], other[near]
+            if not len(left):
+                break
+            less = value[other] <= value[left] if side < 0 else value[other] < value[left]
+            if side < 0:
+                low[left[less]] = pos[other[less]] + 1
+            else:
+                high[left[less]] = pos[other[less]] - width
+            left = left[~less]
+    return low, high
+
+
 def window_hashes(raw: bytes, at: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray]:
     """Two 64-bit hashes of the ``length`` bytes from each place on."""
     loads = _loads(raw)
@@ -166,8 +194,8 @@ def _anchor_tables(docs: DataFrame, text: str, length: int, n_buckets: int) -> D
 _REPLY = T.StructType([T.StructField("block", T.LongType()), T.StructField("keys", T.BinaryType()), T.StructField("hot", T.BinaryType())])
 
 
-def _shared_anchors(tables: DataFrame, hot: int) -> DataFrame:
-    """Per block and bucket the anchors that two or more documents hold, and which of them are hot."""
+def _shared_anchors(tables: DataFrame, hot: tuple[int, int]) -> DataFrame:
+    """Per block and bucket the anchors that two or more documents hold, and how hot each is: 0, 1 or 2."""
 
     def run(table: pa.Table) -> pa.Table:
         blocks = table.column("block").to_pylist()
@@ -181,7 +209,7 @@ def _shared_anchors(tables: DataFrame, hot: int) -> DataFrame:
             n = total[number[at : at + len(own)]]
             at += len(own)
             if (n > 1).any():
-                out.append((block, own[n > 1].tobytes(), (n[n > 1] > hot).tobytes()))
+                out.append((block, own[n > 1].tobytes(), ((n[n > 1] > hot[0]).astype(np.uint8) + (n[n > 1] > hot[1])).tobytes()))
         return pa.Table.from_arrays([pa.array([r[k] for r in out], t) for k, t in enumerate((pa.int64(), pa.binary(), pa.binary()))], names=_REPLY.names)
 
     return tables.groupBy("bucket").applyInArrow(run, _REPLY)
@@ -236,7 +264,7 @@ class _Thinner:
             self.seen[(kind, *key)] = [doc, size, {row: [at]}]
 
     def drain(self) -> Iterator[pa.RecordBatch]:
-        rows = [(_SPAN, None, None, None, r, None, merged(x)) for r, x in self.spans.items()]
+        rows = [(_SPAN, r, None, None, r, None, merged(x)) for r, x in self.spans.items()]
         for key, (doc, _, places) in self.seen.items():
             for row, at in places.items():
                 rows.append((key[0], key[1], key[2] if key[0] == _WINDOW else None, doc, row, key[2] if key[0] == _CONTEXT else None, at))
@@ -259,6 +287,8 @@ def merged(pairs: list[int]) -> list[int]:
 def _contexts(docs: DataFrame, text: str, length: int, reply: str) -> DataFrame:
     """Contexts of shared anchors, windows of hot ones, and the spans that a block finds itself."""
     reach = length - ANCHOR
+    cut = reach // 2
+    hash_of = lambda x, seed: int.from_bytes(hashlib.blake2b(x, digest_size=8, salt=bytes((seed,))).digest(), "little")
 
     def run(batches):
         known: dict[int, tuple[np.ndarray, np.ndarray]] = {}
@@ -268,12 +298,13 @@ def _contexts(docs: DataFrame, text: str, length: int, reply: str) -> DataFrame:
                 rows = np.asarray(part.column(_ROW))
                 ids = part.column("doc_id").to_pylist()
                 doc, pos, keys = anchors(raw, offs, length)
+                low, high = own_windows(doc, pos, keys, length)
                 blocks = rows[doc] >> 33
                 for block in np.unique(blocks).tolist():
                     if block not in known:
                         tables = _of_block(reply, block)
                         k = np.concatenate([np.zeros(0, np.uint64), *(np.frombuffer(x, np.uint64) for t in tables for x in t.column("keys").to_pylist())])
-                        h = np.concatenate([np.zeros(0, bool), *(np.frombuffer(x, bool) for t in tables for x in t.column("hot").to_pylist())])
+                        h = np.concatenate([np.zeros(0, np.uint8), *(np.frombuffer(x, np.uint8) for t in tables for x in t.column("hot").to_pylist())])
                         order = np.argsort(k)
                         known = {block: (k[order], h[order])} if len(known) > 4 else known | {block: (k[order], h[order])}
                     shared, is_hot = known[block]
@@ -285,30 +316,30 @@ def _contexts(docs: DataFrame, text: str, length: int, reply: str) -> DataFrame:
                     own, hot = own[found], is_hot[at[found]]
                     hot_at: list[int] = []
                     hot_of: list[tuple[int, int]] = []
-                    for d, p, key, h in zip(doc[own].tolist(), pos[own].tolist(), keys[own].tolist(), hot.tolist()):
+                    for d, p, key, h, lo, hi in zip(*(x[own].tolist() for x in (doc, pos, keys)), hot.tolist(), low[own].tolist(), high[own].tolist()):
                         if ids[d] is None:
                             continue
                         base, n = int(offs[d]), int(offs[d + 1] - offs[d])
-                        a, b = max(p - reach, 0), min(p + length, n)
-                        if b - a < length:
+                        lo, hi = max(lo, 0), min(hi, n - length)
+                        if hi < lo:
+                            continue
+                        if h == 2:
+                            hot_at += range(base + lo, base + hi + 1)
+                            hot_of += [(d, s) for s in range(lo, hi + 1)]
                             continue
-                        if h:
-                            for s in range(a, b - length + 1):
-                                hot_at.append(base + s)
-                                hot_of.append((d, s))
-                        else:
-                            thin.add(_CONTEXT, (_signed(key), raw[base + a : base + b]), ids[d], int(rows[d]), a, b - a)
-                            size += 1
+                        parts = [(key, lo, hi)]
+                        if h:  # windows with the bytes before the anchor, and those with the bytes after it
+                            parts = [(hash_of(raw[base + p - cut : base + p + ANCHOR], 1), lo, min(hi, p - cut))] if p >= cut else []
+                            parts += [(hash_of(raw[base + p : base + p - cut + 1 + length], 2), max(lo, p - cut + 1), hi)]
+                        for k, x, y in parts:
+                            if x <= y:
+                                thin.add(_CONTEXT, (_signed(k), bytes((p - x,)) + raw[base + x : base + y + length]), ids[d], int(rows[d]), x, y - x + length)
+                                size += 1
                     if hot_at:
-                        first = {}
-                        for k, place in enumerate(hot_at):
-                            first.setdefault(place, k)
-                        chosen = list(first.values())
-                        x, y = window_hashes(raw, np.array(hot_at, np.int64)[chosen], length)
-                        for k, g, g2 in zip(chosen, x.view(np.int64).tolist(), y.view(np.int64).tolist()):
-                            d, s = hot_of[k]
+                        x, y = window_hashes(raw, np.array(hot_at, np.int64), length)
+                        for (d, s), g, g2 in zip(hot_of, x.view(np.int64).tolist(), y.view(np.int64).tolist()):
                             thin.add(_WINDOW, (g, g2), ids[d], int(rows[d]), s, length)
-                        size += len(chosen)
+                        size += len(hot_of)
                 if size > FLUSH:
                     yield from thin.drain()
                     size = 0
@@ -320,17 +351,25 @@ def _contexts(docs: DataFrame, text: str, length: int, reply: str) -> DataFrame:
 _SPANS = T.StructType([T.StructField("row", T.LongType()), T.StructField("at", T.ArrayType(T.IntegerType()))])
 
 
-def _merge_contexts(contexts: DataFrame, length: int) -> DataFrame:
-    """Spans from contexts that share an anchor, a merge of two shards for every MERGE_BYTES of them."""
+def spans_of(rows: list[tuple[int, list[int]]]) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.int64()), pa.array([r[1] for r in rows], pa.list_(pa.int32()))], names=["row", "at"])
+
+
+def _spans(found: DataFrame, length: int) -> DataFrame:
+    """All spans, in one exchange by key. Contexts that share an anchor: a merge of two shards for every
+    MERGE_BYTES of them. Equal windows: all but those of the smallest id. Spans found in blocks pass."""
+    reach = length - ANCHOR
+    half = reach // 2
 
-    def settle(groups: list[tuple[bytes, list[tuple[int, int, list[int]]]]]) -> Iterator[tuple[int, list[int]]]:
-        """groups: distinct contexts, each with its (id, row, places)."""
-        owners = np.array([min(m[0] for m in members) for _, members in groups], np.int64)
+    def settle(groups: list[tuple[bytes, list[tuple[int, int, list[int]]]]], n_merge: int) -> Iterator[tuple[int, list[int]]]:
+        """groups: distinct contexts, each with its (id, row, places); the first n_merge may share windows."""
+        owners = [min(m[0] for m in members) for _, members in groups]
         spans: dict[int, list[int]] = {}
         hits: dict[int, list[int]] = {}
-        string, offset = bwt.repeats([c for c, _ in groups], owners, length)
-        for s, o in zip(string.tolist(), offset.tolist()):
-            hits.setdefault(s, []).extend((o, o + length))
+        if n_merge > 1:
+            string, offset = bwt.repeats([c for c, _ in groups[:n_merge]], np.array(owners[:n_merge], np.int64), length)
+            for s, o in zip(string.tolist(), offset.tolist()):
+                hits.setdefault(s, []).extend((o, o + length))
         for k, (context, members) in enumerate(groups):
             own = merged(hits.get(k, []))
             for doc, row, places in members:
@@ -343,54 +382,75 @@ def _merge_contexts(contexts: DataFrame, length: int) -> DataFrame:
     def run(batches):
         held: dict[bytes, list] = {}
         pending: list = []
+        equal: list = []
         size, last = 0, None
 
         def close():
             nonlocal size
-            if len(held) > 1 or any(len(m) > 1 for m in held.values()):
-                pending.extend(held.items())
-                size += sum(len(c) for c in held)
+            if len(held) > 1:
+                # a window shared by two contexts holds the middle of what is left or right of the anchor in both
+                sides = [(c[max(1, c[0] + 1 - half) : c[0] + 1], c[c[0] + 1 + ANCHOR : c[0] + 1 + ANCHOR + reach - half + 1]) for c in held]
+                left, right = Counter(x for x, _ in sides), Counter(y for _, y in sides)
+                for (c, members), (x, y) in zip(held.items(), sides):
+                    if (len(x) == half and left[x] > 1) or (len(y) == reach - half + 1 and right[y] > 1):
+                        pending.append((c[1:], members))
+                        size += len(c)
+                    elif len(members) > 1:
+                        equal.append((c[1:], members))
+            else:
+                equal.extend((c[1:], m) for c, m in held.items() if len(m) > 1)
             held.clear()
 
         def emit():
-            rows = list(settle(pending)) if pending else []
+            rows = list(settle(pending + equal, len(pending)))
             pending.clear()
+            equal.clear()
             if rows:
-                yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.int64()), pa.array([r[1] for r in rows], pa.list_(pa.int32()))], names=_SPANS.names)
+                yield spans_of(rows)
+
+        same: list[tuple[int, int, list[int]]] = []
+
+        def equals():
+            least = min((d for d, _, _ in same), default=0)
+            rows = [(r, [x for p in at for x in (p, p + length)]) for d, r, at in same if d > least]
+            same.clear()
+            return rows
 
         for batch in batches:
-            for key, doc, row, context, at in zip(*(batch.column(c).to_pylist() for c in ("key", "doc_id", "row", "context", "at"))):
-                if key != last:
-                    close()
-                    last = key
-                    if size > MERGE_BYTES:
+            through = []
+            for kind, key, more, doc, row, context, at in zip(*(batch.column(c).to_pylist() for c in _FOUND.names)):
+                if (kind, key, more) != last:
+                    if last is not None and last[0] == _CONTEXT:
+                        close()
+                    through += equals()
+                    last = (kind, key, more)
+                    if size > MERGE_BYTES or len(equal) > 50_000:
                         yield from emit()
                         size = 0
-                held.setdefault(context, []).append((doc, row, at))
+                if kind == _CONTEXT:
+                    held.setdefault(context, []).append((doc, row, at))
+                elif kind == _WINDOW:
+                    same.append((doc, row, at))
+                else:
+                    through.append((row, at))
+            if through:
+                yield spans_of(through)
         close()
         yield from emit()
+        if same:
+            yield spans_of(equals())
 
-    spread = contexts.repartition("key").sortWithinPartitions("key")
-    return spread.mapInArrow(run, _SPANS)
-
-
-def _merge_windows(windows: DataFrame, length: int) -> DataFrame:
-    least = windows.groupBy("key", "more").agg(F.min("doc_id").alias("least"))
-    pairs = F.flatten(F.transform("at", lambda p: F.array(p, p + length)))
-    return windows.join(least, ["key", "more"]).filter("doc_id > least").select("row", pairs.alias("at"))
+    return found.repartition("key").sortWithinPartitions("kind", "key", "more").mapInArrow(run, _SPANS)
 
 
-def repeats(docs: DataFrame, text: str = "text", length: int = LENGTH, hot: int = HOT) -> tuple[DataFrame, str]:
+def repeats(docs: DataFrame, text: str = "text", length: int = LENGTH, hot: tuple[int, int] = (HOT, HOTTEST)) -> tuple[DataFrame, str]:
     """The documents as numbered blocks, and the place of the spans to cut by block."""
     kept = _numbered(docs, text)
     size = kept.agg(F.sum(F.octet_length(text))).first()[0] or 0
     n_buckets = max(256, int(size * 0.06 * 12 / BUCKET_BYTES))
     numbered = kept.withColumn("doc_id", F.col("doc_id").cast("long"))
     reply = _to_blocks(_shared_anchors(_anchor_tables(numbered, text, length, n_buckets), hot))
-    found = materialise(_contexts(numbered, text, length, reply))
-    spans = found.filter(f"kind = {_SPAN}").select("row", "at")
-    spans = spans.unionByName(_merge_contexts(found.filter(f"kind = {_CONTEXT}").select("key", "doc_id", "row", "context", "at"), length))
-    spans = spans.unionByName(_merge_windows(found.filter(f"kind = {_WINDOW}").select("key", "more", "doc_id", "row", "at"), length))
+    spans = _spans(_contexts(numbered, text, length, reply), length)
     return kept, _to_blocks(spans.withColumn("block", F.shiftright("row", 33)))
 
 
@@ -423,7 +483,7 @@ def remaining(raw: bytes, spans: list[int]) -> bytes:
 MARKED = T.StructType([T.StructField("doc_id", T.LongType()), T.StructField("n_bytes", T.LongType()), T.StructField("n_removed", T.LongType()), T.StructField("n_spans", T.LongType()), T.StructField("kept_sha256", T.StringType())])
 
 
-def mark(docs: DataFrame, text: str = "text", length: int = LENGTH, hot: int = HOT) -> DataFrame:
+def mark(docs: DataFrame, text: str = "text", length: int = LENGTH, hot: tuple[int, int] = (HOT, HOTTEST)) -> DataFrame:
     """What ``cut`` would do: bytes, bytes removed, removed runs, and a digest of what remains."""
     numbered, spans = repeats(docs, text, length, hot)
 
@@ -435,18 +495,19 @@ def mark(docs: DataFrame, text: str = "text", length: int = LENGTH, hot: int = H
     return numbered.select(F.col("doc_id").cast("long").alias("doc_id"), _ROW, text).mapInArrow(run, MARKED)
 
 
-def cut(docs: DataFrame, text: str = "text", length: int = LENGTH, hot: int = HOT) -> DataFrame:
+def cut(docs: DataFrame, text: str = "text", length: int = LENGTH, hot: tuple[int, int] = (HOT, HOTTEST)) -> DataFrame:
     """The documents without their repeated passages; every document stays, with the input's columns."""
     numbered, spans = repeats(docs, text, length, hot)
+    columns = docs.columns
 
     def run(batches):
         for part, texts in _cutting(batches, text, spans):
-            part = part.select(docs.columns)
+            part = part.select(columns)
             column = part.column(text).to_pylist()
             for k, (raw, at) in enumerate(texts):
                 if at:
                     column[k] = remaining(raw, at).decode(errors="ignore")
             i = part.schema.get_field_index(text)
-            yield pa.RecordBatch.from_arrays([*part.columns[:i], pa.array(column, pa.string()), *part.columns[i + 1 :]], names=docs.columns)
+            yield pa.RecordBatch.from_arrays([*part.columns[:i], pa.array(column, pa.string()), *part.columns[i + 1 :]], names=columns)
 
     return numbered.mapInArrow(run, docs.schema)
