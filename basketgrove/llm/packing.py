@@ -28,6 +28,8 @@ pieces; extra columns are ignored.
 from __future__ import annotations
 
 import os
+import sys
+import types
 import zlib
 
 import numpy as np
@@ -45,8 +47,15 @@ QUANTUM = 256
 END_ID = 2
 #: Prefix-sum rows (partitions x sources) that may be broadcast, about 40 MB.
 BROADCAST_ROWS = 500_000
-#: Word forms kept by a task's cache of token ids.
-CACHE = 400_000
+#: Word forms kept by a worker's cache of token ids.
+CACHE = 800_000
+#: A control character that no word form holds unless checked for.
+MARK = b"\x01"
+#: Signs that end a word as a token run of their own.
+SIGNS = b"!\"#$%&()*+,-./:;=?@[]^_`{|}~"
+#: Byte values that byte-level vocabularies write as letters above 0xFF, in order of value.
+_MOVED = [b for b in range(256) if not (33 <= b <= 126 or 161 <= b <= 172 or 174 <= b <= 255)]
+BYTE_LETTERS = {b: 256 + k for k, b in enumerate(_MOVED)}
 
 
 def public_vocabulary(name: str = "word_bpe_49k.json") -> str:
@@ -66,22 +75,70 @@ class WordEncoder:
         self.tokenizer, self.end, self.known = Tokenizer.from_file(path), np.array([end_id], np.uint16 if end_id < 65536 else np.uint32), {}
         self.wide = self.tokenizer.get_vocab_size(True) > 65536
 
+    def _learn(self, forms: list[bytes], kind) -> None:
+        """Encode new forms. A run of letters goes to the model at once; signs after it are a token run of
+        their own; the rest goes through the whole tokenizer, many in one text with marks between them."""
+        ends = {w: w.rstrip(SIGNS) for w in forms}
+        wanted = dict.fromkeys(x for w, stem in ends.items() for x in ((stem, w[len(stem) :]) if stem and stem != w and self._letters(stem) else (w,)))
+        rest = []
+        for w in wanted:
+            if w in self.known:
+                continue
+            letters = self._letters(w)
+            if letters:
+                self.known[w] = np.array([t.id for t in self.tokenizer.model.tokenize(letters)], kind).tobytes()
+            elif MARK in w or b"<" in w:
+                self.known[w] = np.array(self.tokenizer.encode(w.decode(), add_special_tokens=False).ids, kind).tobytes()
+            else:
+                rest.append(w)
+        mark = self.tokenizer.encode(MARK.decode(), add_special_tokens=False).ids
+        groups = [rest[a : a + 1000] for a in range(0, len(rest), 1000)]
+        for group, e in zip(groups, self.tokenizer.encode_batch_fast([(b" " + MARK + b" ").join(g).decode() for g in groups], add_special_tokens=False)):
+            ids = np.array(e.ids, kind)
+            hits = np.flatnonzero(ids == mark[0])
+            if len(mark) != 1 or len(hits) != len(group) - 1:
+                raise ValueError("the tokenizer does not keep the mark apart")
+            raw, size = ids.tobytes(), ids.itemsize
+            self.known.update(zip(group, [raw[x * size : y * size] for x, y in zip([0, *(hits + 1).tolist()], [*hits.tolist(), len(ids)])]))
+        for w, stem in ends.items():
+            if w not in self.known:
+                self.known[w] = self.known[stem] + self.known[w[len(stem) :]]
+
+    @staticmethod
+    def _letters(form: bytes) -> str:
+        """The form in the model's alphabet, if it is all Latin letters that lower-case one by one."""
+        if form.isalpha():  # ASCII letters stand for themselves
+            return form.decode().lower()
+        text = form.decode()
+        if text.isalpha() and max(map(ord, text)) < 0x180 and "\u0130" not in text:
+            return text.lower().encode().decode("latin-1").translate(BYTE_LETTERS)
+        return ""
+
     def encode(self, texts: list[bytes]) -> list[np.ndarray]:
-        split = [t.split() for t in texts]  # at ASCII white space
+        """Ids of whole texts. Forms are what stands between ASCII white space, with A-Z lower-cased unless
+        the text may name a special token."""
+        split = [(t if b"<|" in t else t.lower()).split() for t in texts]
         known = self.known
+        kind = np.uint32 if self.wide else np.uint16
         new = list({w for ws in split for w in ws if w not in known})
         if len(known) + len(new) > CACHE:
             known.clear()
             new = list({w for ws in split for w in ws})
-        kind = np.uint32 if self.wide else np.uint16
-        for a in range(0, len(new), 4096):
-            part = new[a : a + 4096]
-            for w, e in zip(part, self.tokenizer.encode_batch_fast([w.decode() for w in part], add_special_tokens=False)):
-                known[w] = np.array(e.ids, kind).tobytes()
+        if new:
+            self._learn(new, kind)
         end = self.end.astype(kind).tobytes()
         return [np.frombuffer(b"".join([*map(known.__getitem__, ws), end]), kind) for ws in split]
 
 
+def worker_encoder(path: str, end_id: int) -> WordEncoder:
+    """One encoder for all tasks of a Python worker; it outlives the pickled function that asks for it."""
+    held = sys.modules.setdefault("basketgrove_worker", types.ModuleType("basketgrove_worker"))
+    encoders = held.__dict__.setdefault("encoders", {})
+    if (path, end_id) not in encoders:
+        encoders[path, end_id] = WordEncoder(path, end_id)
+    return encoders[path, end_id]
+
+
 TOKENS = T.StructType([T.StructField("part", T.LongType()), T.StructField("source", T.StringType()), T.StructField("at", T.LongType()), T.StructField("doc_id", T.LongType()), T.StructField("n", T.LongType()), T.StructField("ids", T.BinaryType())])
 
 
@@ -90,7 +147,7 @@ def tokenise(docs: DataFrame, tokenizer: str, end_id: int = END_ID) -> DataFrame
     and where it starts among the partition's tokens of its source."""
 
     def run(batches):
-        encoder = WordEncoder(tokenizer, end_id)
+        encoder = worker_encoder(tokenizer, end_id)
         part = TaskContext.get().partitionId()
         had: dict[str | None, int] = {}
         for batch in batches:
@@ -149,22 +206,30 @@ class Mixture:
         lacking = sum(n for at, n in self.short if window * self.slots <= at < slot) if self.short else 0
         return window, k * self.quantum - lacking
 
-    def pieces(self, s: int, start: int, n: int):
+    def pieces(self, s: int, start: int, n: int) -> list[tuple[int, int, int]]:
         """(window, offset, length) of each piece of queue s's tokens start .. start + n."""
+        return self.pieces_of(s, np.array([start]), np.array([n]))[0]
+
+    def pieces_of(self, s: int, starts: np.ndarray, sizes: np.ndarray) -> list[list[tuple[int, int, int]]]:
+        """The pieces of many documents of one queue."""
         q = self.quantum
-        quanta = np.arange(start // q, (start + n - 1) // q + 1, dtype=np.int64)
-        held = None
-        for i, slot in zip(quanta.tolist(), self.slot(s, quanta).tolist()):
-            a, b = max(start, i * q), min(start + n, (i + 1) * q)
+        first, last = starts // q, (starts + sizes - 1) // q
+        counts = last - first + 1
+        of = np.repeat(np.arange(len(starts)), counts)
+        quanta = np.arange(len(of)) - np.repeat(np.cumsum(counts) - counts, counts) + first[of]
+        slots = self.slot(s, quanta)
+        begin = np.maximum(starts[of], quanta * q)
+        size = np.minimum((starts + sizes)[of], (quanta + 1) * q) - begin
+        out: list[list[tuple[int, int, int]]] = [[] for _ in starts]
+        for d, slot, inner, n in zip(of.tolist(), slots.tolist(), (begin - quanta * q).tolist(), size.tolist()):
             window, offset = self.place(slot)
-            offset += a - i * q
-            if held and held[0] == window and held[1] + held[2] == offset:
-                held = (window, held[1], held[2] + b - a)
-                continue
-            if held:
-                yield held
-            held = (window, offset, b - a)
-        yield held
+            offset += inner
+            own = out[d]
+            if own and own[-1][0] == window and own[-1][1] + own[-1][2] == offset:
+                own[-1] = (window, own[-1][1], own[-1][2] + n)
+            else:
+                own.append((window, offset, n))
+        return out
 
 
 PIECES = T.StructType([T.StructField(n, T.LongType()) for n in ("doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset")])
@@ -189,14 +254,20 @@ def pack(docs: DataFrame, tokenizer: str, weights: dict[str, float] | None = Non
     def run(batches):
         for batch in batches:
             out: list[list] = [[] for _ in schema.fields]
-            for q, at, doc, n, ids in zip(*(batch.column(c).to_pylist() for c in ("queue", "at", "doc_id", "n", "ids"))):
-                words = np.frombuffer(ids, np.uint16 if len(ids) == 2 * n else np.uint32).astype("<u4").tobytes()
-                done = 0
-                for window, offset, size in mixture.pieces(number[q], at, n):
-                    own = words[4 * done : 4 * (done + size)]
-                    for column, value in zip(out, (doc, done, size, zlib.crc32(own), n, window, offset, own)):
-                        column.append(value)
-                    done += size
+            queues, docs_of, all_ids = (batch.column(c).to_pylist() for c in ("queue", "doc_id", "ids"))
+            at, sizes = (np.asarray(batch.column(c)).astype(np.int64) for c in ("at", "n"))
+            by: dict[str, list[int]] = {}
+            for k, q in enumerate(queues):
+                by.setdefault(q, []).append(k)
+            for q, own_rows in by.items():
+                for k, pieces in zip(own_rows, mixture.pieces_of(number[q], at[own_rows], sizes[own_rows])):
+                    ids, n, done = all_ids[k], int(sizes[k]), 0
+                    words = np.frombuffer(ids, np.uint16 if len(ids) == 2 * n else np.uint32).astype("<u4").tobytes()
+                    for window, offset, size in pieces:
+                        own = words[4 * done : 4 * (done + size)]
+                        for column, value in zip(out, (docs_of[k], done, size, zlib.crc32(own), n, window, offset, own)):
+                            column.append(value)
+                        done += size
             yield pa.RecordBatch.from_arrays([pa.array(c, pa.binary() if f.name == "ids" else pa.int64()) for c, f in zip(out, schema.fields)], names=schema.names)
 
     return placed.mapInArrow(run, schema)
