@@ -45,6 +45,8 @@ EVALS, ROWS = 65, 5
 LOOSE = 0.68
 #: Documents of a family in a block: as many as give BLOCKS blocks, within these bounds.
 BLOCKS, BLOCK_ROWS = 24, (128, 2048)
+#: Ids that may be broadcast, about 40 MB.
+BROADCAST_IDS = 1_000_000
 _LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
 _SEEDS = np.random.default_rng(20_240).integers(1, 2**32, (2, EVALS), dtype=np.uint64).astype(np.uint32) | np.uint32(1)
 
@@ -168,9 +170,11 @@ def confirm(pairs: DataFrame, texts: DataFrame, threshold: tuple[int, int] = THR
 
 
 def _texts(docs: DataFrame, buckets: DataFrame) -> DataFrame:
-    """Texts of the documents that share a bucket; rows with one id count as one document."""
-    ids = buckets.select(F.col("id").alias("doc_id")).distinct()
-    return materialise(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(ids, "doc_id", "left_semi"))
+    """Texts of the documents that share a bucket; rows with one id count as one document. Few ids meet the
+    texts in place; past BROADCAST_IDS the texts are shuffled to them."""
+    ids = materialise(buckets.select(F.col("id").alias("doc_id")).distinct())
+    few = ids.count() <= BROADCAST_IDS
+    return materialise(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(ids) if few else ids.hint("merge"), "doc_id", "left_semi"))
 
 
 def _linked(x: np.ndarray, y: np.ndarray, threshold: tuple[int, int]) -> bool:
