@@ -52,7 +52,7 @@ from basketgrove.llm.shared import folder, materialise
 
 LENGTH = 50
 ANCHOR = 16
-HOT, HOTTEST = 2000, 8000
+HOT, HOTTEST = 2000, 40_000
 #: Bytes of anchor tables that a bucket should hold, and of contexts in one merge.
 BUCKET_BYTES, MERGE_BYTES = 24 << 20, 1 << 20
 #: Shared anchors that a task thins at once.
@@ -409,11 +409,18 @@ def _spans(found: DataFrame, length: int) -> DataFrame:
                 yield spans_of(rows)
 
         same: list[tuple[int, int, list[int]]] = []
+        windows: dict[int, list[int]] = {}
 
         def equals():
             least = min((d for d, _, _ in same), default=0)
-            rows = [(r, [x for p in at for x in (p, p + length)]) for d, r, at in same if d > least]
+            for d, r, at in same:
+                if d > least:
+                    windows.setdefault(r, []).extend(x for p in at for x in (p, p + length))
             same.clear()
+
+        def flush():
+            rows = [(r, merged(x)) for r, x in windows.items()]
+            windows.clear()
             return rows
 
         for batch in batches:
@@ -422,7 +429,7 @@ def _spans(found: DataFrame, length: int) -> DataFrame:
                 if (kind, key, more) != last:
                     if last is not None and last[0] == _CONTEXT:
                         close()
-                    through += equals()
+                    equals()
                     last = (kind, key, more)
                     if size > MERGE_BYTES or len(equal) > 50_000:
                         yield from emit()
@@ -433,12 +440,15 @@ def _spans(found: DataFrame, length: int) -> DataFrame:
                     same.append((doc, row, at))
                 else:
                     through.append((row, at))
+            if len(windows) > 50_000:
+                through += flush()
             if through:
                 yield spans_of(through)
         close()
         yield from emit()
-        if same:
-            yield spans_of(equals())
+        equals()
+        if windows:
+            yield spans_of(flush())
 
     return found.repartition("key").sortWithinPartitions("kind", "key", "more").mapInArrow(run, _SPANS)
 
