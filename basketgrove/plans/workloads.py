@@ -63,7 +63,8 @@ def user_day(spark: SparkSession, d: str) -> DataFrame:
 
 
 def docs_small(spark: SparkSession, d: str) -> DataFrame:
-    return t.from_text(table(spark, d, "documents", "doc_id", "text").filter("doc_id % 4 = 0"), "doc_id", "text")
+    """All documents, as in docs_big; only the slots differ."""
+    return docs_big(spark, d)
 
 
 def docs_big(spark: SparkSession, d: str) -> DataFrame:
@@ -113,7 +114,7 @@ WORKLOADS = {
     "basket_part": Workload(basket_part, Fraction(1, 5000), "SELECT DISTINCT l_orderkey AS tid, l_partkey::VARCHAR AS item FROM lineitem", _FROM_TX),
     "line_attrs": Workload(line_attrs, Fraction(1, 20), f"SELECT tid, unnest(items) AS item FROM ({_ROWS})", _FROM_TX, "slot"),
     "user_day": Workload(user_day, Fraction(1, 200), "SELECT DISTINCT user_id * 100 + day(ts) AS tid, event_type || ':' || json_extract_string(props, '$.k') AS item FROM events", _FROM_TX),
-    "docs_small": Workload(docs_small, Fraction(2, 5), _TOKENS.format(id="doc_id", text="text", table="documents WHERE doc_id % 4 = 0"), "SELECT doc_id AS tid FROM documents WHERE doc_id % 4 = 0", "tid div 4"),
+    "docs_small": Workload(docs_small, Fraction(2, 5), _TOKENS.format(id="doc_id", text="text", table="documents"), "SELECT doc_id AS tid FROM documents", "tid div 4"),
     "docs_big": Workload(docs_big, Fraction(2, 5), _TOKENS.format(id="doc_id", text="text", table="documents"), "SELECT doc_id AS tid FROM documents"),
     "page_links": Workload(page_links, Fraction(1, 10), "SELECT DISTINCT page_id AS tid, unnest(regexp_extract_all(html, 'href=\"/([a-z]+)', 1)) AS item FROM pages", "SELECT page_id AS tid FROM pages"),
     "cust_brandtype": Workload(cust_brandtype, Fraction(1, 10), f"SELECT DISTINCT o_custkey AS tid, p_type || '|' || p_brand AS item FROM {_PART} JOIN orders ON l_orderkey = o_orderkey", _FROM_TX),

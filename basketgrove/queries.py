@@ -582,15 +582,16 @@ def rules_single_consequent(spark: SparkSession, d: str) -> DataFrame:
 
 
 def _cuts(spark: SparkSession, d: str) -> tuple[DataFrame, DataFrame]:
+    """Patterns of the smaller text set, all conversations, and of all documents."""
     out = []
-    for name in ("docs_small", "docs_big"):
+    for name in ("conv_tokens", "docs_big"):
         e = _encoded(spark, d, name)
         out.append(mine.mine_patterns(encode.compress(e.paths), e.flist, e.min_count).select("pattern"))
     return out[0], out[1]
 
 
 def _cut_sql(op: str) -> str:
-    small = _sql("docs_small", _PATTERNS + "SELECT pattern FROM patterns", recursive=True)
+    small = _sql("conv_tokens", _PATTERNS + "SELECT pattern FROM patterns", recursive=True)
     big = _sql("docs_big", _PATTERNS + "SELECT pattern FROM patterns", recursive=True)
     return f"SELECT pattern FROM ({small}) {op} SELECT pattern FROM ({big})"
 

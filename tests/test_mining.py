@@ -161,6 +161,17 @@ def test_scans_prune_columns_and_push_filters(spark):
     assert metrics.scan_count(flist.item_supports(WORKLOADS["docs_big"].make(spark, d))) == 1
 
 
+def test_text_workloads_hold_every_document(spark, tmp_path):
+    d = "/root/testdata/sf0.001"
+    docs = spark.read.parquet(f"{d}/documents.parquet")
+    docs.unionByName(docs.limit(1).withColumn("doc_id", F.lit(None).cast("long"))).write.parquet(f"{tmp_path}/documents.parquet")
+    want = sorted(r["doc_id"] for r in docs.select("doc_id").collect())
+    for name in ("docs_small", "docs_big"):
+        got = [r["tid"] for r in WORKLOADS[name].make(spark, str(tmp_path)).select("tid").collect()]
+        assert sorted(x for x in got if x is not None) == want and got.count(None) == 1
+        assert "%" not in WORKLOADS[name].sql + WORKLOADS[name].ids
+
+
 def test_flagship_equals_spark_miner(spark):
     import __spark_entry__
 
