@@ -1,10 +1,10 @@
 """Near-duplicate detection by min-max hashing, with links confirmed on whole shingle sets.
 
-Each of ``EVALS`` hash functions runs once over a document's shingles and
-gives two values, its minimum and its maximum; both are unbiased samples of
-the overlap of two sets, so half the evaluations serve. The values form
-``EVALS * 2 / ROWS`` bands. At the linking threshold of 0.85 a pair misses
-all bands with a chance of 2 in 10 million.
+Each hash function runs once over a document's shingles and gives two
+values, its minimum and its maximum; both are unbiased samples of the overlap
+of two sets, so half the evaluations serve. The values form bands, as many as
+let a pair at the linking threshold miss all of them with a chance of at most
+``MISS``: 26 bands of 5 at 0.85, 39 bands of 5 at 0.8.
 
 Texts with the same words are one class, found by a 128-bit digest, and only
 one member goes on. In each band bucket every member is compared with the
@@ -12,10 +12,10 @@ bucket's smallest one. Buckets of three or more that this leaves in several
 components still hold pairs that nothing has compared; buckets that share
 members are one family. A family is dealt in blocks, and every two blocks
 meet in one task, so neither a large family nor a hot bucket gathers in one
-place. There, pairs of different components whose signatures agree in
-``LOOSE`` of the values or more (five standard deviations below the
-threshold) are confirmed until their components are one. Every link is
-confirmed by the exact sizes of intersection and union.
+place. There, pairs of different components whose signatures agree in no
+fewer values than ``DEVIATIONS`` standard deviations below the threshold are
+confirmed until their components are one. Every link is confirmed by the
+exact sizes of intersection and union.
 
 Defined cases: a null or wordless text has an empty set and links with
 nothing; one of fewer than ``SHINGLE`` words has one shingle; equal texts and
@@ -27,6 +27,8 @@ no rows; other columns pass through ``keep_one``.
 from __future__ import annotations
 
 import hashlib
+import math
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -41,14 +43,38 @@ from basketgrove.llm.shared import discard, materialise
 
 SHINGLE = 5
 THRESHOLD = (85, 100)
-EVALS, ROWS = 65, 5
-LOOSE = 0.68
+#: The most values in a band; fewer where a low threshold would take more than MOST_EVALS hash functions.
+ROWS, MOST_EVALS = 5, 128
+MISS = 2.5e-7
+DEVIATIONS = 5.5
 #: Documents of a family in a block: as many as give BLOCKS blocks, within these bounds.
 BLOCKS, BLOCK_ROWS = 24, (128, 2048)
 #: Ids that may be broadcast, about 40 MB.
 BROADCAST_IDS = 1_000_000
 _LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
-_SEEDS = np.random.default_rng(20_240).integers(1, 2**32, (2, EVALS), dtype=np.uint64).astype(np.uint32) | np.uint32(1)
+
+
+@lru_cache
+def plan_bands(threshold: tuple[int, int]) -> tuple[int, int, int]:
+    """(hash functions, bands, values in a band) that a threshold needs."""
+    t = threshold[0] / threshold[1]
+    for rows in range(ROWS, 0, -1):
+        bands = max(2, math.ceil(math.log(MISS) / math.log1p(-(t**rows)))) if t < 1 else 2
+        evals = math.ceil(bands * rows / 2)
+        if evals <= MOST_EVALS:
+            break
+    return evals, bands, rows
+
+
+def loose(threshold: tuple[int, int]) -> float:
+    """The share of equal values from which a pair in a family is confirmed."""
+    t = threshold[0] / threshold[1]
+    return max(0.0, t - DEVIATIONS * math.sqrt(t * (1 - t) / (2 * plan_bands(threshold)[0])))
+
+
+@lru_cache
+def _seeds(evals: int) -> np.ndarray:
+    return np.random.default_rng(20_240).integers(1, 2**32, (2, evals), dtype=np.uint64).astype(np.uint32) | np.uint32(1)
 
 
 def words_of(raw: bytes) -> list[bytes]:
@@ -87,29 +113,29 @@ def shingle_sets(docs: list[list[bytes]], n: int = SHINGLE) -> list[np.ndarray]:
     return out
 
 
-def min_max_values(sets: list[np.ndarray]) -> np.ndarray:
+def min_max_values(sets: list[np.ndarray], evals: int) -> np.ndarray:
     """Both ends of every hash function over each set; sets must not be empty."""
     starts = np.concatenate([[0], np.cumsum([len(s) for s in sets])[:-1]]).astype(np.int64)
     x = np.concatenate(sets)
     x = (x ^ (x >> np.uint64(32))).astype(np.uint32)
-    values = np.empty((len(sets), 2 * EVALS), np.uint32)
-    for k in range(EVALS):
-        v = x * _SEEDS[0, k]
+    values, seeds = np.empty((len(sets), 2 * evals), np.uint32), _seeds(evals)
+    for k in range(evals):
+        v = x * seeds[0, k]
         v ^= v >> np.uint32(15)
-        v *= _SEEDS[1, k]
+        v *= seeds[1, k]
         v ^= v >> np.uint32(13)
         values[:, 2 * k] = np.minimum.reduceat(v, starts)
         values[:, 2 * k + 1] = np.maximum.reduceat(v, starts)
     return values
 
 
-def min_max_bands(sets: list[np.ndarray]) -> np.ndarray:
+def min_max_bands(sets: list[np.ndarray], threshold: tuple[int, int] = THRESHOLD) -> np.ndarray:
     """One row of band keys a set."""
-    values = min_max_values(sets)
-    n_bands = 2 * EVALS // ROWS
+    evals, n_bands, n_rows = plan_bands(threshold)
+    values = min_max_values(sets, evals)
     keys = np.repeat(np.arange(n_bands, dtype=np.uint64)[None, :] + np.uint64(1), len(sets), 0)
     # a band takes values that lie ``n_bands`` apart, so that no band holds both ends of one hash only
-    for k in range(ROWS):
+    for k in range(n_rows):
         keys = _mixed(keys * np.uint64(3) + values[:, k * n_bands : (k + 1) * n_bands].astype(np.uint64))
     return keys.view(np.int64)
 
@@ -118,7 +144,7 @@ PAIR = T.StructType([T.StructField("u", T.LongType()), T.StructField("v", T.Long
 SIGNED = T.StructType([T.StructField("doc_id", T.LongType()), T.StructField("n_shingles", T.LongType()), T.StructField("same", T.BinaryType()), T.StructField("bands", T.ArrayType(T.LongType()))])
 
 
-def signatures(docs: DataFrame) -> DataFrame:
+def signatures(docs: DataFrame, threshold: tuple[int, int] = THRESHOLD) -> DataFrame:
     """(doc_id, n_shingles, same, bands) of rows (doc_id, text); ``same`` is a digest of the words."""
 
     def run(batches):
@@ -129,7 +155,7 @@ def signatures(docs: DataFrame) -> DataFrame:
                 full = [k for k, s in enumerate(sets) if len(s)]
                 bands: list = [None] * len(docs)
                 if full:
-                    for k, row in zip(full, min_max_bands([sets[k] for k in full])):
+                    for k, row in zip(full, min_max_bands([sets[k] for k in full], threshold)):
                         bands[k] = row
                 same = [hashlib.blake2b(b" ".join(ws), digest_size=16).digest() if ws else None for ws in docs]
                 yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array([len(s) for s in sets], pa.int64()), pa.array(same, pa.binary()), pa.array(bands, pa.list_(pa.int64()))], names=SIGNED.names)
@@ -188,6 +214,7 @@ def _linked(x: np.ndarray, y: np.ndarray, threshold: tuple[int, int]) -> bool:
 def _family_links(members: DataFrame, threshold: tuple[int, int]) -> DataFrame:
     """Links between components within families; members: (family, id, label, n, text)."""
     least, most = BLOCK_ROWS
+    enough = loose(threshold) * 2 * plan_bands(threshold)[0]
     blocks = F.ceil(F.col("n") / F.least(F.greatest(F.ceil(F.col("n") / BLOCKS), F.lit(least)), F.lit(most)))
     own = F.pmod(F.xxhash64("id"), F.col("blocks"))
     dealt = members.withColumn("blocks", blocks).withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
@@ -197,7 +224,7 @@ def _family_links(members: DataFrame, threshold: tuple[int, int]) -> DataFrame:
         ids, labels, own = (table.column(c).to_pylist() for c in ("id", "label", "own"))
         lo, hi = table.column("lo")[0].as_py(), table.column("hi")[0].as_py()
         sets = shingle_sets([words_of(t.encode()) for t in table.column("text").to_pylist()])
-        values = min_max_values(sets).astype(np.uint8)
+        values = min_max_values(sets, plan_bands(threshold)[0]).astype(np.uint8)
         parent = {x: x for x in labels}
 
         def root(x: int) -> int:
@@ -215,7 +242,7 @@ def _family_links(members: DataFrame, threshold: tuple[int, int]) -> DataFrame:
             if start >= len(second):
                 continue
             agree = (theirs[start:] == values[i]).sum(1)
-            near = np.flatnonzero(agree >= LOOSE * values.shape[1])
+            near = np.flatnonzero(agree >= enough)
             for k in near[np.argsort(-agree[near])].tolist():
                 j = second[start + k]
                 a, b = root(labels[i]), root(labels[j])
@@ -229,7 +256,7 @@ def _family_links(members: DataFrame, threshold: tuple[int, int]) -> DataFrame:
 
 def find(docs: DataFrame, threshold: tuple[int, int] = THRESHOLD) -> DataFrame:
     """One row per document: doc_id, n_shingles, component_id, kept."""
-    signed = materialise(signatures(docs))
+    signed = materialise(signatures(docs, threshold))
     classes = signed.filter("n_shingles > 0 and doc_id is not null").groupBy("same").agg(F.min("doc_id").alias("id"), F.first("bands").alias("bands"))
     classes = materialise(classes)
     rows = classes.select("id", F.explode("bands").alias("key"))
