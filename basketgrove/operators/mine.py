@@ -167,7 +167,7 @@ def mine_patterns(paths: DataFrame, flist: DataFrame, min_count: int, engine: st
     rows = paths.filter(F.size("path") > 0)
     if engine == "native":
         return decode(grow_native(rows, min_count, max_len), flist)
-    slots = slots or paths.sparkSession.sparkContext.defaultParallelism
+    slots = paths.sparkSession.sparkContext.defaultParallelism if slots is None else slots
     cost = {r[0]: r[2] for r in unit_costs(rows).limit(PLANNED_ITEMS + 1).collect()}
     plan: dict[int, int] | int = plan_shards(cost, slots) if 0 < len(cost) <= PLANNED_ITEMS else max(1, slots * 8)
     return decode(_kernel(emit_shards(rows, plan, merge), plan, min_count, max_len), flist)

@@ -172,6 +172,15 @@ def test_text_workloads_hold_every_document(spark, tmp_path):
         assert "%" not in WORKLOADS[name].sql + WORKLOADS[name].ids
 
 
+def test_serial_baseline_is_one_shard(spark, monkeypatch):
+    plans, emit = [], mine.emit_shards
+    monkeypatch.setattr(mine, "emit_shards", lambda rows, plan, *a: plans.append(plan) or emit(rows, plan, *a))
+    rows = random_rows(3)
+    e = encode_all(spark.createDataFrame(list(enumerate([list(set(r)) for r in rows])), TINY), 2)
+    assert as_dict(baselines.serial_patterns(e.paths, e.flist, 2)) == brute(rows, 2)
+    assert len(plans[0]) > 1 and set(plans[0].values()) == {0}
+
+
 def test_flagship_equals_spark_miner(spark):
     import __spark_entry__
 
