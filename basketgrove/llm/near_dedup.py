@@ -285,6 +285,15 @@ def find(docs: DataFrame, threshold: tuple[int, int] = THRESHOLD) -> DataFrame:
 
 
 def keep_one(docs: DataFrame, threshold: tuple[int, int] = THRESHOLD) -> DataFrame:
-    """The documents whose id names their component; of repeated rows of that id one stays."""
+    """The documents whose id names their component; of repeated rows of that id one stays. Ids that repeat are
+    found by counts, and their rows are thinned in each task before they meet, so that no id gathers in one place."""
     gone = find(docs.select("doc_id", "text"), threshold).filter("not kept").select("doc_id").distinct()
-    return docs.join(gone, "doc_id", "left_anti").select(*docs.columns)
+    kept = docs.join(gone, "doc_id", "left_anti").select(*docs.columns)
+    repeated = materialise(docs.groupBy("doc_id").agg(F.count("*").alias("n")).filter("n > 1 and doc_id is not null").select("doc_id"))
+    n = repeated.count()
+    if not n:
+        return kept
+    if n > BROADCAST_IDS:
+        return kept.filter("doc_id is null").unionByName(kept.filter("doc_id is not null").dropDuplicates(["doc_id"]))
+    once, often = (kept.join(F.broadcast(repeated), "doc_id", how).select(*docs.columns) for how in ("left_anti", "left_semi"))
+    return once.unionByName(often.dropDuplicates(["doc_id"]))

@@ -402,6 +402,15 @@ def test_kept_documents_keep_their_columns(spark):
     assert got.columns == d.columns and sorted(r["same"] for r in got.collect()) == ["x", "z"]
 
 
+def test_one_row_of_a_repeated_id_stays(spark, monkeypatch):
+    rows = [(1, "a b c d e f g", "x"), (1, "a b c d e f g", "x"), (2, "A b c d e f g", "y"), (2, "A b c d e f g", "y"), (3, "other words stand in this one", "z"), (None, "q", "n"), (None, "q", "n")]
+    d = spark.createDataFrame(rows * 3, "doc_id long, text string, same string").repartition(4)
+    for most in (near_dedup.BROADCAST_IDS, 1):
+        monkeypatch.setattr(near_dedup, "BROADCAST_IDS", most)
+        got = near_dedup.keep_one(d)
+        assert got.columns == d.columns and Counter(r["doc_id"] for r in got.collect()) == {1: 1, 3: 1, None: 6}
+
+
 def test_components_of_chains_and_stars(spark):
     rng = random.Random(9)
     pairs = [(k, k + 1) for k in range(40)] + [(100, 100 + k) for k in range(1, 20)] + [(rng.randint(200, 260), rng.randint(200, 260)) for _ in range(50)]
