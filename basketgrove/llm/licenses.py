@@ -14,6 +14,8 @@ pass through, and those named as an output are replaced.
 
 from __future__ import annotations
 
+from collections import deque
+from itertools import groupby
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -54,17 +56,17 @@ class SuffixAutomaton:
         self.vocab: dict[bytes, int] = {}
         self.next: list[dict[int, int]] = [{}]
         self.link, self.length = [-1], [0]
-        ends: list[dict[int, int]] = [{}]  # template: first end
+        ends: list[dict[int, set[int]]] = [{}]  # template: all ends
         for t, words in enumerate(texts):
             last = 0
             for k, w in enumerate(words):
                 last = self._extend(last, self.vocab.setdefault(w, len(self.vocab)), ends)
-                ends[last].setdefault(t, k + 1)
+                ends[last].setdefault(t, set()).add(k + 1)
         for s in sorted(range(1, len(self.link)), key=lambda s: -self.length[s]):
             above = ends[self.link[s]]
             for t, e in ends[s].items():
-                above[t] = min(above.get(t, e), e)
-        self.ends = [tuple(x.items()) for x in ends]
+                above[t] = above.get(t, set()) | e
+        self.ends = [tuple((t, e) for t, every in x.items() for e in sorted(every)) for x in ends]
         own: list[list[tuple[int, str]]] = [[] for _ in self.link]
         for phrase, label in phrases.items():
             s = 0
@@ -146,11 +148,21 @@ class SuffixAutomaton:
 
 
 def chained(matches: list[tuple[int, int, int]], size: int) -> int:
-    """Most template words covered by matches that go forward in both text and template."""
-    best = [0] * (size + 1)  # by template end, over the matches so far
-    for _, end, n in sorted(set(matches)):
-        best[end] = max(best[end], n, *(best[e] + min(n, end - e) for e in range(1, end) if best[e]))
-    return max(best)
+    """Most template words covered by matches that go forward in both text and template. A run of the text that the
+    template holds in several places comes with each of them; no word of the text counts twice."""
+    best = [0] * (size + 1)  # by template end, over the matches that end before the run at hand begins
+    late: deque[tuple[int, int, int]] = deque()  # (text end, template end, words) of those that overlap it
+    for (at, n), run in groupby(sorted(set(matches)), key=lambda m: (m[0], m[2])):
+        while late and late[0][0] <= at - n:  # runs begin in the order in which they end
+            _, e, words = late.popleft()
+            best[e] = max(best[e], words)
+        found = []
+        for _, end, _ in run:
+            before = max((best[e] + min(n, end - e) for e in range(1, end) if best[e]), default=0)
+            over = max((words + min(n, end - e, at - i) for i, e, words in late if e < end), default=0)
+            found.append((at, end, max(n, before, over)))
+        late.extend(found)
+    return max(*best, *(words for _, _, words in late))
 
 
 LABEL_OF = {"apache-short": "apache", "gpl-short": "gpl", "mit-short": "mit", "cc-by-4": "cc-by"}

@@ -91,6 +91,18 @@ def test_automaton_gives_the_matching_statistics():
         assert ends == {(i + 1, n) for i, n in enumerate(best) if n and (i == 24 or best[i + 1] <= n)}
 
 
+def test_a_run_that_a_template_holds_twice_chains_at_either_place():
+    t = "a b c d e f g h p q r s t u a b c d e f g h v w"
+    automaton = licenses.SuffixAutomaton({"t": t}, {})
+    cover = lambda text: licenses.judge(automaton, text.encode().split(), 4, 0.5, 1)[-1]
+    assert cover("p q r s z a b c d e f g h z") == 12 / 24  # only its second place follows p q r s
+    assert cover("z a b c d e f g h z p q r s") == 12 / 24  # only its first place goes before
+    assert cover("z a b c d e f g h z") == 8 / 24  # one run of the text is not both places
+    assert cover("e f g h p q r s t u a b c d e f g h v w") == 20 / 24 and cover(t) == 1.0
+    assert cover("z e f g h p q z f g h v w z") == 11 / 24 and cover("z u a b c d e f g h p z") == 9 / 24
+    assert cover("x y z") == 0.0
+
+
 def test_licence_scan(spark, odd, empty):
     rows = [(1, "See: MIT License. Apache-License; CC BY, gnu General public license"), (2, licenses.TEMPLATES["bsd"]), (3, "x " + " ".join(licenses.TEMPLATES["isc"].split()[:8]))]
     got = {r["doc_id"]: r for r in licenses.scan(spark.createDataFrame(rows, DOCS)).collect()}
