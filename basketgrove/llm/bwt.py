@@ -1,16 +1,16 @@
 """Burrows-Wheeler transforms of string shards, and their merge by interleave refinement.
 
-A shard is a list of strings of 16-bit symbols above 0; 0 ends each string,
-and ends are ordered by string. Merging two transforms starts with all rows of
-the first before those of the second and refines that interleave: after k
-rounds the rows are in order of their first k symbols, and the round in which
-two neighbours part is their common prefix. No suffix is compared or sorted
-again. ``depth`` rounds leave blocks of rows with equal prefixes of that
-length: the repeats.
-
-Symbols here are runs of several bytes: a byte string gives one symbol string
-for each phase, so that every byte starts a suffix, and 50 bytes take 10
-rounds of five bytes each.
+A shard is a list of byte strings. Symbols are runs of ``width`` bytes: a byte
+string gives one symbol string for each phase, so every byte starts a suffix,
+and 50 bytes take five rounds of ten-byte symbols. Symbol 0 ends each string.
+
+Merging starts with an interleave that takes the shards one after the other
+and refines it: round k puts the rows in order of their first k symbols, from
+the symbols before them (the transforms) and the interleave of round k - 1
+alone. No suffix of one shard is compared with one of another, and none is
+sorted again. A row that still agrees with the row above it after round k has
+a common prefix of k symbols or more with it; runs of rows with a common
+prefix of the whole depth are the repeated intervals.
 """
 
 from __future__ import annotations
@@ -19,117 +19,145 @@ from dataclasses import dataclass
 
 import numpy as np
 
+#: Shards that one merge takes.
+MOST_SHARDS = 255
+
 
 @dataclass
 class Transform:
     last: np.ndarray  # the symbol before each suffix, in suffix order
-    where: np.ndarray  # the suffix's position in the joined strings
-    n_strings: int
+    where: np.ndarray  # the suffix's place in the shard's symbols
+    ends: int
 
 
-def symbol_strings(strings: list[bytes], width: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Symbols of the strings' phases, each with its end; for each symbol its string and offset (-1 at an end)."""
-    raw = np.frombuffer(b"".join(strings), np.uint8)
-    sizes = np.array([len(s) for s in strings], np.int64)
-    starts = np.concatenate([[0], np.cumsum(sizes)[:-1]])
-    phase_sizes = np.maximum(sizes[:, None] - np.arange(width), 0) // width + 1
-    base = np.concatenate([[0], np.cumsum(phase_sizes.ravel())])
-    string = np.repeat(np.arange(len(strings)), sizes)
-    offset = np.arange(len(raw)) - starts[string]
-    whole = offset + width <= sizes[string]
-    key = np.zeros(len(raw), np.uint64)
-    for k in range(width):
-        key[: len(raw) - k] = key[: len(raw) - k] << np.uint64(8) | raw[k:]
-    place = base[string[whole] * width + offset[whole] % width] + offset[whole] // width
-    values, number = np.unique(key[whole], return_inverse=True)
-    if len(values) >= 65535:
-        raise OverflowError
-    symbols = np.zeros(base[-1], np.uint16)
-    symbols[place] = number + 1
-    of, at = np.full(base[-1], -1, np.int64), np.full(base[-1], -1, np.int64)
-    of[place], at[place] = string[whole], offset[whole]
-    return symbols, of, at
-
-
-def transform(symbols: np.ndarray) -> Transform:
-    """Suffix order by doubling from four symbols; equal suffixes keep the order of their strings."""
-    n = len(symbols)
-    ends = np.flatnonzero(symbols == 0)
-    stop = ends[np.searchsorted(ends, np.arange(n))]  # the end of each position's string
-    padded = np.concatenate([symbols, np.zeros(4, np.uint16)])
-    key = np.zeros(n, np.uint64)
-    at = np.arange(n)
-    for k in range(4):
-        key = key << np.uint64(16) | np.where(at + k < stop, padded[k : k + n], 0).astype(np.uint64)
-    width, longest = 4, int((stop - at).max(initial=0))
-    order = np.argsort(key, kind="stable")
-    rank = _ranks(key[order], order)
-    while width < longest:
-        after = at + width
-        tail = np.where(after < stop, rank[np.minimum(after, n - 1)] + 1, 0)
-        key = rank.astype(np.int64) * (n + 2) + tail
-        order = np.argsort(key, kind="stable")
-        rank = _ranks(key[order], order)
-        width *= 2
-    before = np.concatenate([[np.uint16(0)], symbols[:-1]])[order]
-    return Transform(before, order, len(ends))
+@dataclass
+class Shard:
+    """Symbols of the strings' phases, each with its end; for each symbol the byte it starts at (-1 at an end)."""
+
+    symbols: np.ndarray
+    byte: np.ndarray
+
 
+def names(keys: np.ndarray) -> np.ndarray:
+    """The rank of each key among the distinct ones."""
+    return _ranks(keys, np.argsort(keys))
 
-def _ranks(ordered: np.ndarray, order: np.ndarray) -> np.ndarray:
-    rank = np.empty(len(order), np.int64)
-    rank[order] = np.concatenate([[0], np.cumsum(ordered[1:] != ordered[:-1])])
+
+def _ranks(keys: np.ndarray, order: np.ndarray) -> np.ndarray:
+    ordered = keys[order]
+    step = np.zeros(len(keys), np.uint32)
+    step[1:] = ordered[1:] != ordered[:-1]
+    rank = np.empty(len(keys), np.uint32)
+    rank[order] = np.cumsum(step, dtype=np.uint32)
     return rank
 
 
-def merge(a: Transform, b: Transform, depth: int, shift: int) -> tuple[Transform, np.ndarray]:
-    """The transform of both shards, ordered to ``depth`` symbols, and where blocks of rows with equal
-    first ``depth`` symbols begin. Positions of the second shard are raised by ``shift``."""
-    n, m = len(a.last) + len(b.last), a.n_strings + b.n_strings
-    second = np.zeros(n, bool)
-    second[len(a.last) :] = True
+def alphabet(raw: bytes, width: int) -> np.ndarray:
+    """The symbol (from 1) of the ``width`` bytes from each byte on; those that leave ``raw`` are not given."""
+    n = len(raw) - width + 1
+    half = (width + 1) // 2 if width > 8 else width
+    padded = np.frombuffer(raw + bytes(16), np.uint8)
+    key = np.zeros(len(raw) + 8, np.uint64)
+    for k in range(half):
+        key = key << np.uint64(8) | padded[k : k + len(key)]
+    if width > half:
+        first = names(key[: len(raw)]).astype(np.uint64)
+        key = first[:n] << np.uint64(32) | first[width - half : width - half + n]
+    return names(key[:n]) + np.uint32(1)
+
+
+def shard(symbol_at: np.ndarray, starts: np.ndarray, sizes: np.ndarray, width: int) -> Shard:
+    """The strings that start at bytes ``starts``, as symbols."""
+    per_phase = np.maximum(sizes[:, None] - np.arange(width), 0) // width + 1
+    stop = np.cumsum(per_phase.ravel())
+    base = stop - per_phase.ravel()
+    string = np.repeat(np.arange(len(sizes)), np.maximum(sizes - width + 1, 0))
+    offset = np.arange(len(string)) - np.repeat(np.concatenate([[0], np.cumsum(np.maximum(sizes - width + 1, 0))[:-1]]), np.maximum(sizes - width + 1, 0))
+    phase, nth = offset % width, offset // width
+    place = base[string * width + phase] + nth
+    byte = np.full(stop[-1] if len(stop) else 0, -1, np.int64)
+    byte[place] = starts[string] + offset
+    symbols = np.zeros(len(byte), np.uint32)
+    symbols[place] = symbol_at[byte[place]]
+    return Shard(symbols, byte)
+
+
+def transform(own: Shard, depth: int) -> Transform:
+    """The suffix order to ``depth`` symbols or more, by doubling."""
+    symbols, n = own.symbols, len(own.symbols)
+    ends = np.flatnonzero(symbols == 0)
+    left = np.repeat(ends, np.diff(ends, prepend=-1)) - np.arange(n)  # symbols before the end of each one's string
+    rank, width, order = symbols, 1, None
+    while width < depth or order is None:
+        tail = np.zeros(n, np.uint64)
+        tail[: max(n - width, 0)] = rank[width:]
+        tail[left < width] = 0
+        key = rank.astype(np.uint64) << np.uint64(32) | tail
+        order = np.argsort(key)
+        rank = _ranks(key, order) + np.uint32(1)
+        rank[ends] = 0
+        width *= 2
+    before = np.zeros(n, np.uint32)
+    before[1:] = symbols[:-1]
+    return Transform(before[order], order, len(ends))
+
+
+def merge(shards: list[Transform], depth: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Of the rows in merged order: their shard, their place in it, and how many symbols (to ``depth``) they
+    have in common with the row above."""
+    if len(shards) > MOST_SHARDS:
+        raise ValueError(f"a merge takes {MOST_SHARDS} shards")
+    last = np.concatenate([s.last for s in shards])
+    n, m = len(last), sum(s.ends for s in shards)
+    source = np.repeat(np.arange(len(shards), dtype=np.uint8), [len(s.last) for s in shards])
+    head = np.repeat(np.arange(len(shards), dtype=np.uint8), [s.ends for s in shards])
     begins = np.zeros(n, bool)
-    begins[0] = True
-    merged = np.empty(n, np.uint16)
-    head = np.zeros(m, bool)
-    head[a.n_strings :] = True
-    for _ in range(depth):
-        merged[~second] = a.last
-        merged[second] = b.last
-        block = np.cumsum(begins, dtype=np.int32)
-        # rows before string ends lead to the ends themselves, which have a fixed order
-        order = np.argsort(merged, kind="stable")[m:]
-        symbol, block = merged[order], block[order]
-        begins = np.ones(n, bool)
-        begins[m + 1 :] = (symbol[1:] != symbol[:-1]) | (block[1:] != block[:-1])
-        second = np.concatenate([head, second[order]])
-    merged[~second] = a.last
-    merged[second] = b.last
+    begins[:1] = True
+    common = np.zeros(n, np.uint8)
+    number = np.arange(n, dtype=np.uint64)
+    symbol = np.empty(n, np.uint64)
+    for k in range(depth):
+        symbol[np.argsort(source, kind="stable")] = last
+        # rows that start a string lead to its end; the ends come first
+        order = (np.sort(symbol << np.uint64(32) | number)[m:] & np.uint64(0xFFFFFFFF)).astype(np.int64)
+        block = np.cumsum(begins, dtype=np.uint32)[order]
+        of = symbol[order]
+        begins = np.zeros(n, bool)
+        begins[0] = True
+        begins[m:] = True
+        begins[m + 1 :] = (of[1:] != of[:-1]) | (block[1:] != block[:-1])
+        source = np.concatenate([head, source[order]])
+        common[~begins] = k + 1
     where = np.empty(n, np.int64)
-    where[~second] = a.where
-    where[second] = b.where + shift
-    return Transform(merged, where, m), begins
-
-
-def repeats(strings: list[bytes], owners: np.ndarray, depth: int) -> tuple[np.ndarray, np.ndarray]:
-    """Places whose ``depth`` bytes also start in a string of a smaller owner: (string, offset) arrays.
-    The strings are dealt in two shards, whose transforms are merged."""
-    for width in (w for w in (5, 2, 1) if depth % w == 0):
-        try:
-            symbols, of, at = symbol_strings(strings, width)
-            break
-        except OverflowError:
-            continue
-    ends = np.flatnonzero(symbols == 0)
-    half = int(ends[(len(ends) // width // 2) * width - 1]) + 1 if len(ends) >= 2 * width else len(symbols)
-    first = transform(symbols[:half])
-    second = transform(symbols[half:]) if half < len(symbols) else Transform(np.zeros(0, np.uint16), np.zeros(0, np.int64), 0)
-    whole, begins = merge(first, second, depth // width, half)
-    string, offset = of[whole.where], at[whole.where]
+    where[np.argsort(source, kind="stable")] = np.concatenate([s.where for s in shards])
+    return source, where, common
+
+
+def repeats(strings: list[bytes], owners: np.ndarray, shards: np.ndarray, depth: int) -> np.ndarray:
+    """For each byte of the joined strings, whether the ``depth`` bytes from it on lie in its string and also
+    start in a string of a smaller owner. ``shards`` numbers the shard of each string."""
+    raw = b"".join(strings)
+    hit = np.zeros(len(raw), bool)
     sizes = np.array([len(s) for s in strings], np.int64)
-    full = (string >= 0) & (offset + depth <= sizes[string])
-    block = np.cumsum(begins) - 1
-    least = np.full(block[-1] + 1, np.iinfo(np.int64).max)
-    owner = np.where(string >= 0, owners[string], np.iinfo(np.int64).max)
-    np.minimum.at(least, block[full], owner[full])
-    hit = full & (owner > least[block])
-    return string[hit], offset[hit]
+    if not len(raw) or sizes.max() < depth:
+        return hit
+    width = next(w for w in range(10, 0, -1) if depth % w == 0)
+    starts = np.cumsum(sizes) - sizes
+    symbol_at = alphabet(raw, width)
+    held = []
+    for k in np.unique(shards).tolist():
+        own = np.flatnonzero(shards == k)
+        held.append(shard(symbol_at, starts[own], sizes[own], width))
+    source, where, common = merge([transform(s, depth // width) for s in held], depth // width)
+    shift = np.cumsum([0, *(len(s.byte) for s in held)])[:-1]
+    byte = np.concatenate([s.byte for s in held])[where + shift[source]]
+    owner, stop = np.repeat(owners, sizes), np.repeat(starts + sizes, sizes)
+    full = (byte >= 0) & (byte + depth <= stop[byte])
+    rows = np.flatnonzero(full)  # the rows of an interval are neighbours, and full all together
+    byte = byte[rows]
+    interval = np.cumsum(common[rows] < depth // width) - 1
+    if len(rows):
+        edges = np.flatnonzero(np.diff(interval, prepend=-1))
+        least = np.minimum.reduceat(owner[byte], edges)
+        hit[byte] = owner[byte] > least[interval]
+    return hit

@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
+from pyarrow import fs as pafs
 from pyspark.sql import DataFrame
 
 from basketgrove.sources.staging import shared_folder as folder
 
-__all__ = ["discard", "folder", "materialise"]
+__all__ = ["discard", "file_system", "folder", "materialise"]
 
 
 def materialise(df: DataFrame) -> DataFrame:
@@ -26,3 +27,12 @@ def discard(*frames: DataFrame) -> None:
             spark = df.sparkSession
             p = spark._jvm.org.apache.hadoop.fs.Path(path)
             p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
+
+
+def file_system(path: str) -> tuple[pafs.FileSystem, str]:
+    """The file system that a Python worker reaches a path of Spark's through, and the path on it."""
+    if path.startswith(("s3a://", "s3n://")):
+        path = "s3" + path[3:]
+    elif path.startswith("file:") and not path.startswith("file://"):
+        path = "file://" + path[5:]
+    return pafs.FileSystem.from_uri(path)

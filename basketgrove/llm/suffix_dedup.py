@@ -1,29 +1,35 @@
 """Removal of repeated passages of ``LENGTH`` bytes across documents, by merged Burrows-Wheeler transforms.
 
 A byte goes when a string of LENGTH bytes that covers it also starts in a
-document with a smaller id. Strings that occur once need no suffix order, so
-anchors find the rest first: of every LENGTH-byte window the 16-byte string
-with the least hash is an anchor, and equal windows have equal anchors.
+document with a smaller id. All of that is read off merged transforms; what
+comes before only brings strings that may be equal to the same task, without
+moving text that occurs once.
 
 1. Documents are written in blocks to the shared folder, each row with a
-   number. Every block counts, per anchor hash, its documents.
-2. Hash ranges meet in buckets, whose number follows the size of the input;
-   each bucket tells each block which of its anchors occur in another document.
-3. Every block cuts the context of its shared anchors (the windows whose
-   anchor it is). Of equal contexts in a block only those of the smallest id go
-   on; the others are repeats already. Contexts meet by anchor hash; the
-   distinct ones of some groups form two shards whose transforms are merged by
-   interleave refinement in LENGTH rounds, and the blocks of rows that are
-   still equal are the repeated intervals.
-4. An anchor in more than ``HOT`` documents would gather too much in one task.
-   Its windows are split by whether they hold the 17 bytes before it or the 18
-   after it, and meet by the longer string (33 or 34 bytes). Past ``HOTTEST``
-   documents every window meets by itself, by a 128-bit hash, after the same
-   thinning.
-5. The spans found go back to their blocks, where the bytes are cut.
-
-Text moves only as contexts of shared anchors. Two hash equalities (step 3's
-grouping is checked byte by byte; step 4 is not) are of 64 and 128 bits.
+   number. Of every window of LENGTH bytes the 16-byte string with the least
+   hash is its anchor; equal windows have equal anchors, at the same place.
+   Anchors that only one row holds are found by 32 hash bits per bucket (a
+   false match costs work, not results) and their windows are done with.
+2. The windows of a shared anchor fall into those that hold the 17 bytes before
+   it and those that hold the 18 after it. The longer string is the key of its
+   windows. The row of the least hash among those that hold a key is its home,
+   4 KB of that row at a time: windows with one key have one home, and
+   neighbouring windows of a passage mostly have the same one.
+3. Windows whose key another row holds are joined, as far as they follow each
+   other and share a home, to strings, which travel there. Windows of one key
+   that are equal byte by byte within a task are sent once, for the smallest
+   id; the others of larger ids are repeats already. So a passage that a third
+   of all rows hold reaches its home once from each task.
+4. The strings of a home come in order of their ids, some megabytes at a time.
+   Each set of blocks is a shard with a transform of its own; the transforms
+   are merged by interleave refinement, and the intervals of rows with a common
+   prefix of LENGTH bytes are the repeats. A home too large for one merge goes
+   on with what its strings so far hold once, as one more shard of the next.
+5. The spans go back to their blocks, where the bytes are cut.
+
+There is one way through for rare and for frequent passages, and no hash
+decides a result: 64-bit keys only choose homes, and sending once compares the
+bytes.
 
 Defined cases: a null or empty text, one shorter than LENGTH bytes, and a row
 with a null id keep all bytes and prove nothing about others; rows that share
@@ -35,8 +41,7 @@ loses part of its bytes goes too.
 from __future__ import annotations
 
 import hashlib
-from collections import Counter
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -48,16 +53,20 @@ from pyspark.sql import types as T
 
 from basketgrove.llm import bwt
 from basketgrove.llm.arrowtext import text_slices
-from basketgrove.llm.shared import folder, materialise
+from basketgrove.llm.shared import file_system, folder, materialise
 
 LENGTH = 50
 ANCHOR = 16
-HOT, HOTTEST = 2000, 40_000
-#: Bytes of anchor tables that a bucket should hold, and of contexts in one merge.
-BUCKET_BYTES, MERGE_BYTES = 24 << 20, 1 << 20
-#: Shared anchors that a task thins at once.
-FLUSH = 150_000
-_ROW, _TEXT = "basketgrove_row", "basketgrove_text"
+#: Bytes of keys that a bucket should hold, of strings in one merge, and of text whose windows are compared at once.
+BUCKET_BYTES, MERGE_BYTES, TASK_BYTES = 16 << 20, 3 << 20, 32 << 20
+#: Shards of one merge; the strings of a block are in one of them.
+SHARDS = 8
+#: Bytes of a home row that are one home.
+HOME_BITS = 12
+#: Keys that a task holds at once.
+MOST_KEYS = 4_000_000
+_ROW = "basketgrove_row"
+_LOW = np.uint64(0xFFFFFFFF)
 
 
 def _loads(raw: bytes) -> np.ndarray:
@@ -128,91 +137,83 @@ def own_windows(doc: np.ndarray, pos: np.ndarray, keys: np.ndarray, length: int)
     return low, high
 
 
-def window_hashes(raw: bytes, at: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray]:
-    """Two 64-bit hashes of the ``length`` bytes from each place on."""
-    loads = _loads(raw)
-    a, b = np.full(len(at), 1, np.uint64), np.full(len(at), 2, np.uint64)
-    for k in [*range(0, length - 8, 8), length - 8]:
-        a = _mix((a + loads[at + k]) * np.uint64(0x9E3779B97F4A7C15))
-        b = _mix((b ^ loads[at + k]) * np.uint64(0xC2B2AE3D27D4EB4F))
-    return a, b
-
-
-def _numbered(docs: DataFrame, text: str) -> DataFrame:
-    """The documents in the shared folder; a row's number holds its block in the bits above 33."""
-    return materialise(docs.withColumn(_ROW, F.monotonically_increasing_id()))
-
+def _edges(ordered: np.ndarray) -> np.ndarray:
+    """Where runs of equal values begin."""
+    new = np.ones(len(ordered), bool)
+    new[1:] = ordered[1:] != ordered[:-1]
+    return np.flatnonzero(new)
 
-_TABLE = T.StructType([T.StructField("bucket", T.LongType()), T.StructField("block", T.LongType()), T.StructField("keys", T.BinaryType()), T.StructField("counts", T.BinaryType())])
 
+def _view(raw: bytes) -> np.ndarray:
+    """The eight bytes from each byte on, without a copy: for few places."""
+    return np.ndarray((len(raw) - 7,), np.uint64, raw, 0, (1,))
 
-def _anchor_tables(docs: DataFrame, text: str, length: int, n_buckets: int) -> DataFrame:
-    """Per block and bucket the sorted anchor hashes and how many documents hold each (at most 65,535)."""
-
-    def run(batches):
-        held: dict[int, list[tuple[np.ndarray, np.ndarray]]] = {}
-        size = 0
-
-        def flush():
-            for block, parts in held.items():
-                keys, rows = np.concatenate([p[0] for p in parts]), np.concatenate([p[1] for p in parts])
-                order = np.lexsort((rows, keys))
-                keys, rows = keys[order], rows[order]
-                new = np.ones(len(keys), bool)
-                new[1:] = (keys[1:] != keys[:-1]) | (rows[1:] != rows[:-1])
-                keys, counts = np.unique(keys[new], return_counts=True)
-                bucket = (keys >> np.uint64(32)).astype(np.int64) * n_buckets >> 32
-                edges = np.flatnonzero(np.concatenate([[True], bucket[1:] != bucket[:-1], [True]]))
-                counts = np.minimum(counts, 65535).astype(np.uint16)
-                out = [(int(bucket[a]), block, keys[a:b].tobytes(), counts[a:b].tobytes()) for a, b in zip(edges[:-1], edges[1:])] if len(keys) else []
-                for k in range(0, len(out), 5000):
-                    part = out[k : k + 5000]
-                    yield pa.RecordBatch.from_arrays([pa.array([r[j] for r in part], t) for j, t in enumerate((pa.int64(), pa.int64(), pa.binary(), pa.binary()))], names=_TABLE.names)
-            held.clear()
-
-        for batch in batches:
-            for part, raw, offs in text_slices(batch, text):
-                rows = np.asarray(part.column(_ROW))
-                ids = np.asarray(part.column("doc_id").fill_null(0))
-                known = np.asarray(part.column("doc_id").is_valid())
-                doc, _, keys = anchors(raw, offs, length)
-                own = known[doc]
-                doc, keys = doc[own], keys[own]
-                blocks = rows[doc] >> 33
-                for block in np.unique(blocks).tolist():
-                    own = blocks == block
-                    held.setdefault(block, []).append((keys[own], ids[doc[own]]))
-                size += len(keys)
-                if size > 4_000_000:
-                    yield from flush()
-                    size = 0
-        yield from flush()
-
-    return docs.select(_ROW, "doc_id", text).mapInArrow(run, _TABLE)
-
-
-_REPLY = T.StructType([T.StructField("block", T.LongType()), T.StructField("keys", T.BinaryType()), T.StructField("hot", T.BinaryType())])
 
+def _chain(h: np.ndarray, loads: np.ndarray, at: np.ndarray, size: int) -> np.ndarray:
+    """``h`` mixed with the ``size`` bytes from each place on."""
+    for k in [*range(0, size - 8, 8), size - 8]:
+        h = _mix((h + loads[at + k]) * np.uint64(0x9E3779B97F4A7C15))
+    return h
 
-def _shared_anchors(tables: DataFrame, hot: tuple[int, int]) -> DataFrame:
-    """Per block and bucket the anchors that two or more documents hold, and how hot each is: 0, 1 or 2."""
 
-    def run(table: pa.Table) -> pa.Table:
-        blocks = table.column("block").to_pylist()
-        keys = [np.frombuffer(x, np.uint64) for x in table.column("keys").to_pylist()]
-        counts = np.concatenate([np.frombuffer(x, np.uint16) for x in table.column("counts").to_pylist()]).astype(np.int64)
-        distinct, number = np.unique(np.concatenate(keys), return_inverse=True)
-        total = np.zeros(len(distinct), np.int64)
-        np.add.at(total, number, counts)
-        at, out = 0, []
-        for block, own in zip(blocks, keys):
-            n = total[number[at : at + len(own)]]
-            at += len(own)
-            if (n > 1).any():
-                out.append((block, own[n > 1].tobytes(), ((n[n > 1] > hot[0]).astype(np.uint8) + (n[n > 1] > hot[1])).tobytes()))
-        return pa.Table.from_arrays([pa.array([r[k] for r in out], t) for k, t in enumerate((pa.int64(), pa.binary(), pa.binary()))], names=_REPLY.names)
-
-    return tables.groupBy("bucket").applyInArrow(run, _REPLY)
+def anchor_codes(keys: np.ndarray, n_buckets: int) -> np.ndarray:
+    """Bucket in the upper, 32 hash bits in the lower half."""
+    h = _mix(keys * np.uint64(0xD6E8FEB86659FD93))
+    return ((h >> np.uint64(32)) * np.uint64(n_buckets) >> np.uint64(32)) << np.uint64(32) | h & _LOW
+
+
+def window_ranges(raw: bytes, offs: np.ndarray, length: int, doc: np.ndarray, pos: np.ndarray, keys: np.ndarray, chosen: np.ndarray) -> dict[str, np.ndarray]:
+    """Of the chosen anchors their windows in two ranges each, in order of the text: document, key, first and last start."""
+    low, high = own_windows(doc, pos, keys, length)
+    doc, pos, low, high, keys = (x[chosen] for x in (doc, pos, low, high, keys))
+    cut = (length - ANCHOR) // 2
+    low, high = np.maximum(low, 0), np.minimum(high, offs[doc + 1] - offs[doc] - length)
+    loads, at = _view(raw + bytes(8)), offs[doc] + pos
+    lows, highs = np.stack([low, np.maximum(low, pos - cut + 1)], 1), np.stack([np.minimum(high, pos - cut), high], 1)
+    real = lows <= highs
+    key = np.zeros(lows.shape, np.uint64)
+    left, right = real[:, 0], real[:, 1]
+    key[left, 0] = _chain(keys[left], loads, at[left] - cut, cut)
+    key[right, 1] = _chain(~keys[right], loads, at[right] + ANCHOR, length - ANCHOR - cut + 1)
+    return {"doc": np.repeat(doc, 2)[real.ravel()], "key": key[real], "low": lows[real], "high": highs[real]}
+
+
+def _rows(names: list[str], columns: list[tuple[list, pa.DataType]], most: int = 5000) -> Iterator[pa.RecordBatch]:
+    for k in range(0, len(columns[0][0]), most):
+        yield pa.RecordBatch.from_arrays([pa.array(c[k : k + most], t) for c, t in columns], names=names)
+
+
+_TABLE = T.StructType([T.StructField("bucket", T.LongType()), T.StructField("block", T.LongType()), T.StructField("keys", T.BinaryType()), T.StructField("values", T.BinaryType())])
+_REPLY = T.StructType([T.StructField("block", T.LongType()), T.StructField("keys", T.BinaryType()), T.StructField("values", T.BinaryType())])
+
+
+def _by_bucket(block: int, bucket: np.ndarray, keys: np.ndarray, values: np.ndarray) -> Iterator[pa.RecordBatch]:
+    """Table rows of one block; the arrays are sorted by bucket."""
+    edges = np.flatnonzero(np.concatenate([[True], bucket[1:] != bucket[:-1], [True]])) if len(bucket) else np.zeros(1, np.int64)
+    parts = list(zip(edges[:-1].tolist(), edges[1:].tolist()))
+    columns = [[int(bucket[a]) for a, _ in parts], [block] * len(parts), [keys[a:b].tobytes() for a, b in parts], [values[a:b].tobytes() for a, b in parts]]
+    yield from _rows(_TABLE.names, list(zip(columns, (pa.int64(), pa.int64(), pa.binary(), pa.binary()))))
+
+
+def _replies(table: pa.Table, kind: type, value: type, pick: Callable) -> pa.Table:
+    """Of one bucket, each block's keys that ``pick`` keeps, with the value that it gives them."""
+    keys = [np.frombuffer(x, kind) for x in table.column("keys").to_pylist()]
+    values = np.concatenate([np.frombuffer(x, value) for x in table.column("values").to_pylist()])
+    joined = np.concatenate(keys)
+    order = np.argsort(joined)
+    edges = _edges(joined[order])
+    kept, new = pick(values[order], edges)
+    number = np.empty(len(joined), np.int64)
+    number[order] = np.repeat(np.arange(len(edges)), np.diff(edges, append=len(joined)))
+    out, at = [], 0
+    for block, own in zip(table.column("block").to_pylist(), keys):
+        of = number[at : at + len(own)]
+        at += len(own)
+        mine = kept[of]
+        if mine.any():
+            out.append((block, table.column("bucket")[0].as_py(), own[mine], new[of[mine]]))
+    columns = ([r[0] for r in out], [(np.uint64(r[1]) << np.uint64(32) | r[2] if kind is np.uint32 else r[2]).tobytes() for r in out], [r[3].tobytes() for r in out])
+    return pa.Table.from_arrays([pa.array(c, t) for c, t in zip(columns, (pa.int64(), pa.binary(), pa.binary()))], names=_REPLY.names)
 
 
 def _to_blocks(df: DataFrame) -> str:
@@ -223,250 +224,306 @@ def _to_blocks(df: DataFrame) -> str:
 
 
 def _of_block(path: str, block: int) -> list[pa.Table]:
-    place = path if "://" in path or path.startswith("/") else "file:" + path
-    system, root = pafs.FileSystem.from_uri(place if place.startswith("/") or "://" in place else place.replace("file:/", "file:///", 1))
+    system, root = file_system(path)
     files = system.get_file_info(pafs.FileSelector(f"{root}/block={block}", allow_not_found=True))
     return [pq.ParquetFile(f.path, filesystem=system).read() for f in files if f.path.endswith(".parquet")]
 
 
-_FOUND = T.StructType([T.StructField("kind", T.IntegerType()), T.StructField("key", T.LongType()), T.StructField("more", T.LongType()), T.StructField("doc_id", T.LongType()), T.StructField("row", T.LongType()), T.StructField("context", T.BinaryType()), T.StructField("at", T.ArrayType(T.IntegerType()))])
-_CONTEXT, _WINDOW, _SPAN = 0, 1, 2
+class _Answers:
+    """The replies to the blocks at hand, in order of their keys."""
 
+    def __init__(self, path: str, value: type):
+        self.path, self.value, self.held = path, value, {}
 
-def _batch(rows: list[tuple]) -> pa.RecordBatch:
-    types = (pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.binary(), pa.list_(pa.int32()))
-    return pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], t) for k, t in enumerate(types)], names=_FOUND.names)
+    def find(self, block: int, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Which keys have a reply, and the replies of these."""
+        if block not in self.held:
+            tables = _of_block(self.path, block)
+            known = [np.concatenate([np.zeros(0, kind), *(np.frombuffer(x, kind) for t in tables for x in t.column(c).to_pylist())]) for c, kind in (("keys", np.uint64), ("values", self.value))]
+            order = np.argsort(known[0])
+            if len(self.held) > 4:
+                self.held.clear()
+            self.held[block] = known[0][order], known[1][order]
+        known, values = self.held[block]
+        if not len(known):
+            return np.zeros(len(keys), bool), values
+        at = np.minimum(np.searchsorted(known, keys), len(known) - 1)
+        found = known[at] == keys
+        return found, values[at[found]]
 
 
-def _signed(x: int) -> int:
-    return x - (1 << 64) if x >= 1 << 63 else x
+def _slices(batches, text: str):
+    """(row numbers, ids, which ids are known, texts, their offsets) of each slice; one block at a time."""
+    for batch in batches:
+        for part, _, _ in text_slices(batch, text):
+            rows = np.asarray(part.column(_ROW))
+            edges = np.flatnonzero(np.diff(rows >> 33, prepend=-1, append=-1))
+            for a, b in zip(edges[:-1].tolist(), edges[1:].tolist()):
+                for own, raw, offs in text_slices(part.slice(a, b - a), text):
+                    ids = own.column("doc_id")
+                    yield np.asarray(own.column(_ROW)), np.asarray(ids.fill_null(0)), np.asarray(ids.is_valid()), raw, offs
 
 
-class _Thinner:
-    """Occurrences of one kind in a task; of equal ones all but those of the smallest id are repeats."""
+def _tables(docs: DataFrame, text: str, of_slice: Callable, n_buckets: int, join: Callable) -> DataFrame:
+    """A table of keys by block and bucket. ``of_slice`` gives a slice's keys and values, ``join`` makes one
+    of the values of equal keys (sorted, with the edges of the runs) and says what is written."""
 
-    def __init__(self):
-        self.seen: dict[tuple, list] = {}
-        self.spans: dict[int, list[int]] = {}
+    def run(batches):
+        held: dict[int, list[tuple[np.ndarray, np.ndarray]]] = {}
+        size = 0
 
-    def add(self, kind: int, key: tuple, doc: int, row: int, at: int, size: int) -> None:
-        held = self.seen.get((kind, *key))
-        if held is None:
-            self.seen[(kind, *key)] = [doc, size, {row: [at]}]
-        elif doc > held[0]:
-            self.spans.setdefault(row, []).extend((at, at + size))
-        elif doc == held[0]:
-            held[2].setdefault(row, []).append(at)
-        else:
-            for r, places in held[2].items():
-                for p in places:
-                    self.spans.setdefault(r, []).extend((p, p + held[1]))
-            self.seen[(kind, *key)] = [doc, size, {row: [at]}]
+        def flush():
+            for block, parts in held.items():
+                yield from _by_bucket(block, *join(np.concatenate([p[0] for p in parts]), np.concatenate([p[1] for p in parts]), n_buckets))
+            held.clear()
 
-    def drain(self) -> Iterator[pa.RecordBatch]:
-        rows = [(_SPAN, r, None, None, r, None, merged(x)) for r, x in self.spans.items()]
-        for key, (doc, _, places) in self.seen.items():
-            for row, at in places.items():
-                rows.append((key[0], key[1], key[2] if key[0] == _WINDOW else None, doc, row, key[2] if key[0] == _CONTEXT else None, at))
-        self.seen, self.spans = {}, {}
-        for k in range(0, len(rows), 5000):
-            yield _batch(rows[k : k + 5000])
+        for rows, _, known, raw, offs in _slices(batches, text):
+            keys, values = of_slice(rows, known, raw, offs)
+            if not len(keys):
+                continue
+            held.setdefault(int(rows[0]) >> 33, []).append((keys, values))
+            size += len(keys)
+            if size > MOST_KEYS:
+                yield from flush()
+                size = 0
+        yield from flush()
 
+    return docs.select(_ROW, "doc_id", text).mapInArrow(run, _TABLE)
 
-def merged(pairs: list[int]) -> list[int]:
-    """Union of [start, end) pairs given flat; flat again."""
-    out: list[int] = []
-    for a, b in sorted(zip(pairs[::2], pairs[1::2])):
-        if out and a <= out[-1]:
-            out[-1] = max(out[-1], b)
-        else:
-            out += [a, b]
-    return out
 
+def _shared_anchors(docs: DataFrame, text: str, length: int, n_buckets: int) -> DataFrame:
+    """Per block the codes of anchors that two or more rows hold."""
 
-def _contexts(docs: DataFrame, text: str, length: int, reply: str) -> DataFrame:
-    """Contexts of shared anchors, windows of hot ones, and the spans that a block finds itself."""
-    reach = length - ANCHOR
-    cut = reach // 2
-    hash_of = lambda x, seed: int.from_bytes(hashlib.blake2b(x, digest_size=8, salt=bytes((seed,))).digest(), "little")
+    def of_slice(rows, known, raw, offs):
+        doc, _, keys = anchors(raw, offs, length)
+        own = known[doc]
+        return anchor_codes(keys[own], n_buckets), rows[doc[own]]
 
-    def run(batches):
-        known: dict[int, tuple[np.ndarray, np.ndarray]] = {}
-        thin, size = _Thinner(), 0
-        for batch in batches:
-            for part, raw, offs in text_slices(batch, text):
-                rows = np.asarray(part.column(_ROW))
-                ids = part.column("doc_id").to_pylist()
-                doc, pos, keys = anchors(raw, offs, length)
-                low, high = own_windows(doc, pos, keys, length)
-                blocks = rows[doc] >> 33
-                for block in np.unique(blocks).tolist():
-                    if block not in known:
-                        tables = _of_block(reply, block)
-                        k = np.concatenate([np.zeros(0, np.uint64), *(np.frombuffer(x, np.uint64) for t in tables for x in t.column("keys").to_pylist())])
-                        h = np.concatenate([np.zeros(0, np.uint8), *(np.frombuffer(x, np.uint8) for t in tables for x in t.column("hot").to_pylist())])
-                        order = np.argsort(k)
-                        known = {block: (k[order], h[order])} if len(known) > 4 else known | {block: (k[order], h[order])}
-                    shared, is_hot = known[block]
-                    if not len(shared):
-                        continue
-                    own = np.flatnonzero(blocks == block)
-                    at = np.minimum(np.searchsorted(shared, keys[own]), len(shared) - 1)
-                    found = shared[at] == keys[own]
-                    own, hot = own[found], is_hot[at[found]]
-                    hot_at: list[int] = []
-                    hot_of: list[tuple[int, int]] = []
-                    for d, p, key, h, lo, hi in zip(*(x[own].tolist() for x in (doc, pos, keys)), hot.tolist(), low[own].tolist(), high[own].tolist()):
-                        if ids[d] is None:
-                            continue
-                        base, n = int(offs[d]), int(offs[d + 1] - offs[d])
-                        lo, hi = max(lo, 0), min(hi, n - length)
-                        if hi < lo:
-                            continue
-                        if h == 2:
-                            hot_at += range(base + lo, base + hi + 1)
-                            hot_of += [(d, s) for s in range(lo, hi + 1)]
-                            continue
-                        parts = [(key, lo, hi)]
-                        if h:  # windows with the bytes before the anchor, and those with the bytes after it
-                            parts = [(hash_of(raw[base + p - cut : base + p + ANCHOR], 1), lo, min(hi, p - cut))] if p >= cut else []
-                            parts += [(hash_of(raw[base + p : base + p - cut + 1 + length], 2), max(lo, p - cut + 1), hi)]
-                        for k, x, y in parts:
-                            if x <= y:
-                                thin.add(_CONTEXT, (_signed(k), bytes((p - x,)) + raw[base + x : base + y + length]), ids[d], int(rows[d]), x, y - x + length)
-                                size += 1
-                    if hot_at:
-                        x, y = window_hashes(raw, np.array(hot_at, np.int64), length)
-                        for (d, s), g, g2 in zip(hot_of, x.view(np.int64).tolist(), y.view(np.int64).tolist()):
-                            thin.add(_WINDOW, (g, g2), ids[d], int(rows[d]), s, length)
-                        size += len(hot_of)
-                if size > FLUSH:
-                    yield from thin.drain()
-                    size = 0
-        yield from thin.drain()
+    def join(codes, rows, _):
+        order = np.argsort(codes)
+        codes, rows = codes[order], rows[order]
+        edges = _edges(codes)
+        many = np.minimum.reduceat(rows, edges) < np.maximum.reduceat(rows, edges)
+        codes = codes[edges]
+        return (codes >> np.uint64(32)).astype(np.int64), (codes & _LOW).astype(np.uint32), many
 
-    return docs.select(_ROW, "doc_id", text).mapInArrow(run, _FOUND)
+    def run(table: pa.Table) -> pa.Table:
+        def pick(many, edges):
+            shared = (np.diff(edges, append=len(many)) > 1) | np.logical_or.reduceat(many, edges)
+            return shared, shared
 
+        return _replies(table, np.uint32, np.bool_, pick)
 
-_SPANS = T.StructType([T.StructField("row", T.LongType()), T.StructField("at", T.ArrayType(T.IntegerType()))])
+    return _tables(docs, text, of_slice, n_buckets, join).groupBy("bucket").applyInArrow(run, _REPLY)
 
 
-def spans_of(rows: list[tuple[int, list[int]]]) -> pa.RecordBatch:
-    return pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.int64()), pa.array([r[1] for r in rows], pa.list_(pa.int32()))], names=["row", "at"])
+def _homes(docs: DataFrame, text: str, length: int, n_buckets: int, shared: str) -> DataFrame:
+    """Per block the keys that two or more rows hold, and the home of each."""
+    bits, spot = np.uint64(21), np.uint64((1 << 20) - 1)  # of a row's hash below: which part of the row, and whether more rows hold the key
+    answers = _Answers(shared, np.bool_)
 
+    def of_slice(rows, known, raw, offs):
+        doc, pos, keys = anchors(raw, offs, length)
+        found, _ = answers.find(int(rows[0]) >> 33, anchor_codes(keys, n_buckets))
+        x = window_ranges(raw, offs, length, doc, pos, keys, found & known[doc])
+        rank = _mix(rows.astype(np.uint64) * np.uint64(0xA24BAED4963EE407) + np.uint64(1)) >> bits << bits
+        return x["key"], rank[x["doc"]] | np.minimum((x["low"] >> HOME_BITS).astype(np.uint64), spot) << np.uint64(1)
 
-def _spans(found: DataFrame, length: int) -> DataFrame:
-    """All spans, in one exchange by key. Contexts that share an anchor: a merge of two shards for every
-    MERGE_BYTES of them. Equal windows: all but those of the smallest id. Spans found in blocks pass."""
-    reach = length - ANCHOR
-    half = reach // 2
+    def least(homes, edges):
+        low, high = np.minimum.reduceat(homes, edges), np.maximum.reduceat(homes, edges)
+        many = (np.bitwise_or.reduceat(homes, edges) & np.uint64(1)).astype(bool) | (low >> bits != high >> bits)
+        return low & ~np.uint64(1), many
 
-    def settle(groups: list[tuple[bytes, list[tuple[int, int, list[int]]]]], n_merge: int) -> Iterator[tuple[int, list[int]]]:
-        """groups: distinct contexts, each with its (id, row, places); the first n_merge may share windows."""
-        owners = [min(m[0] for m in members) for _, members in groups]
-        spans: dict[int, list[int]] = {}
-        hits: dict[int, list[int]] = {}
-        if n_merge > 1:
-            string, offset = bwt.repeats([c for c, _ in groups[:n_merge]], np.array(owners[:n_merge], np.int64), length)
-            for s, o in zip(string.tolist(), offset.tolist()):
-                hits.setdefault(s, []).extend((o, o + length))
-        for k, (context, members) in enumerate(groups):
-            own = merged(hits.get(k, []))
-            for doc, row, places in members:
-                pairs = [0, len(context)] if doc > owners[k] else own
-                for p in places if pairs else ():
-                    spans.setdefault(row, []).extend(p + x for x in pairs)
-        for row, pairs in spans.items():
-            yield row, merged(pairs)
+    def join(keys, homes, n):
+        order = np.argsort(keys)
+        keys, homes = keys[order], homes[order]
+        edges = _edges(keys)
+        low, many = least(homes, edges)
+        keys = keys[edges]
+        return ((keys >> np.uint64(32)) * np.uint64(n) >> np.uint64(32)).astype(np.int64), keys, low | many
 
-    def run(batches):
-        held: dict[bytes, list] = {}
-        pending: list = []
-        equal: list = []
-        size, last = 0, None
-
-        def close():
-            nonlocal size
-            if len(held) > 1:
-                # a window shared by two contexts holds the middle of what is left or right of the anchor in both
-                sides = [(c[max(1, c[0] + 1 - half) : c[0] + 1], c[c[0] + 1 + ANCHOR : c[0] + 1 + ANCHOR + reach - half + 1]) for c in held]
-                left, right = Counter(x for x, _ in sides), Counter(y for _, y in sides)
-                for (c, members), (x, y) in zip(held.items(), sides):
-                    if (len(x) == half and left[x] > 1) or (len(y) == reach - half + 1 and right[y] > 1):
-                        pending.append((c[1:], members))
-                        size += len(c)
-                    elif len(members) > 1:
-                        equal.append((c[1:], members))
-            else:
-                equal.extend((c[1:], m) for c, m in held.items() if len(m) > 1)
-            held.clear()
+    def run(table: pa.Table) -> pa.Table:
+        def pick(homes, edges):
+            low, many = least(homes, edges)
+            return many, low
+
+        return _replies(table, np.uint64, np.uint64, pick)
+
+    return _tables(docs, text, of_slice, n_buckets, join).groupBy("bucket").applyInArrow(run, _REPLY)
+
+
+_FOUND = T.StructType([T.StructField("home", T.LongType()), T.StructField("doc_id", T.LongType()), T.StructField("row", T.LongType()), T.StructField("start", T.IntegerType()), T.StructField("stop", T.IntegerType()), T.StructField("string", T.BinaryType())])
+
+
+def _runs(row: np.ndarray, low: np.ndarray, high: np.ndarray, home: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Join ranges that follow each other: which is the first of each run, and its first and last start."""
+    new = np.ones(len(row), bool)
+    new[1:] = (row[1:] != row[:-1]) | (low[1:] != high[:-1] + 1)
+    if home is not None:
+        new[1:] |= home[1:] != home[:-1]
+    edges = np.flatnonzero(new)
+    return edges, low[edges], high[np.append(edges[1:], len(row)) - 1] if len(edges) else high
+
+
+def sent_once(key: np.ndarray, ids: np.ndarray, at: np.ndarray, size: np.ndarray, loads: np.ndarray, length: int) -> np.ndarray:
+    """Which of the windows of one key, ``size`` bytes from ``at`` on, are equal to such of a smaller id."""
+    g = _chain(_chain(key + size.astype(np.uint64), loads, at, length), loads, at + size - length, length)
+    order = np.lexsort((ids, g))
+    edges = _edges(g[order])
+    first = np.empty(len(g), np.int64)
+    first[order] = np.repeat(order[edges], np.diff(edges, append=len(g)))
+    out = np.flatnonzero(ids > ids[first])
+    same = size[out] == size[first[out]]
+    for k in range(0, int(size.max(initial=8)) + 1, 8):  # the bytes themselves
+        k = np.minimum(k, size[out] - 8)
+        same &= loads[at[out] + k] == loads[at[first[out]] + k]
+    equal = np.zeros(len(g), bool)
+    equal[out[same]] = True
+    return equal
+
+
+def _strings(docs: DataFrame, text: str, length: int, n_buckets: int, shared: str, homes: str) -> DataFrame:
+    """The strings to compare at their homes, and the spans that a task finds itself (without a string)."""
+    anchored, housed = _Answers(shared, np.bool_), _Answers(homes, np.uint64)
+
+    def flush(held):
+        raw = b"".join(h["raw"] for h in held)
+        base = np.cumsum([0, *(len(h["raw"]) for h in held)])
+        key, home, row, ids, low, high = (np.concatenate([h[c] for h in held]) for c in ("key", "home", "row", "ids", "low", "high"))
+        at = np.concatenate([h["at"] + b for h, b in zip(held, base)])
+        gone = sent_once(key, ids, at, high - low + length, _view(raw + bytes(8)), length)
+        first, a, b = _runs(row[gone], low[gone], high[gone])
+        row_of, n = row[gone][first], len(first)
+        names = _FOUND.names
+        yield from _rows(names, [(row_of, pa.int64()), ([None] * n, pa.int64()), (row_of, pa.int64()), (a, pa.int32()), (b + length, pa.int32()), ([None] * n, pa.binary())], 100_000)
+        key, home, row, ids, low, high, at = (x[~gone] for x in (key, home, row, ids, low, high, at))
+        first, a, b = _runs(row, low, high, home)
+        begin = at[first]
+        strings = [raw[x:y] for x, y in zip(begin.tolist(), (begin + (b - a) + length).tolist())]
+        yield from _rows(names, [(home[first].view(np.int64), pa.int64()), (ids[first], pa.int64()), (row[first], pa.int64()), (a, pa.int32()), (b + length, pa.int32()), (strings, pa.binary())], 20_000)
 
-        def emit():
-            rows = list(settle(pending + equal, len(pending)))
-            pending.clear()
-            equal.clear()
-            if rows:
-                yield spans_of(rows)
+    def run(batches):
+        held: list[dict] = []
+        size = 0
+        for rows, ids, known, raw, offs in _slices(batches, text):
+            block = int(rows[0]) >> 33
+            doc, pos, keys = anchors(raw, offs, length)
+            found, _ = anchored.find(block, anchor_codes(keys, n_buckets))
+            x = window_ranges(raw, offs, length, doc, pos, keys, found & known[doc])
+            found, home = housed.find(block, x["key"])
+            if not found.any():
+                continue
+            doc, low = x["doc"][found], x["low"][found]
+            held.append({"raw": raw, "key": x["key"][found], "home": home, "row": rows[doc], "ids": ids[doc], "low": low, "high": x["high"][found], "at": offs[doc] + low})
+            size += len(raw)
+            if size > TASK_BYTES:
+                yield from flush(held)
+                held, size = [], 0
+        if held:
+            yield from flush(held)
 
-        same: list[tuple[int, int, list[int]]] = []
-        windows: dict[int, list[int]] = {}
+    return docs.select(_ROW, "doc_id", text).mapInArrow(run, _FOUND)
 
-        def equals():
-            least = min((d for d, _, _ in same), default=0)
-            for d, r, at in same:
-                if d > least:
-                    windows.setdefault(r, []).extend(x for p in at for x in (p, p + length))
-            same.clear()
 
-        def flush():
-            rows = [(r, merged(x)) for r, x in windows.items()]
-            windows.clear()
-            return rows
+_SPANS = T.StructType([T.StructField("row", T.LongType()), T.StructField("start", T.IntegerType()), T.StructField("stop", T.IntegerType())])
+
+
+class _Home:
+    """Strings in order of home and id, merged some megabytes at a time."""
+
+    def __init__(self, length: int, budget: int):
+        self.length, self.budget, self.size = length, budget, 0
+        self.strings: list[bytes] = []
+        self.parts: list[tuple[np.ndarray, ...]] = []  # home, id, row, start
+
+    def add(self, home, ids, row, start, strings: list[bytes]) -> Iterator[pa.RecordBatch]:
+        ends = np.cumsum([len(s) for s in strings])
+        a = 0
+        while a < len(strings):
+            b = max(a + 1, int(np.searchsorted(ends, (ends[a - 1] if a else 0) + self.budget - self.size, "right")))
+            self.strings += strings[a:b]
+            self.parts.append((home[a:b], ids[a:b], row[a:b], start[a:b]))
+            self.size += int(ends[b - 1] - (ends[a - 1] if a else 0))
+            a = b
+            if self.size >= self.budget or a < len(strings):
+                yield from self.settle()
+
+    def settle(self) -> Iterator[pa.RecordBatch]:
+        if not self.strings:
+            return
+        home, ids, row, start = (np.concatenate(x) for x in zip(*self.parts))
+        n, sizes = self.length, np.array([len(s) for s in self.strings], np.int64)
+        begin = np.cumsum(sizes) - sizes
+        shards = (row >> 33) % SHARDS
+        hit = bwt.repeats(self.strings, ids, shards, n)
+        string = np.repeat(np.arange(len(sizes)), sizes)
+
+        def stretches(marked):
+            """String, first and last place of each run of marked places in one string."""
+            at = np.flatnonzero(marked)
+            new = np.ones(len(at), bool)
+            new[1:] = (np.diff(at) > 1) | (string[at[1:]] != string[at[:-1]])
+            edges = np.flatnonzero(new)
+            of = string[at[edges]]
+            return of, at[edges] - begin[of], at[np.append(edges[1:], len(at)) - 1] - begin[of] if len(edges) else at
+
+        of, first, last = stretches(hit)
+        yield from _rows(_SPANS.names, [(row[of], pa.int64()), (start[of] + first, pa.int32()), (start[of] + last + n, pa.int32())], 100_000)
+        # the last home may go on: its windows that no smaller id holds meet those of larger ids
+        goes_on = (home == home[-1])[string] & ~hit
+        goes_on[(begin + sizes)[string] - np.arange(len(string)) < n] = False
+        of, first, last = stretches(goes_on)
+        self.strings = [self.strings[k][a : b + n] for k, a, b in zip(of.tolist(), first.tolist(), last.tolist())]
+        self.parts = [(home[of], ids[of], row[of], start[of] + first)]
+        # a home with much that differs: the rest still comes in parts of half the budget
+        self.size = min(sum(map(len, self.strings)), self.budget // 2)
+
+
+def _spans(found: DataFrame, length: int, budget: int) -> DataFrame:
+    """All spans, in one exchange by home."""
 
+    def run(batches):
+        held = _Home(length, budget)
         for batch in batches:
-            through = []
-            for kind, key, more, doc, row, context, at in zip(*(batch.column(c).to_pylist() for c in _FOUND.names)):
-                if (kind, key, more) != last:
-                    if last is not None and last[0] == _CONTEXT:
-                        close()
-                    equals()
-                    last = (kind, key, more)
-                    if size > MERGE_BYTES or len(equal) > 50_000:
-                        yield from emit()
-                        size = 0
-                if kind == _CONTEXT:
-                    held.setdefault(context, []).append((doc, row, at))
-                elif kind == _WINDOW:
-                    same.append((doc, row, at))
-                else:
-                    through.append((row, at))
-            if len(windows) > 50_000:
-                through += flush()
-            if through:
-                yield spans_of(through)
-        close()
-        yield from emit()
-        equals()
-        if windows:
-            yield spans_of(flush())
-
-    return found.repartition("key").sortWithinPartitions("kind", "key", "more").mapInArrow(run, _SPANS)
-
-
-def repeats(docs: DataFrame, text: str = "text", length: int = LENGTH, hot: tuple[int, int] = (HOT, HOTTEST)) -> tuple[DataFrame, str]:
+            table = pa.Table.from_batches([batch])
+            through = table.filter(table.column("string").is_null())
+            if through.num_rows:
+                yield from through.select(_SPANS.names).to_batches()
+            own = table.filter(table.column("string").is_valid())
+            if own.num_rows:
+                yield from held.add(*(own.column(c).to_numpy() for c in ("home", "doc_id", "row", "start")), own.column("string").to_pylist())
+        yield from held.settle()
+
+    return found.repartition("home").sortWithinPartitions("home", "doc_id").mapInArrow(run, _SPANS)
+
+
+def repeats(docs: DataFrame, text: str = "text", length: int = LENGTH, merge_bytes: int = MERGE_BYTES) -> tuple[DataFrame, str]:
     """The documents as numbered blocks, and the place of the spans to cut by block."""
-    kept = _numbered(docs, text)
+    if length < ANCHOR + 16:
+        raise ValueError(f"passages have {ANCHOR + 16} bytes or more")
+    kept = materialise(docs.withColumn(_ROW, F.monotonically_increasing_id()))
     size = kept.agg(F.sum(F.octet_length(text))).first()[0] or 0
-    n_buckets = max(256, int(size * 0.06 * 12 / BUCKET_BYTES))
+    n_buckets = max(256, int(size * 0.06 * 12 / BUCKET_BYTES))  # about 0.06 anchors a byte, and 8 bytes each on average
     numbered = kept.withColumn("doc_id", F.col("doc_id").cast("long"))
-    reply = _to_blocks(_shared_anchors(_anchor_tables(numbered, text, length, n_buckets), hot))
-    spans = _spans(_contexts(numbered, text, length, reply), length)
+    shared = _to_blocks(_shared_anchors(numbered, text, length, n_buckets))
+    homes = _to_blocks(_homes(numbered, text, length, n_buckets, shared))
+    spans = _spans(_strings(numbered, text, length, n_buckets, shared, homes), length, merge_bytes)
     return kept, _to_blocks(spans.withColumn("block", F.shiftright("row", 33)))
 
 
+def joined(pairs: np.ndarray) -> list[int]:
+    """Union of [start, stop) rows, flat: the starts and stops of the runs that remain."""
+    pairs = pairs[np.argsort(pairs[:, 0], kind="stable")]
+    reach = np.maximum.accumulate(pairs[:, 1])
+    new = np.ones(len(pairs), bool)
+    new[1:] = pairs[1:, 0] > reach[:-1]
+    edges = np.flatnonzero(new)
+    return np.stack([pairs[edges, 0], reach[np.append(edges[1:], len(pairs)) - 1]], 1).ravel().tolist()
+
+
 def _cutting(batches, text: str, spans: str):
-    """(rows, their texts as bytes, their merged spans) of each slice."""
-    held: dict[int, dict[int, list[int]]] = {}
+    """(rows, their texts as bytes, their spans) of each slice."""
+    held: dict[int, tuple[np.ndarray, np.ndarray]] = {}
     for batch in batches:
         for part, raw, offs in text_slices(batch, text):
             rows = np.asarray(part.column(_ROW)).tolist()
@@ -476,12 +533,13 @@ def _cutting(batches, text: str, spans: str):
                 if block not in held:
                     if len(held) > 4:
                         held.clear()
-                    own: dict[int, list[int]] = {}
-                    for t in _of_block(spans, block):
-                        for r, at in zip(t.column("row").to_pylist(), t.column("at").to_pylist()):
-                            own.setdefault(r, []).extend(at)
-                    held[block] = own
-                out.append((raw[offs[k] : offs[k + 1]], merged(held[block].get(row, []))))
+                    tables = _of_block(spans, block)
+                    of, a, b = (np.concatenate([np.zeros(0, np.int64), *(t.column(c).to_numpy() for t in tables)]) for c in _SPANS.names)
+                    order = np.argsort(of, kind="stable")
+                    held[block] = of[order], np.stack([a[order], b[order]], 1)
+                of, pairs = held[block]
+                x, y = np.searchsorted(of, [row, row + 1]).tolist()
+                out.append((raw[offs[k] : offs[k + 1]], joined(pairs[x:y]) if y > x + 1 else pairs[x:y].ravel().tolist()))
             yield part, out
 
 
@@ -493,9 +551,9 @@ def remaining(raw: bytes, spans: list[int]) -> bytes:
 MARKED = T.StructType([T.StructField("doc_id", T.LongType()), T.StructField("n_bytes", T.LongType()), T.StructField("n_removed", T.LongType()), T.StructField("n_spans", T.LongType()), T.StructField("kept_sha256", T.StringType())])
 
 
-def mark(docs: DataFrame, text: str = "text", length: int = LENGTH, hot: tuple[int, int] = (HOT, HOTTEST)) -> DataFrame:
+def mark(docs: DataFrame, text: str = "text", length: int = LENGTH, merge_bytes: int = MERGE_BYTES) -> DataFrame:
     """What ``cut`` would do: bytes, bytes removed, removed runs, and a digest of what remains."""
-    numbered, spans = repeats(docs, text, length, hot)
+    numbered, spans = repeats(docs, text, length, merge_bytes)
 
     def run(batches):
         for part, texts in _cutting(batches, text, spans):
@@ -505,9 +563,9 @@ def mark(docs: DataFrame, text: str = "text", length: int = LENGTH, hot: tuple[i
     return numbered.select(F.col("doc_id").cast("long").alias("doc_id"), _ROW, text).mapInArrow(run, MARKED)
 
 
-def cut(docs: DataFrame, text: str = "text", length: int = LENGTH, hot: tuple[int, int] = (HOT, HOTTEST)) -> DataFrame:
+def cut(docs: DataFrame, text: str = "text", length: int = LENGTH, merge_bytes: int = MERGE_BYTES) -> DataFrame:
     """The documents without their repeated passages; every document stays, with the input's columns."""
-    numbered, spans = repeats(docs, text, length, hot)
+    numbered, spans = repeats(docs, text, length, merge_bytes)
     columns = docs.columns
 
     def run(batches):

@@ -292,19 +292,37 @@ def test_cached_words_encode_as_whole_texts():
 
 
 # 7: suffixes
+def random_strings(trial):
+    rng = random.Random(trial)
+    depth = rng.choice([1, 2, 3, 5, 10, 11, 20])
+    strings = [bytes(rng.choice(b"ab\x00c"[: rng.randint(1, 4)]) for _ in range(rng.randint(0, 45))) for _ in range(rng.randint(1, 12))]
+    return depth, strings, np.array([rng.randint(0, 4) for _ in strings]), np.array([rng.randint(0, 4) for _ in strings])
+
+
 def test_merged_transforms_find_all_repeats():
-    for trial in range(120):
-        rng = random.Random(trial)
-        depth = rng.choice([1, 2, 3, 5, 10])
-        strings = [bytes(rng.choice(b"ab\x00c"[: rng.randint(1, 4)]) for _ in range(rng.randint(depth, 25))) for _ in range(rng.randint(1, 12))]
-        owners = np.array([rng.randint(0, 4) for _ in strings])
+    for trial in range(200):
+        depth, strings, owners, shards = random_strings(trial)
         least = {}
         for s, o in zip(strings, owners):
             for i in range(len(s) - depth + 1):
                 least[s[i : i + depth]] = min(least.get(s[i : i + depth], 99), o)
-        want = {(k, i) for k, s in enumerate(strings) for i in range(len(s) - depth + 1) if least[s[i : i + depth]] < owners[k]}
-        a, b = bwt.repeats(strings, owners, depth)
-        assert set(zip(a.tolist(), b.tolist())) == want
+        want = [i + depth <= len(s) and least[s[i : i + depth]] < o for s, o in zip(strings, owners) for i in range(len(s))]
+        assert bwt.repeats(strings, owners, shards, depth).tolist() == want
+
+
+def test_merge_orders_suffixes_and_gives_common_prefixes():
+    for trial in range(100):
+        _, strings, _, shards = random_strings(trial)
+        raw, sizes = b"".join(strings), np.array([len(s) for s in strings])
+        symbol_at, starts = bwt.alphabet(raw, 1) if raw else np.zeros(0, np.uint32), np.cumsum(sizes) - sizes
+        held = [bwt.shard(symbol_at, starts[shards == k], sizes[shards == k], 1) for k in np.unique(shards)]
+        source, where, common = bwt.merge([bwt.transform(s, 6) for s in held], 6)
+        suffixes = [held[k].symbols[w:].tolist() for k, w in zip(source, where)]
+        heads = [x[: x.index(0)][:6] for x in suffixes]
+        assert heads == sorted(heads) and sorted(zip(source.tolist(), where.tolist())) == [(k, w) for k, s in enumerate(held) for w in range(len(s.symbols))]
+        for x, y, n in zip(heads, heads[1:], common[1:].tolist()):
+            same = next((i for i, (p, q) in enumerate(zip(x, y)) if p != q), min(len(x), len(y)))
+            assert n == same or (x == y and n == 6)
 
 
 def removed_by_brute_force(rows, n=50):
@@ -325,15 +343,29 @@ def removed_by_brute_force(rows, n=50):
     return Counter(out)
 
 
-@pytest.mark.parametrize("hot", [(2000, 8000), (1, 9), (1, 3)])
-def test_suffix_dedup_equals_brute_force(spark, texts, hot):
+@pytest.mark.parametrize("merge_bytes", [suffix_dedup.MERGE_BYTES, 700])
+def test_suffix_dedup_equals_brute_force(spark, texts, merge_bytes):
     rng = random.Random(1)
     passage = " ".join(rng.choice("lorem ipsum dolor sit amet ät".split()) for _ in range(40))
     rows = [*ODD[:-1], (9, "ab" * 400), (10, "x" + "ab" * 300), *texts[:60], *((2000 + k, f"{rng.random()} {passage} {rng.random()} tail") for k in range(12))]
-    got = suffix_dedup.mark(spark.createDataFrame(rows, DOCS).repartition(4), hot=hot).collect()
+    rows += [(2003, f"another text of one id {passage}"), (2003, passage[20:] + " and so on"), (1999, passage[:120] + passage[60:] * 2)]
+    got = suffix_dedup.mark(spark.createDataFrame(rows, DOCS).repartition(4), merge_bytes=merge_bytes).collect()
     assert Counter(tuple(r) for r in got) == removed_by_brute_force(rows)
 
 
+def test_equal_windows_are_sent_once_by_their_bytes(monkeypatch):
+    """Where all hashes are equal, only equal bytes are."""
+    monkeypatch.setattr(suffix_dedup, "_chain", lambda h, loads, at, size: np.zeros(len(at), np.uint64))
+    raw = b"a" * 50 + b"b" * 50 + b"a" * 50 + b"a" * 51 + bytes(8)
+    at, size, ids = np.array([0, 50, 100, 150]), np.array([50, 50, 50, 51]), np.array([1, 2, 3, 4])
+    assert suffix_dedup.sent_once(np.zeros(4, np.uint64), ids, at, size, suffix_dedup._view(raw), 50).tolist() == [False, False, True, False]
+
+
+def test_op7_query_equals_brute_force(spark):
+    rows = [(r["doc_id"], r["text"]) for r in spark.read.parquet(f"{D}/documents.parquet").select("doc_id", "text").collect()]
+    assert Counter(tuple(r) for r in queries.QUERIES["op7_suffix_dedup"](spark, D).collect()) == removed_by_brute_force(rows)
+
+
 def test_cut_keeps_rows_and_columns(spark, empty):
     text = "é" * 40 + " some words that stand here only once or twice, as it happens"
     d = spark.createDataFrame([(1, text, "x"), (2, "y" + text, None)], "doc_id long, text string, n_removed string")
