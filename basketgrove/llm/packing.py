@@ -31,6 +31,7 @@ import os
 import sys
 import types
 import zlib
+from array import array
 
 import numpy as np
 import pyarrow as pa
@@ -49,8 +50,6 @@ END_ID = 2
 BROADCAST_ROWS = 500_000
 #: Word forms kept by a worker's cache of token ids.
 CACHE = 800_000
-#: A control character that no word form holds unless checked for.
-MARK = b"\x01"
 #: Signs that end a word as a token run of their own.
 SIGNS = b"!\"#$%&()*+,-./:;=?@[]^_`{|}~"
 #: Byte values that byte-level vocabularies write as letters above 0xFF, in order of value.
@@ -65,6 +64,18 @@ def public_vocabulary(name: str = "word_bpe_49k.json") -> str:
     return str(_tokenizer_assets.path(name))
 
 
+class _Forms(dict):
+    """Token ids of word forms, as bytes; what is not held is encoded and kept."""
+
+    def __init__(self, encode):
+        super().__init__()
+        self.encode = encode
+
+    def __missing__(self, form: bytes) -> bytes:
+        ids = self[form] = self.encode(form)
+        return ids
+
+
 class WordEncoder:
     """Ids of a tokenizer whose words never cross white space: each form is encoded once."""
 
@@ -72,37 +83,20 @@ class WordEncoder:
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # a task has one core
         from tokenizers import Tokenizer
 
-        self.tokenizer, self.end, self.known = Tokenizer.from_file(path), np.array([end_id], np.uint16 if end_id < 65536 else np.uint32), {}
-        self.wide = self.tokenizer.get_vocab_size(True) > 65536
-
-    def _learn(self, forms: list[bytes], kind) -> None:
-        """Encode new forms. A run of letters goes to the model at once; signs after it are a token run of
-        their own; the rest goes through the whole tokenizer, many in one text with marks between them."""
-        ends = {w: w.rstrip(SIGNS) for w in forms}
-        wanted = dict.fromkeys(x for w, stem in ends.items() for x in ((stem, w[len(stem) :]) if stem and stem != w and self._letters(stem) else (w,)))
-        rest = []
-        for w in wanted:
-            if w in self.known:
-                continue
-            letters = self._letters(w)
-            if letters:
-                self.known[w] = np.array([t.id for t in self.tokenizer.model.tokenize(letters)], kind).tobytes()
-            elif MARK in w or b"<" in w:
-                self.known[w] = np.array(self.tokenizer.encode(w.decode(), add_special_tokens=False).ids, kind).tobytes()
-            else:
-                rest.append(w)
-        mark = self.tokenizer.encode(MARK.decode(), add_special_tokens=False).ids
-        groups = [rest[a : a + 1000] for a in range(0, len(rest), 1000)]
-        for group, e in zip(groups, self.tokenizer.encode_batch_fast([(b" " + MARK + b" ").join(g).decode() for g in groups], add_special_tokens=False)):
-            ids = np.array(e.ids, kind)
-            hits = np.flatnonzero(ids == mark[0])
-            if len(mark) != 1 or len(hits) != len(group) - 1:
-                raise ValueError("the tokenizer does not keep the mark apart")
-            raw, size = ids.tobytes(), ids.itemsize
-            self.known.update(zip(group, [raw[x * size : y * size] for x, y in zip([0, *(hits + 1).tolist()], [*hits.tolist(), len(ids)])]))
-        for w, stem in ends.items():
-            if w not in self.known:
-                self.known[w] = self.known[stem] + self.known[w[len(stem) :]]
+        self.tokenizer, self.known = Tokenizer.from_file(path), _Forms(self._form)
+        self.code = "H" if max(self.tokenizer.get_vocab_size(True), end_id + 1) <= 65536 else "I"
+        self.end = array(self.code, [end_id]).tobytes()
+
+    def _form(self, form: bytes) -> bytes:
+        """A run of letters goes to the model at once; signs after it are a token run of their own; the rest
+        goes through the whole tokenizer."""
+        stem = form.rstrip(SIGNS)
+        letters = self._letters(stem) if stem else ""
+        if letters and len(stem) < len(form):
+            return self.known[stem] + self.known[form[len(stem) :]]
+        if letters:
+            return array(self.code, [t.id for t in self.tokenizer.model.tokenize(letters)]).tobytes()
+        return array(self.code, self.tokenizer.encode(form.decode(), add_special_tokens=False).ids).tobytes()
 
     @staticmethod
     def _letters(form: bytes) -> str:
@@ -117,17 +111,10 @@ class WordEncoder:
     def encode(self, texts: list[bytes]) -> list[np.ndarray]:
         """Ids of whole texts. Forms are what stands between ASCII white space, with A-Z lower-cased unless
         the text may name a special token."""
-        split = [(t if b"<|" in t else t.lower()).split() for t in texts]
-        known = self.known
-        kind = np.uint32 if self.wide else np.uint16
-        new = list({w for ws in split for w in ws if w not in known})
-        if len(known) + len(new) > CACHE:
-            known.clear()
-            new = list({w for ws in split for w in ws})
-        if new:
-            self._learn(new, kind)
-        end = self.end.astype(kind).tobytes()
-        return [np.frombuffer(b"".join([*map(known.__getitem__, ws), end]), kind) for ws in split]
+        if len(self.known) > CACHE:
+            self.known.clear()
+        known, kind = self.known.__getitem__, np.uint16 if self.code == "H" else np.uint32
+        return [np.frombuffer(b"".join([*map(known, (t if b"<|" in t else t.lower()).split()), self.end]), kind) for t in texts]
 
 
 def worker_encoder(path: str, end_id: int) -> WordEncoder:
@@ -179,13 +166,16 @@ class Mixture:
                 self.phases.append((0, done, held))
                 done, first = held, sum(held)
         self.phases.append((first, done, [n - d for n, d in zip(quanta, done)]))
-        #: Slots of short quanta and the tokens they lack.
-        self.short = sorted((int(self.slot(s, np.array([n - 1]))[0]), n * quantum - t) for s, (n, t) in enumerate(zip(quanta, totals)) if n * quantum > t)
+        # sources with as many quanta are reckoned with at once: of each phase the distinct counts and who has them
+        self.alike = [[(m, np.flatnonzero(np.array(n) == m)) for m in sorted({m for m in n if m}, reverse=True)] for _, _, n in self.phases]
+        # slots of short quanta, and the tokens that they and those before lack
+        short = sorted((int(self.slot(s, np.array([n - 1]))[0]), n * quantum - t) for s, (n, t) in enumerate(zip(quanta, totals)) if n * quantum > t)
+        self.short, self.lacking = np.array([at for at, _ in short], np.int64), np.cumsum([0, *(n for _, n in short)])
 
     def slot(self, s: int, i: np.ndarray) -> np.ndarray:
         """The slots of source s's quanta i."""
         out = np.zeros(len(i), np.int64)
-        for first, before, n in self.phases:
+        for (first, before, n), alike in zip(self.phases, self.alike):
             own = (i >= before[s]) & (i < before[s] + n[s])
             if not own.any():
                 continue
@@ -193,17 +183,32 @@ class Mixture:
             exact = 4 * max(n) ** 2 < 2**62
             due = 2 * k + 1 if exact else (2 * k + 1).astype(object)
             rank = k + first
-            for j, m in enumerate(n):
-                if j != s and m:  # quanta of j due before, or at the same time where j comes first
-                    ahead = (due * m + n[s]) // (2 * n[s]) if j < s else -((n[s] - due * m) // (2 * n[s]))
-                    rank = rank + np.clip(ahead, 0, m).astype(np.int64)
+            for m, members in alike:  # quanta due before, or at the same time where their source comes first
+                ahead = int(np.searchsorted(members, s))
+                behind = len(members) - ahead - (m == n[s])
+                if ahead:
+                    rank = rank + ahead * np.clip((due * m + n[s]) // (2 * n[s]), 0, m).astype(np.int64)
+                if behind:
+                    rank = rank + behind * np.clip(-((n[s] - due * m) // (2 * n[s])), 0, m).astype(np.int64)
             out[own] = rank
         return out
 
-    def place(self, slot: int) -> tuple[int, int]:
-        """Window and offset of a slot's first token."""
-        window, k = divmod(slot, self.slots)
-        lacking = sum(n for at, n in self.short if window * self.slots <= at < slot) if self.short else 0
+    def deficit(self, slots: int) -> list[float]:
+        """The quanta that each source is owed (or has had too early, below 0) after so many slots of the whole."""
+        out = []
+        for s in range(len(self.totals)):
+            owed = had = 0.0
+            for first, before, n in self.phases:
+                t = min(max(slots - first, 0), sum(n))
+                owed += t * n[s] / max(sum(n), 1)
+                had += int((self.slot(s, np.arange(before[s], before[s] + n[s])) < slots).sum())
+            out.append(owed - had)
+        return out
+
+    def place(self, slots: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Window and offset of the slots' first tokens."""
+        window, k = np.divmod(slots, self.slots)
+        lacking = self.lacking[np.searchsorted(self.short, slots)] - self.lacking[np.searchsorted(self.short, window * self.slots)]
         return window, k * self.quantum - lacking
 
     def pieces(self, s: int, start: int, n: int) -> list[tuple[int, int, int]]:
@@ -220,10 +225,9 @@ class Mixture:
         slots = self.slot(s, quanta)
         begin = np.maximum(starts[of], quanta * q)
         size = np.minimum((starts + sizes)[of], (quanta + 1) * q) - begin
+        windows, offsets = self.place(slots)
         out: list[list[tuple[int, int, int]]] = [[] for _ in starts]
-        for d, slot, inner, n in zip(of.tolist(), slots.tolist(), (begin - quanta * q).tolist(), size.tolist()):
-            window, offset = self.place(slot)
-            offset += inner
+        for d, window, offset, n in zip(of.tolist(), windows.tolist(), (offsets + begin - quanta * q).tolist(), size.tolist()):
             own = out[d]
             if own and own[-1][0] == window and own[-1][1] + own[-1][2] == offset:
                 own[-1] = (window, own[-1][1], own[-1][2] + n)

@@ -257,6 +257,38 @@ def test_slots_are_a_bijection_near_their_targets():
                     assert abs(done[s] - sum(done.values()) * total / sum(totals)) <= (len(totals) + 1) * q
 
 
+def test_slots_equal_a_sequential_deficit_round_robin():
+    """One slot after the other to the source that is furthest behind its share, with what it is owed carried on."""
+    for trial in range(60):
+        rng = random.Random(trial)
+        totals = sorted((16 * rng.choice([1, 2, 2, 7, 30, 31, rng.randint(1, 90)]) for _ in range(rng.randint(1, 9))), reverse=True)
+        m = packing.Mixture(totals, length=64, quantum=16)
+        n = [t // 16 for t in totals]
+        served = [0] * len(n)
+        for at in range(sum(n)):
+            if at % 7 == 0:
+                owed = m.deficit(at)
+                assert owed == pytest.approx([at * x / sum(n) - y for x, y in zip(n, served)]) and all(abs(x) <= len(n) for x in owed)
+            s = min((k for k in range(len(n)) if served[k] < n[k]), key=lambda k: ((served[k] + 0.5) / n[k], k))
+            assert m.slot(s, np.array([served[s]])).tolist() == [at]
+            served[s] += 1
+
+
+def test_pack_of_many_sources(spark):
+    docs = spark.createDataFrame([(k, "some words " * (k % 7), f"s{k % 300}" if k % 300 else None, "x") for k in range(900)], "doc_id long, text string, source string, offset string").repartition(5)
+    got = packing.pack(docs, packing.public_vocabulary(), length=64, quantum=16).collect()
+    by = defaultdict(list)
+    for r in got:
+        by[r["sequence_id"]].append((r["offset"], r["length"]))
+    for pieces in by.values():
+        at = 0
+        for offset, length in sorted(pieces):
+            assert offset == at
+            at += length
+        assert at <= 64
+    assert sorted(by) == list(range(len(by))) and len({r["doc_id"] for r in got}) == 900
+
+
 def test_pack_round_trip(spark, odd):
     from tokenizers import Tokenizer
 
@@ -286,7 +318,7 @@ def test_cached_words_encode_as_whole_texts():
     from tokenizers import Tokenizer
 
     path = packing.public_vocabulary()
-    texts = ["a<|endoftext|>b <|startoftext|>", "İSTANBUL ΑΣ Σ é é 'S it's \x1cq", "", " \n\t ", "\u0085①²½ a​b"]
+    texts = ["a<|endoftext|>b <|startoftext|>", "İSTANBUL ΑΣ Σ é é 'S it's \x1cq", "", " \n\t ", "\u0085①²½ a​b", "cats' dogs. x<| y<|endoftext|>! Ça!? 12.5", "É" * 50 + ")))"]
     want = [[*e.ids, 2] for e in Tokenizer.from_file(path).encode_batch(texts, add_special_tokens=False)]
     assert [x.tolist() for x in packing.WordEncoder(path, 2).encode([t.encode() for t in texts])] == want
 
