@@ -2,10 +2,13 @@
 
 Every text streams its words through one automaton of all templates. At each
 word the automaton knows the longest run ending there that occurs in some
-template. Maximal runs of ``min_match`` words or more are chained, in order
-of both text and template, into the part of each template that the text
-covers. A phrase (a short fixed wording) is found where its own state lies on
-the suffix links of the current state.
+template, and its suffix links the longest one of every other template: the
+matching statistics of each. Runs of ``min_match`` words or more that can't go
+on are chained, in order of both text and template, into the part of each
+template that the text covers. A template with a name (short notices are half
+common wording) counts only where one run holds the name. A phrase (a short
+fixed wording) is found where its own state lies on the suffix links of the
+current state.
 
 Defined cases: a null or empty text has no words, no labels and score 0; a
 text of any length is walked whole; repeated phrases all count; other columns
@@ -41,6 +44,27 @@ TEMPLATES = {
     "cc-by-nc": "Licensed under CC BY-NC 4.0.",
     "cc-by-sa": "Licensed under CC BY-SA 4.0.",
     "cc-by-4": "This work is licensed under a Creative Commons Attribution 4.0 International License.",
+    "cc-by-nc-4": "This work is licensed under a Creative Commons Attribution-NonCommercial 4.0 International License.",
+    "cc-by-sa-4": "This work is licensed under a Creative Commons Attribution-ShareAlike 4.0 International License.",
+    "cc-by-nd-4": "This work is licensed under a Creative Commons Attribution-NoDerivatives 4.0 International License.",
+    "cc-by-nc-sa-4": "This work is licensed under a Creative Commons Attribution-NonCommercial-ShareAlike 4.0 International License.",
+    "cc-by-nc-nd-4": "This work is licensed under a Creative Commons Attribution-NonCommercial-NoDerivatives 4.0 International License.",
+    "cc0": "This work is licensed under a Creative Commons Zero v1.0 Universal License.",
+}
+# What names the licence in a short notice.
+NAMES = {
+    "apache-short": "Apache License",
+    "gpl-short": "GNU General Public License",
+    "mit-short": "MIT License",
+    "cc-by-nc": "CC BY-NC 4",
+    "cc-by-sa": "CC BY-SA 4",
+    "cc-by-4": "Commons Attribution 4",
+    "cc-by-nc-4": "Attribution-NonCommercial 4",
+    "cc-by-sa-4": "Attribution-ShareAlike 4",
+    "cc-by-nd-4": "Attribution-NoDerivatives 4",
+    "cc-by-nc-sa-4": "NonCommercial-ShareAlike 4",
+    "cc-by-nc-nd-4": "NonCommercial-NoDerivatives 4",
+    "cc0": "Creative Commons Zero",
 }
 MIN_MATCH = 4
 MIN_COVER = 0.5
@@ -49,8 +73,9 @@ MIN_COVER = 0.5
 class SuffixAutomaton:
     """Of several token sequences: one state for each class of runs that end at the same places."""
 
-    def __init__(self, templates: dict[str, str], phrases: dict[str, str]):
+    def __init__(self, templates: dict[str, str], phrases: dict[str, str], names: dict[str, str] | None = None):
         self.names = [*templates, *phrases]
+        self.n_templates = len(templates)
         texts = [folded_words(t) for t in (*templates.values(), *phrases)]
         self.sizes = [len(t) for t in texts]
         self.vocab: dict[bytes, int] = {}
@@ -66,7 +91,16 @@ class SuffixAutomaton:
             above = ends[self.link[s]]
             for t, e in ends[s].items():
                 above[t] = above.get(t, set()) | e
-        self.ends = [tuple((t, e) for t, every in x.items() for e in sorted(every)) for x in ends]
+        self.ends = [{t: tuple(sorted(every)) for t, every in x.items() if t < len(templates)} for x in ends]
+        self.name_at: dict[int, list[tuple[int, int]]] = {}  # template: where its name stands in it
+        for t, (template, words) in enumerate(zip(templates, texts)):
+            name = folded_words((names or {}).get(template, ""))
+            places = [(k, k + len(name)) for k in range(len(words)) if name and words[k : k + len(name)] == name]
+            if name and not places:
+                raise ValueError(f"the template {template} does not hold its name")
+            if name:
+                self.name_at[t] = places
+        self.longest: dict[int, list[tuple[int, int]]] = {}
         own: list[list[tuple[int, str]]] = [[] for _ in self.link]
         for phrase, label in phrases.items():
             s = 0
@@ -116,34 +150,44 @@ class SuffixAutomaton:
             self.link[new] = q
         return new
 
+    def per_template(self, s: int) -> list[tuple[int, int]]:
+        """Each template that holds a run which ends in state s, with the first state on the links that it holds."""
+        if s not in self.longest:
+            first: dict[int, int] = {}
+            v = s
+            while v > 0:
+                for t in self.ends[v]:
+                    first.setdefault(t, v)
+                v = self.link[v]
+            self.longest[s] = list(first.items())
+        return self.longest[s]
+
     def walk(self, ids: list[int], min_match: int) -> tuple[list[tuple[int, str]], dict[int, list[tuple[int, int, int]]]]:
         """Phrase places (start, label), and per template the maximal matches (text end, template end, length)."""
         nxt, link, length, phrases = self.next, self.link, self.length, self.phrases
         found: list[tuple[int, str]] = []
         runs: dict[int, list[tuple[int, int, int]]] = {}
+        going: dict[int, tuple[int, int]] = {}  # template: length and state of its run that ends here
         s = n = 0
-
-        def close(end: int) -> None:
-            if n >= min_match:
-                for t, e in self.ends[s]:
-                    runs.setdefault(t, []).append((end, e, n))
-
         for i, w in enumerate(ids):
             if w < 0:
-                if s:
-                    close(i)
-                    s = n = 0
-                continue
-            if w not in nxt[s]:
-                close(i)
+                s = n = 0
+            else:
                 while s and w not in nxt[s]:
                     s = link[s]
                     n = length[s]
-            s = nxt[s].get(w, 0)
-            n = n + 1 if s else 0
-            if phrases[s]:
-                found += [(i + 1 - m, label) for m, label in phrases[s] if m <= n]
-        close(len(ids))
+                s = nxt[s].get(w, 0)
+                n = n + 1 if s else 0
+                if phrases[s]:
+                    found += [(i + 1 - m, label) for m, label in phrases[s] if m <= n]
+            if n >= min_match or going:
+                now = {t: (size, v) for t, v in self.per_template(s) if (size := min(n, length[v])) >= min_match} if n >= min_match else {}
+                for t, (size, v) in going.items():
+                    if t not in now or now[t][0] <= size:
+                        runs.setdefault(t, []).extend((i, e, size) for e in self.ends[v][t])
+                going = now
+        for t, (size, v) in going.items():
+            runs.setdefault(t, []).extend((len(ids), e, size) for e in self.ends[v][t])
         return found, runs
 
 
@@ -165,15 +209,17 @@ def chained(matches: list[tuple[int, int, int]], size: int) -> int:
     return max(*best, *(words for _, _, words in late))
 
 
-LABEL_OF = {"apache-short": "apache", "gpl-short": "gpl", "mit-short": "mit", "cc-by-4": "cc-by"}
+# Labels of templates that do not bear their own.
+LABEL_OF = {"apache-short": "apache", "gpl-short": "gpl", "mit-short": "mit", "cc-by-4": "cc-by", "cc-by-nc-4": "cc-by-nc", "cc-by-sa-4": "cc-by-sa", "cc-by-nd-4": "cc-by-nd", "cc-by-nc-sa-4": "cc-by-nc-sa", "cc-by-nc-nd-4": "cc-by-nc-nd"}
 
 
-def judge(automaton: SuffixAutomaton, words: list[bytes], min_match: int, min_cover: float, n_templates: int):
+def judge(automaton: SuffixAutomaton, words: list[bytes], min_match: int, min_cover: float):
     get = automaton.vocab.get
     found, runs = automaton.walk([get(w, -1) for w in words], min_match)
     cover: dict[str, float] = {}
     for t, matches in runs.items():
-        if t < n_templates:
+        named = automaton.name_at.get(t)
+        if named is None or any(e - n <= a and b <= e for _, e, n in matches for a, b in named):
             label = LABEL_OF.get(automaton.names[t], automaton.names[t])
             cover[label] = max(cover.get(label, 0.0), chained(matches, automaton.sizes[t]) / automaton.sizes[t])
     base = sorted({label for _, label in found})
@@ -185,17 +231,17 @@ def judge(automaton: SuffixAutomaton, words: list[bytes], min_match: int, min_co
 OUT = T.StructType([T.StructField("n_words", T.LongType()), T.StructField("n_base", T.LongType()), T.StructField("first_word", T.LongType()), T.StructField("last_word", T.LongType()), T.StructField("base_labels", T.StringType()), T.StructField("labels", T.StringType()), T.StructField("score", T.DoubleType())])
 
 
-def scan(docs: DataFrame, text: str = "text", templates: dict[str, str] = TEMPLATES, phrases: dict[str, str] = PHRASES, min_match: int = MIN_MATCH, min_cover: float = MIN_COVER) -> DataFrame:
+def scan(docs: DataFrame, text: str = "text", templates: dict[str, str] = TEMPLATES, phrases: dict[str, str] = PHRASES, names: dict[str, str] = NAMES, min_match: int = MIN_MATCH, min_cover: float = MIN_COVER) -> DataFrame:
     """Each document with its words, phrase places, labels and best covered share of a template."""
     base = docs.drop(*OUT.names)
-    held = docs.sparkSession.sparkContext.broadcast(SuffixAutomaton(templates, phrases))  # bounded by the templates
+    held = docs.sparkSession.sparkContext.broadcast(SuffixAutomaton(templates, phrases, {t: n for t, n in names.items() if t in templates}))  # bounded by the templates
 
     def run(batches):
         automaton = held.value
         for batch in batches:
             for part, raw, offs in text_slices(batch, text):
                 folded = raw.translate(FOLD)
-                rows = [judge(automaton, folded[a:b].split(), min_match, min_cover, len(templates)) for a, b in zip(offs[:-1].tolist(), offs[1:].tolist())]
+                rows = [judge(automaton, folded[a:b].split(), min_match, min_cover) for a, b in zip(offs[:-1].tolist(), offs[1:].tolist())]
                 types = [pa.int64()] * 4 + [pa.string()] * 2 + [pa.float64()]
                 yield pa.RecordBatch.from_arrays([*part.columns, *(pa.array([r[k] for r in rows], t) for k, t in enumerate(types))], names=[*part.schema.names, *OUT.names])
 

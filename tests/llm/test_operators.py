@@ -84,17 +84,71 @@ def test_automaton_gives_the_matching_statistics():
         words = [rng.choice(["a", "b", "c", "z"]) for _ in range(25)]
         found, runs = a.walk([a.vocab.get(w.encode(), -1) for w in words], 1)
         assert sorted(s for s, _ in found) == [k for k in range(24) if words[k : k + 2] == ["a", "b"]]
-        joined = [" " + x + " " for x in (*t.values(), "a b")]
-        best = [max((n for n in range(i + 2) if n and any(" " + " ".join(words[i + 1 - n : i + 1]) + " " in x for x in joined)), default=0) for i in range(25)]
-        ends = {(e, n) for m in runs.values() for e, _, n in m}
-        # a run is maximal where the next statistic isn't one longer
-        assert ends == {(i + 1, n) for i, n in enumerate(best) if n and (i == 24 or best[i + 1] <= n)}
+        # of every template: all its places of the longest run that ends at a word and can't go on
+        want = set()
+        for k, x in enumerate(t.values()):
+            y = x.split()
+            best = [max((n for n in range(1, i + 2) if f" {' '.join(words[i + 1 - n : i + 1])} " in f" {x} "), default=0) for i in range(25)]
+            want |= {(k, i + 1, e, n) for i, n in enumerate(best) if n and (i == 24 or best[i + 1] <= n) for e in range(n, len(y) + 1) if y[e - n : e] == words[i + 1 - n : i + 1]}
+        assert {(k, *m) for k, every in runs.items() for m in every} == want
+
+
+def cover_by_brute_force(words, template, min_match):
+    """Most template words in runs of min_match or more that both sides hold in the same order."""
+    n, m = len(words), len(template)
+    best = [[0] * (m + 1) for _ in range(n + 1)]
+    for i in range(n + 1):
+        for j in range(m + 1):
+            x = max(best[i - 1][j] if i else 0, best[i][j - 1] if j else 0)
+            size = 0
+            while size < min(i, j) and words[i - 1 - size] == template[j - 1 - size]:
+                size += 1
+                if size >= min_match:
+                    x = max(x, best[i - size][j - size] + size)
+            best[i][j] = x
+    return best[n][m] / m
+
+
+def test_cover_equals_brute_force():
+    for trial in range(300):
+        rng = random.Random(trial)
+        t = {f"t{k}": " ".join(rng.choice("abcd") for _ in range(rng.randint(4, 14))) for k in range(3)}
+        a = licenses.SuffixAutomaton(t, {})
+        words = [rng.choice(["a", "b", "c", "d", "z"]) for _ in range(rng.randint(0, 20))]
+        score = licenses.judge(a, [w.encode() for w in words], 3, 0.5)[-1]
+        assert score <= max(cover_by_brute_force(words, x.split(), 1) for x in t.values()) + 1e-9
+        assert score >= max(cover_by_brute_force(words, x.split(), 3) for x in t.values()) - 1e-9
+
+
+@pytest.mark.parametrize(
+    ("text", "labels"),
+    [
+        ("This work is licensed under the Apache License", "apache"),
+        ("This work is licensed under the terms of service of Foo", ""),
+        ("Licensed under CC BY 4.0.", "cc-by"),
+        ("Licensed under CC BY-NC 4.0.", "cc-by,cc-by-nc"),
+        ("This work is licensed under a Creative Commons Zero v1.0 Universal License", "cc0"),
+        ("This work is licensed under a Creative Commons Attribution 4.0 International License.", "cc-by"),
+        ("This work is licensed under a Creative Commons Attribution-NonCommercial 4.0 International License.", "cc-by-nc"),
+        ("This work is licensed under a Creative Commons Attribution-NonCommercial-ShareAlike 4.0 International License.", "cc-by-nc-sa"),
+        ("licensed under the GNU General Public License, version 3", "gpl"),
+    ],
+)
+def test_labels_of_short_notices(text, labels):
+    automaton = licenses.SuffixAutomaton(licenses.TEMPLATES, licenses.PHRASES, licenses.NAMES)
+    assert licenses.judge(automaton, licenses.folded_words(text), licenses.MIN_MATCH, licenses.MIN_COVER)[5] == labels
+
+
+def test_templates_that_share_all_but_a_word_are_both_matched():
+    a = licenses.SuffixAutomaton({"s": "x a b c d e", "t": "a b c d e y"}, {})
+    _, runs = a.walk([a.vocab.get(w, -1) for w in b"x a b c d e q".split()], 4)
+    assert runs == {0: [(6, 6, 6)], 1: [(6, 5, 5)]}
 
 
 def test_a_run_that_a_template_holds_twice_chains_at_either_place():
     t = "a b c d e f g h p q r s t u a b c d e f g h v w"
     automaton = licenses.SuffixAutomaton({"t": t}, {})
-    cover = lambda text: licenses.judge(automaton, text.encode().split(), 4, 0.5, 1)[-1]
+    cover = lambda text: licenses.judge(automaton, text.encode().split(), 4, 0.5)[-1]
     assert cover("p q r s z a b c d e f g h z") == 12 / 24  # only its second place follows p q r s
     assert cover("z a b c d e f g h z p q r s") == 12 / 24  # only its first place goes before
     assert cover("z a b c d e f g h z") == 8 / 24  # one run of the text is not both places
