@@ -1,8 +1,8 @@
 """Language identification with language-bitmask n-gram filters.
 
 One Bloom filter per language, stored bit-sliced: slot s holds one bit per
-language, so the AND of an n-gram's ``HASHES`` slots names at once every
-language whose filter contains it. A text counts, per language, the n-grams
+language (in words of 64), so the AND of an n-gram's ``HASHES`` slots names at
+once every language whose filter contains it. A text counts, per language, the n-grams
 found; each count is corrected by that filter's false-positive rate. The
 language with the largest corrected count is predicted, and the score is its
 share in all corrected counts.
@@ -26,13 +26,15 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from basketgrove.llm.arrowtext import text_slices
-from basketgrove.llm.sampling import MAX_TRAIN_BYTES, class_sample
+from basketgrove.llm.sampling import class_sample, sampled_texts
+from basketgrove.llm.shared import Shared
 
 GRAM = 4
 SLOTS = 1 << 19
 PER_LANG = 400
 TOP = 2_000
-MAX_LANGS = 64
+#: Languages in one word of a mask.
+WORD = 64
 # Odd multipliers of the two slot hashes.
 HASHES = (np.uint32(2654435761), np.uint32(2246822519))
 _LETTER = np.zeros(256, np.uint8)
@@ -63,26 +65,29 @@ def slots(g: np.ndarray, size: int) -> list[np.ndarray]:
 class LanguageFilters:
     def __init__(self, texts: list[tuple[str, str]], top: int = TOP, size: int = SLOTS):
         self.langs = sorted({lang for _, lang in texts})
-        if len(self.langs) > MAX_LANGS:
-            raise ValueError(f"a mask holds {MAX_LANGS} languages")
-        kind = next(t for n, t in ((8, np.uint8), (16, np.uint16), (32, np.uint32), (64, np.uint64)) if len(self.langs) <= n)
-        self.size, self.masks = size, np.zeros(size, kind)
+        kinds = ((8, np.uint8), (16, np.uint16), (32, np.uint32), (WORD, np.uint64))
+        widths = [min(WORD, len(self.langs) - k) for k in range(0, len(self.langs), WORD)]
+        self.size, self.masks = size, [np.zeros(size, next(t for n, t in kinds if w <= n)) for w in widths]
+        of: dict[str, list[str]] = {lang: [] for lang in self.langs}
+        for t, lang in texts:
+            of[lang].append(t)
         rates = []
         for k, lang in enumerate(self.langs):
-            g, n = np.unique(np.concatenate([grams(b" " + t.encode() + b" ") for t, x in texts if x == lang]), return_counts=True)
+            mask, bit = self.masks[k // WORD], k % WORD
+            g, n = np.unique(np.concatenate([grams(b" " + t.encode() + b" ") for t in of[lang]]), return_counts=True)
             g = g[np.lexsort((g, -n))[:top]]
             for s in slots(g, size):
-                np.bitwise_or.at(self.masks, s, kind(1 << k))
-        for k in range(len(self.langs)):
-            rates.append(float(np.mean((self.masks >> kind(k)) & kind(1))) ** len(HASHES))
+                np.bitwise_or.at(mask, s, mask.dtype.type(1 << bit))
+            rates.append(float(np.mean(mask >> mask.dtype.type(bit) & mask.dtype.type(1))) ** len(HASHES))
         self.false_rate = np.array(rates)
 
-    def languages(self, g: np.ndarray) -> np.ndarray:
-        """The mask of languages that contain each n-gram."""
+    def languages(self, g: np.ndarray) -> list[np.ndarray]:
+        """The words of the mask of languages that contain each n-gram."""
         first, *rest = slots(g, self.size)
-        out = self.masks[first]
+        out = [mask[first] for mask in self.masks]
         for s in rest:
-            out &= self.masks[s]
+            for own, mask in zip(out, self.masks):
+                own &= mask[s]
         return out
 
     def corrected(self, raw: bytes, offs: np.ndarray) -> np.ndarray:
@@ -96,7 +101,8 @@ class LanguageFilters:
             found = self.languages(g)
             edges = np.stack([offs[:-1][own], offs[:-1][own] + sizes[own]], 1).ravel()
             for k in range(len(self.langs)):
-                bit = ((found >> k) & 1).astype(np.uint8)
+                word = found[k // WORD]
+                bit = (word >> word.dtype.type(k % WORD) & word.dtype.type(1)).astype(np.uint8)
                 total = np.concatenate([[0], np.cumsum(bit, dtype=np.int64)])
                 counts[own, k] = total[edges[1::2]] - total[edges[::2]]
         rate = self.false_rate[None, :]
@@ -120,16 +126,15 @@ class LanguageFilters:
 
 
 def learn(docs: DataFrame, per_lang: int = PER_LANG, top: int = TOP) -> LanguageFilters:
-    """From rows (doc_id, text, lang) without nulls; the driver holds at most languages * per_lang texts."""
-    known = docs.filter("text is not null and lang is not null and doc_id is not null").filter(F.octet_length("text") <= MAX_TRAIN_BYTES)
-    counts = known.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(MAX_LANGS + 1).collect()
-    langs = [r[0] for r in counts]
-    if not langs:
+    """From rows (doc_id, text, lang) without nulls: at most per_lang texts of each language, and of all of them
+    no more bytes than a sample may have."""
+    known = docs.filter("text is not null and lang is not null and doc_id is not null")
+    chosen, counts = class_sample(known.select("doc_id", "lang"), "doc_id", "lang", per_lang)
+    if not counts:
         return LanguageFilters([])
-    chosen = class_sample(known.select("doc_id", "lang"), "doc_id", "lang", sorted(langs), per_lang)
-    rows = known.join(F.broadcast(chosen.select("doc_id", "lang")), ["doc_id", "lang"]).select("doc_id", "text", "lang").collect()
-    filters = LanguageFilters([(r[1], r[2]) for r in sorted(rows)], top)
-    filters.common = filters.langs.index(langs[0])
+    rows = sampled_texts(known.select("doc_id", "text", "lang"), chosen, ["doc_id", "lang"], "lang", len(counts))
+    filters = LanguageFilters([(t, lang) for _, t, lang in rows], top)
+    filters.common = next((filters.langs.index(lang) for lang, _ in counts if lang in filters.langs), 0)
     return filters
 
 
@@ -138,7 +143,7 @@ OUT = T.StructType([T.StructField("lang_pred", T.StringType()), T.StructField("s
 
 def predict(docs: DataFrame, filters: LanguageFilters, text: str = "text") -> DataFrame:
     base = docs.drop(*OUT.names)
-    held = docs.sparkSession.sparkContext.broadcast(filters)  # SLOTS masks, whatever the input
+    held = Shared(docs.sparkSession, filters)  # SLOTS masks of as many bits as languages, whatever the input
 
     def run(batches):
         for batch in batches:

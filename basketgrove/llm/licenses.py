@@ -25,6 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
 from basketgrove.llm.arrowtext import text_slices
+from basketgrove.llm.shared import Shared
 from basketgrove.llm.words import FOLD, folded_words
 
 # Phrases and their labels.
@@ -234,7 +235,7 @@ OUT = T.StructType([T.StructField("n_words", T.LongType()), T.StructField("n_bas
 def scan(docs: DataFrame, text: str = "text", templates: dict[str, str] = TEMPLATES, phrases: dict[str, str] = PHRASES, names: dict[str, str] = NAMES, min_match: int = MIN_MATCH, min_cover: float = MIN_COVER) -> DataFrame:
     """Each document with its words, phrase places, labels and best covered share of a template."""
     base = docs.drop(*OUT.names)
-    held = docs.sparkSession.sparkContext.broadcast(SuffixAutomaton(templates, phrases, {t: n for t, n in names.items() if t in templates}))  # bounded by the templates
+    held = Shared(docs.sparkSession, SuffixAutomaton(templates, phrases, {t: n for t, n in names.items() if t in templates}))  # bounded by the templates
 
     def run(batches):
         automaton = held.value

@@ -48,8 +48,8 @@ QUANTUM = 256
 END_ID = 2
 #: Prefix-sum rows (partitions x sources) that may be broadcast, about 40 MB.
 BROADCAST_ROWS = 500_000
-#: Word forms kept by a worker's cache of token ids.
-CACHE = 800_000
+#: Word forms in a generation of a worker's cache of token ids; it holds two, about 150 MB.
+CACHE = 500_000
 #: Signs that end a word as a token run of their own.
 SIGNS = b"!\"#$%&()*+,-./:;=?@[]^_`{|}~"
 #: Byte values that byte-level vocabularies write as letters above 0xFF, in order of value.
@@ -65,14 +65,17 @@ def public_vocabulary(name: str = "word_bpe_49k.json") -> str:
 
 
 class _Forms(dict):
-    """Token ids of word forms, as bytes; what is not held is encoded and kept."""
+    """Token ids of word forms, as bytes; what is not held is taken from the generation before, or encoded, and kept."""
 
-    def __init__(self, encode):
+    def __init__(self, encode, before: dict | None = None):
         super().__init__()
-        self.encode = encode
+        self.encode, self.before = encode, before or {}
 
     def __missing__(self, form: bytes) -> bytes:
-        ids = self[form] = self.encode(form)
+        ids = self.before.pop(form, None)
+        if ids is None:
+            ids = self.encode(form)
+        self[form] = ids
         return ids
 
 
@@ -111,10 +114,13 @@ class WordEncoder:
     def encode(self, texts: list[bytes]) -> list[np.ndarray]:
         """Ids of whole texts. Forms are what stands between ASCII white space, with A-Z lower-cased unless
         the text may name a special token."""
-        if len(self.known) > CACHE:
-            self.known.clear()
-        known, kind = self.known.__getitem__, np.uint16 if self.code == "H" else np.uint32
-        return [np.frombuffer(b"".join([*map(known, (t if b"<|" in t else t.lower()).split()), self.end]), kind) for t in texts]
+        kind, out = np.uint16 if self.code == "H" else np.uint32, []
+        for t in texts:
+            if len(self.known) > CACHE:
+                self.known.before = {}
+                self.known = _Forms(self._form, self.known)
+            out.append(np.frombuffer(b"".join([*map(self.known.__getitem__, (t if b"<|" in t else t.lower()).split()), self.end]), kind))
+        return out
 
 
 def worker_encoder(path: str, end_id: int) -> WordEncoder:

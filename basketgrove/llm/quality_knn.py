@@ -26,6 +26,7 @@ from pyspark.sql import types as T
 
 from basketgrove.llm.arrowtext import text_slices, utf8
 from basketgrove.llm.sampling import labelled_texts
+from basketgrove.llm.shared import Shared
 
 BUCKETS = 4096
 #: Columns: the trigrams, then repeated words and repeated lines.
@@ -111,17 +112,14 @@ def learn(docs: DataFrame, labels: DataFrame, label: str = "quality", per_class:
     return NeighbourVotes(labelled_texts(docs, labels, label, per_class))
 
 
-OUT = T.StructType([T.StructField("score", T.DoubleType())])
-
-
-def score(docs: DataFrame, model, text: str = "text") -> DataFrame:
-    """Score whole texts with any model that has ``score(bytes, offsets)``."""
-    base = docs.drop(*OUT.names)
-    held = docs.sparkSession.sparkContext.broadcast(model)  # bounded by the sample
+def score(docs: DataFrame, model, text: str = "text", out: str = "score") -> DataFrame:
+    """Score whole texts with any model that has ``score(bytes, offsets)``; an input column ``out`` is replaced."""
+    base = docs.drop(out)
+    held = Shared(docs.sparkSession, model)  # bounded by the sample
 
     def run(batches):
         for batch in batches:
             for part, raw, offs in text_slices(batch, text):
-                yield pa.RecordBatch.from_arrays([*part.columns, pa.array(held.value.score(raw, offs), pa.float64())], names=[*part.schema.names, *OUT.names])
+                yield pa.RecordBatch.from_arrays([*part.columns, pa.array(held.value.score(raw, offs), pa.float64())], names=[*part.schema.names, out])
 
-    return base.mapInArrow(run, T.StructType([*base.schema.fields, *OUT.fields]))
+    return base.mapInArrow(run, T.StructType([*base.schema.fields, T.StructField(out, T.DoubleType())]))

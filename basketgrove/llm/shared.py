@@ -2,12 +2,18 @@
 
 from __future__ import annotations
 
+import pickle
+import sys
+import types
+import uuid
+
 from pyarrow import fs as pafs
-from pyspark.sql import DataFrame
+from pyspark import cloudpickle
+from pyspark.sql import DataFrame, SparkSession
 
 from basketgrove.sources.staging import shared_folder as folder
 
-__all__ = ["discard", "file_system", "folder", "materialise"]
+__all__ = ["Shared", "discard", "file_system", "folder", "materialise"]
 
 
 def materialise(df: DataFrame) -> DataFrame:
@@ -36,3 +42,25 @@ def file_system(path: str) -> tuple[pafs.FileSystem, str]:
     elif path.startswith("file:") and not path.startswith("file://"):
         path = "file://" + path[5:]
     return pafs.FileSystem.from_uri(path)
+
+
+#: Broadcast values that a Python worker holds unpickled.
+HELD = 4
+
+
+class Shared:
+    """A broadcast for workers that do not have this package: pickled by value, unpickled once in a worker."""
+
+    def __init__(self, spark: SparkSession, value):
+        self.key = uuid.uuid4().hex
+        self.raw = spark.sparkContext.broadcast(cloudpickle.dumps(value))
+
+    @property
+    def value(self):
+        worker = sys.modules.setdefault("basketgrove_worker", types.ModuleType("basketgrove_worker"))
+        held = worker.__dict__.setdefault("shared", {})
+        if self.key not in held:
+            while len(held) >= HELD:
+                held.pop(next(iter(held)))
+            held[self.key] = pickle.loads(self.raw.value)
+        return held[self.key]

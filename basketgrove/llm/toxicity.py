@@ -20,8 +20,8 @@ once for each distinct word of a slice, and all windows advance together.
 
 Defined cases: a null, empty or wordless text has one window without words,
 whose score is the output for no evidence; equal texts get equal scores;
-without labels of both classes every score is the share of toxic labels (0
-without labels); other columns pass through, and ``score`` is replaced.
+without texts that have words and labels of both classes every score is the
+share of toxic labels (0 without labels); other columns pass through, and ``score`` is replaced.
 """
 
 from __future__ import annotations
@@ -217,7 +217,7 @@ class ToxicityModel:
         docs = [words_of(t.encode()) for t, _ in texts]
         y = np.array([q for _, q in texts])
         self.share, self.net = float(y.mean()) if len(y) else 0.0, None
-        if len(np.unique(y)) < 2:
+        if len({int(q) for ws, q in zip(docs, y) if ws}) < 2:
             return
         rng = np.random.default_rng(seed)
         seen = [Counter(w for ws, q in zip(docs, y) if q == c for w in set(ws)) for c in (0, 1)]

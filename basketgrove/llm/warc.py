@@ -5,7 +5,10 @@ a task looks for the gzip magic in its range, and a candidate is a record only
 if its decoded start is a WARC version line. From a record on, members follow
 one another, so the next one begins where the last ended; after damage the
 search for the magic resumes. A task owns the records that start inside its
-range, and reads on past its end to finish the last one.
+range, and reads on past its end to finish the last one. Archives written here
+hold nothing but records, so a record that is missing or broken is an error
+(unless ``strict`` is off): each range checks that its records follow each
+other, and the head of what comes after its last one.
 
 A payload of at least ``MIN_REVISIT`` bytes is stored once: the record with
 the largest page id is the response, and the others are revisits that carry
@@ -30,38 +33,36 @@ from collections.abc import Iterator
 from urllib.parse import quote
 
 import pyarrow as pa
-from pyarrow import fs as pafs
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from basketgrove.llm.shared import folder, materialise
+from basketgrove.llm.shared import file_system, folder, materialise
 
 MIN_REVISIT = 1000
 RANGE_BYTES = 16 << 20
 ARCHIVE_BYTES = 1 << 30
 #: Digests of repeated payloads that may be broadcast, about 20 MB.
 BROADCAST_ROWS = 200_000
-MAGIC = b"\x1f\x8b\x08"
+MAGIC, VERSION = b"\x1f\x8b\x08", b"WARC/1."
+#: A field of our own, beside those of the format.
+AS_WRITTEN = "Basketgrove-Target"
 # The revisit profile of the public format.
 PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
 
 
-def _system(path: str) -> tuple[pafs.FileSystem, str]:
-    if path.startswith("file:") and not path.startswith("file://"):
-        path = "file://" + path[5:]
-    return pafs.FileSystem.from_uri(path)
-
-
 def encode(page_id: int | None, url: str | None, payload: bytes, refers_to: int | None, level: int = 6) -> bytes:
     """One record as a gzip member. A revisit keeps the response's HTTP head only."""
     digest = base64.b32encode(hashlib.sha1(payload).digest()).decode()
     http = f"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nContent-Length: {len(payload)}\r\n\r\n".encode()
     block = http if refers_to is not None else http + payload
-    head = ["WARC/1.1", f"WARC-Type: {'response' if refers_to is None else 'revisit'}", f"WARC-Record-ID: <urn:page:{page_id}>", "WARC-Date: 1970-01-01T00:00:00Z", f"WARC-Target-URI: {quote(url or '', safe=';/?:@&=+$,#%~!*()')}", f"WARC-Payload-Digest: sha1:{digest}"]
+    target = quote(url or "", safe=";/?:@&=+$,#%~!*()")
+    head = ["WARC/1.1", f"WARC-Type: {'response' if refers_to is None else 'revisit'}", f"WARC-Record-ID: <urn:page:{page_id}>", "WARC-Date: 1970-01-01T00:00:00Z", f"WARC-Target-URI: {target}", f"WARC-Payload-Digest: sha1:{digest}"]
     if refers_to is not None:
         head += [f"WARC-Refers-To: <urn:page:{refers_to}>", f"WARC-Profile: {PROFILE}"]
+    if target != (url or ""):  # a target as it was, which a header line can't hold
+        head.append(f"{AS_WRITTEN}: {base64.b64encode(url.encode()).decode()}")
     head += ["Content-Type: application/http; msgtype=response", f"Content-Length: {len(block)}"]
     c = zlib.compressobj(level, zlib.DEFLATED, 31)
     return c.compress("\r\n".join(head).encode() + b"\r\n\r\n" + block + b"\r\n\r\n") + c.flush()
@@ -99,7 +100,7 @@ def write(pages: DataFrame, path: str | None = None, min_revisit: int = MIN_REVI
 
     def run(batches):
         context = TaskContext.get()
-        system, root = _system(place)
+        system, root = file_system(place)
         system.create_dir(root, recursive=True)
         n = size = records = 0
         out, name = None, ""
@@ -123,18 +124,26 @@ def write(pages: DataFrame, path: str | None = None, min_revisit: int = MIN_REVI
     return materialise(written.withColumn("path", F.concat(F.lit(place + "/"), "path")))
 
 
-def members(source, size: int, start: int, end: int, block: int = 1 << 20) -> Iterator[tuple[int, bytes]]:
-    """(offset, decoded bytes) of the WARC members that start in start .. end of an open file."""
-    at = start
+class Damage(ValueError):
+    """Bytes of an archive that should be a record and are not."""
+
+
+def members(source, size: int, start: int, end: int, block: int = 1 << 20, strict: bool = False) -> Iterator[tuple[int, bytes]]:
+    """(offset, decoded bytes) of the WARC members that start in start .. end of an open file. ``strict`` says
+    that the file holds nothing else, and raises Damage where a range ends or goes on with anything but a member:
+    a broken head is seen by the range that the member before it belongs to, a broken body by its own."""
+    at, follows = start, start == 0
     while at < end:
         source.seek(at)
-        found = _member(source, block)
+        found, is_head = _member(source, block)
         if found is not None:
             used, data = found
             yield at, data
-            at += used
+            at, follows = at + used, True
             continue
-        at += 1
+        if strict and (follows or is_head):
+            raise Damage(f"no whole record at byte {at}")
+        at, follows = at + 1, False
         while at < end:  # the next candidate
             source.seek(at)
             window = source.read(min(block, end - at) + len(MAGIC) - 1)
@@ -144,36 +153,44 @@ def members(source, size: int, start: int, end: int, block: int = 1 << 20) -> It
                 break
             at += max(1, len(window) - len(MAGIC) + 1)
             if len(window) < len(MAGIC):
-                return
+                break
+    if strict and follows and at < size:
+        source.seek(at)
+        if not _member(source, block, head_only=True)[1]:
+            raise Damage(f"no record at byte {at}")
 
 
-def _member(source, block: int) -> tuple[int, bytes] | None:
-    """The member at the file's place: bytes used and decoded; none if no WARC record begins there."""
+def _member(source, block: int, head_only: bool = False) -> tuple[tuple[int, bytes] | None, bool]:
+    """The member at the file's place (bytes used and decoded, none if it is not whole), and whether its head
+    is that of a WARC record."""
     d = zlib.decompressobj(31)
     out, used = [], 0
     checked = False
     while not d.eof:
         raw = source.read(block if checked else 4096)
         if not raw or (not used and raw[: len(MAGIC)] != MAGIC):
-            return None
+            return None, checked
         try:
             out.append(d.decompress(raw))
         except zlib.error:
-            return None
+            return None, checked
         used += len(raw) - len(d.unused_data)
-        if not checked and sum(map(len, out)) >= 8:
-            if not b"".join(out).startswith(b"WARC/1."):
-                return None
+        if not checked and sum(map(len, out)) >= len(VERSION):
+            if not b"".join(out).startswith(VERSION):
+                return None, False
             checked = True
+            if head_only:
+                break
     data = b"".join(out)
-    return (used, data) if data.startswith(b"WARC/1.") else None
+    return ((used, data), True) if data.startswith(VERSION) else (None, False)
 
 
 RECORD = T.StructType([T.StructField("page_id", T.LongType()), T.StructField("url", T.StringType()), T.StructField("record_type", T.StringType()), T.StructField("payload_bytes", T.LongType()), T.StructField("payload_digest", T.StringType()), T.StructField("refers_to", T.LongType()), T.StructField("payload", T.BinaryType())])
 
 
-def read(spark: SparkSession, manifest: DataFrame, with_payload: bool = True, range_bytes: int = RANGE_BYTES) -> DataFrame:
-    """Records of the archives (path, n_bytes) in ``manifest``, by ranges of ``range_bytes``."""
+def read(spark: SparkSession, manifest: DataFrame, with_payload: bool = True, range_bytes: int = RANGE_BYTES, strict: bool = True) -> DataFrame:
+    """Records of the archives (path, n_bytes) in ``manifest``, by ranges of ``range_bytes``. A lost or broken
+    record raises Damage; without ``strict`` it is passed over, as in archives that hold other members too."""
     ranges = manifest.select("path", "n_bytes", F.explode(F.sequence(F.lit(0), F.greatest(F.col("n_bytes") - 1, F.lit(0)), F.lit(range_bytes))).alias("start"))
     n = max(spark.sparkContext.defaultParallelism, 1 + (manifest.agg(F.sum("n_bytes")).first()[0] or 0) // range_bytes)
     schema = RECORD if with_payload else T.StructType(RECORD.fields[:-1])
@@ -181,18 +198,18 @@ def read(spark: SparkSession, manifest: DataFrame, with_payload: bool = True, ra
     def run(batches):
         for batch in batches:
             for path, size, start in zip(*(batch.column(c).to_pylist() for c in ("path", "n_bytes", "start"))):
-                system, name = _system(path)
+                system, name = file_system(path)
                 rows: list[tuple] = []
                 with system.open_input_file(name) as source:
                     held = 0
-                    for _, data in members(source, size, start, min(start + range_bytes, size)):
+                    for _, data in members(source, size, start, min(start + range_bytes, size), strict=strict):
                         x = decode(data)
                         f = x["fields"]
                         stated = base64.b32decode(f["warc-payload-digest"].partition(":")[2]).hex()
                         digest = hashlib.sha1(x["payload"]).hexdigest() if f["warc-type"] == "response" else stated
                         if digest != stated:
                             raise ValueError(f"payload of {f['warc-record-id']} differs from its digest")
-                        rows.append((_number(f["warc-record-id"]), f["warc-target-uri"], f["warc-type"], x["payload_bytes"], digest, _number(f["warc-refers-to"]) if "warc-refers-to" in f else None, x["payload"]))
+                        rows.append((_number(f["warc-record-id"]), base64.b64decode(f[AS_WRITTEN.lower()]).decode() if AS_WRITTEN.lower() in f else f["warc-target-uri"], f["warc-type"], x["payload_bytes"], digest, _number(f["warc-refers-to"]) if "warc-refers-to" in f else None, x["payload"]))
                         held += len(x["payload"])
                         if held > 8 << 20 or len(rows) >= 2000:
                             yield _records(rows, schema)

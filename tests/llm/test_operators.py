@@ -183,7 +183,46 @@ def test_language_filters(spark, odd, empty):
 def test_filters_hold_every_learned_gram():
     m = langid.LanguageFilters([("abcd efgh", "x"), ("mnop qrst", "y")])
     x = langid.grams(b" abcd efgh ")
-    assert ((m.languages(x) & 1) == 1).all() and m.corrected(b"abcd", np.array([0, 4]))[0, 0] > 0
+    assert ((m.languages(x)[0] & 1) == 1).all() and m.corrected(b"abcd", np.array([0, 4]))[0, 0] > 0
+
+
+@pytest.mark.parametrize("n_langs", [3, 64, 65, 150])
+def test_filters_equal_sets_with_the_false_rate_taken_off(n_langs):
+    rng = random.Random(n_langs)
+    word = lambda k: "".join(rng.choice("abcdefghijklmnop"[k % 9 : k % 9 + 8]) for _ in range(6))
+    texts = [(" ".join(word(k) for _ in range(30)), f"l{k:03d}") for k in range(n_langs) for _ in range(2)]
+    m = langid.LanguageFilters(texts, size=1 << 14)
+    slots_of = {lang: [set(), set()] for lang in m.langs}
+    for t, lang in texts:
+        for own, s in zip(slots_of[lang], langid.slots(langid.grams(f" {t} ".encode()), m.size)):
+            own.update(s.tolist())
+    filters = {lang: a | b for lang, (a, b) in slots_of.items()}
+    probe = " ".join(word(1) for _ in range(40)).encode()
+    g = langid.grams(probe)
+    pairs = list(zip(*(s.tolist() for s in langid.slots(g, m.size))))
+    want = []
+    for lang in m.langs:
+        rate = (len(filters[lang]) / m.size) ** 2
+        hits = sum(a in filters[lang] and b in filters[lang] for a, b in pairs)
+        want.append(max(hits - len(g) * rate, 0) / (1 - rate))
+    got = m.corrected(probe, np.array([0, len(probe)]))[0]
+    assert got == pytest.approx(want) and len(m.langs) == n_langs
+    assert m.predict(texts[-1][0].encode(), np.array([0, len(texts[-1][0])]))[1][0] > 0
+
+
+def test_samples_keep_their_bounds(spark):
+    from basketgrove.llm import sampling
+
+    rows = [(k, "x" * (100 + k), "often" if k % 50 else "rare") for k in range(1000)] + [(5000, None, "none"), (5000, "x", None)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    chosen, counts = sampling.class_sample(docs.filter("lang is not null").select("doc_id", "lang"), "doc_id", "lang", 40)
+    assert counts == [("often", 980), ("rare", 20), ("none", 1)]
+    assert Counter(r["lang"] for r in chosen.collect()) == {"often": 40, "rare": 20, "none": 1}
+    for budget, most in ((10**9, 61), (30_000, 40), (0, 2)):
+        got = sampling.sampled_texts(docs, chosen, ["doc_id", "lang"], "lang", 3, budget)
+        by = Counter(lang for _, _, lang in got)
+        assert set(by) == {"often", "rare"} and len(got) <= most
+        assert all(n == 1 or sum(len(t) for _, t, x in got if x == lang) <= budget // 3 for lang, n in by.items())
 
 
 def test_quality_neighbours(spark, odd, empty):
@@ -243,6 +282,8 @@ def test_toxicity_learns_words_and_keeps_clean_texts(odd, empty):
         assert (m.score(raw, np.array([0, len(raw)]))[0] >= 0.5) == bool(want)
     got = quality_knn.score(odd, m).collect()
     assert len(got) == len(ODD) and all(0 <= r["score"] <= 1 for r in got) and quality_knn.score(empty, m).count() == 0
+    wordless = toxicity.ToxicityModel([("", 0), (" !", 0), ("bad words", 1), ("bad words here", 1)])
+    assert wordless.score(b"bad", np.array([0, 0, 3])).tolist() == [0.5, 0.5]
     assert toxicity.ToxicityModel([("a", 0)]).score(b"x", np.array([0, 1]))[0] == 0.0
 
 
@@ -488,6 +529,44 @@ def test_reader_skips_what_only_looks_like_a_member():
         assert found == sorted(set(found)) and [raw.index(g) for g in (good[0], good[1], good[2], good[4])] == found
 
 
+def test_strict_reader_loses_no_record_silently():
+    rng = random.Random(4)
+    good = [warc.encode(k, f"http://x/{k}", bytes(rng.randrange(32, 127) for _ in range(rng.randint(0, 300))), None) for k in range(8)]
+    raw = b"".join(good)
+
+    def read(raw, step, size=len(raw)):
+        return [data for s in range(0, size, step) for _, data in warc.members(io.BytesIO(raw), size, s, min(s + step, size), strict=True)]
+
+    whole = read(raw, len(raw))
+    assert len(whole) == 8 and all(read(raw, step) == whole for step in (1, 50, 333, 1000))
+    silent = 0
+    for trial in range(400):
+        at, step = rng.randrange(len(raw)), rng.choice([60, 333, 1000, len(raw)])
+        broken = raw[:at] + bytes([raw[at] ^ (1 << rng.randrange(8))]) + raw[at + 1 :]
+        try:
+            silent += read(broken, step) != whole
+        except warc.Damage:
+            pass
+    assert silent == 0
+    for cut in (len(raw) - 1, sum(map(len, good[:3])), sum(map(len, good[:3])) + 5):
+        with pytest.raises(warc.Damage):
+            read(raw[:cut], 333)
+
+
+def test_broken_archives_raise_and_targets_come_back(spark, tmp_path):
+    rows = [(k, f"http://h/ä b?q=%20{k}\n" if k % 2 else f"http://h/{k}", "page " * k) for k in range(20)]
+    manifest = warc.write(spark.createDataFrame(rows, "page_id long, url string, html string").coalesce(1).withColumn("payload", F.lit("x")), f"file://{tmp_path}/w")
+    assert sorted((r["page_id"], r["url"]) for r in warc.read(spark, manifest).collect()) == [(k, u) for k, u, _ in rows]
+    path = manifest.first()["path"].removeprefix("file://")
+    raw = bytearray(open(path, "rb").read())
+    raw[len(raw) // 2] ^= 0x55
+    raw[len(raw) // 2 + 1] ^= 0x55
+    open(path, "wb").write(raw)
+    with pytest.raises(Exception, match="Damage|no whole record|no record"):
+        warc.read(spark, manifest, range_bytes=500).collect()
+    assert warc.read(spark, manifest, range_bytes=500, strict=False).count() == 19
+
+
 # 9: near duplicates
 def components_by_brute_force(rows):
     sets = []
