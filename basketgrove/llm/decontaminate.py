@@ -2,10 +2,12 @@
 
 A window is ``n`` consecutive folded words of an item; an item with fewer
 words, but not none, is one window of its own length. Items are gathered in
-blocks of at most ``max_windows`` windows. Each block is one broadcast, and a
-document passes through the blocks in turn within one stage, so a test set
-of any size is searched without a shuffle and without one broadcast that
-grows with it.
+blocks of at most ``max_windows`` windows, each of them one broadcast; a long
+item is dealt over several. A document passes through up to ``PASS_BLOCKS``
+blocks in turn within one stage, without a shuffle. A larger test set takes
+several passes over the documents, each with so many blocks: the hits are
+written to the shared folder by row and meet the documents at the end, so
+neither a broadcast nor what a worker holds grows with the test set.
 
 Defined cases: a null text or one without words has no hits; a null item text
 has no windows; items with the same text all count; a null item_id counts as
@@ -18,17 +20,23 @@ from __future__ import annotations
 import hashlib
 import re
 from collections.abc import Iterator
+from itertools import islice
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from basketgrove.llm.arrowtext import text_slices
+from basketgrove.llm.shared import HELD, Shared, materialise
 from basketgrove.llm.words import FOLD, WORD_BYTES, folded_words
 
 N_GRAM = 10
-MAX_WINDOWS = 1_000_000
+MAX_WINDOWS = 500_000
+#: Blocks of one pass, as many as a worker holds unpickled.
+PASS_BLOCKS = HELD
+_ROW, _SPANS, _ITEMS = "basketgrove_row", "basketgrove_spans", "basketgrove_items"
 _MIX = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -88,39 +96,52 @@ def benchmark_blocks(benchmark: DataFrame, n: int = N_GRAM, max_windows: int = M
         words = folded_words(row[1])
         if not words:
             continue
-        size = max(1, len(words) - n + 1)
-        if held and count + size > max_windows:
-            yield WindowSet(held, n)
-            held, count = [], 0
-        held.append(("null" if row[0] is None else row[0], words))
-        count += size
+        name = "null" if row[0] is None else row[0]
+        at, total = 0, max(1, len(words) - n + 1)
+        while at < total:  # windows at .. stop of the item
+            stop = min(total, at + max_windows - count)
+            if stop > at:
+                held.append((name, words[at : stop + n - 1] if total > 1 else words))
+                count += stop - at
+            if count >= max_windows:
+                yield WindowSet(held, n)
+                held, count = [], 0
+            at = stop
     if held:
         yield WindowSet(held, n)
 
 
-def word_hits(blocks, words: bytes, offs: np.ndarray) -> Iterator[tuple[int, np.ndarray, set[str]]]:
-    """For each document of a slice: its number of words, the hit flag of each word, and its items."""
-    folded = words.translate(FOLD)
+Hits = tuple[list[tuple[int, int]], set[str]]
+
+
+def _find(blocks: list[WindowSet], raw: bytes, offs: np.ndarray) -> tuple[list[int], dict[int, Hits]]:
+    """The number of words of each document of a slice, and (start, length) of hits and items of those that have any."""
+    folded = raw.translate(FOLD)
     per_doc = [folded[a:b].split() for a, b in zip(offs[:-1].tolist(), offs[1:].tolist())]
-    sizes = np.array([len(w) for w in per_doc], np.int64)
-    starts = np.concatenate([[0], np.cumsum(sizes + 1)])  # one gap after each document
-    total = int(starts[-1])
-    edge = np.zeros(total + 1, np.int32)
-    items: dict[int, set[str]] = {}
-    for block in blocks:
-        found = block.value
+    sizes = [len(w) for w in per_doc]
+    starts = np.concatenate([[0], np.cumsum(np.array(sizes, np.int64) + 1)])  # one gap after each document
+    hits: dict[int, Hits] = {}
+    for found in blocks:
         get = found.vocab.get
-        ids = np.full(total, -1, np.int64)
+        ids = np.full(int(starts[-1]), -1, np.int64)
         for d, ws in enumerate(per_doc):
             if ws:
                 ids[starts[d] : starts[d] + len(ws)] = [get(w, -1) for w in ws]
         for start, size, names in found.find(ids):
-            edge[start] += 1
-            edge[start + size] -= 1
-            items.setdefault(int(np.searchsorted(starts, start, "right")) - 1, set()).update(names)
-    hit = np.cumsum(edge[:-1]) > 0
-    for d in range(len(per_doc)):
-        yield int(sizes[d]), hit[starts[d] : starts[d] + sizes[d]], items.get(d, set())
+            d = int(np.searchsorted(starts, start, "right")) - 1
+            own = hits.setdefault(d, ([], set()))
+            own[0].append((start - int(starts[d]), size))
+            own[1].update(names)
+    return sizes, hits
+
+
+def _flags(n_words: int, spans: list[tuple[int, int]]) -> np.ndarray:
+    """Which words lie in a hit."""
+    edge = np.zeros(n_words + 1, np.int32)
+    for start, size in spans:
+        edge[start] += 1
+        edge[start + size] -= 1
+    return np.cumsum(edge[:-1]) > 0
 
 
 def cut_spans(text: str, hit: np.ndarray) -> str:
@@ -135,32 +156,82 @@ def cut_spans(text: str, hit: np.ndarray) -> str:
     return b"".join([*keep, raw[at:]]).decode()
 
 
-def scan(docs: DataFrame, benchmark: DataFrame, n: int = N_GRAM, text: str = "text", mode: str = "flag", max_windows: int = MAX_WINDOWS) -> DataFrame:
+def scan(docs: DataFrame, benchmark: DataFrame, n: int = N_GRAM, text: str = "text", mode: str = "flag", max_windows: int = MAX_WINDOWS, pass_blocks: int = PASS_BLOCKS) -> DataFrame:
     """Judge every document. ``flag`` adds n_words, n_hit, n_items, items and contaminated (an input
     column of such a name is replaced); ``spans`` returns the input's columns with hit spans cut out of
     the text; ``documents`` returns the documents without a hit."""
-    sc = docs.sparkSession.sparkContext
-    blocks = [sc.broadcast(b) for b in benchmark_blocks(benchmark, n, max_windows)]
+    spark = docs.sparkSession
     added = [T.StructField("n_words", T.LongType()), T.StructField("n_hit", T.LongType()), T.StructField("n_items", T.LongType()), T.StructField("items", T.ArrayType(T.StringType())), T.StructField("contaminated", T.BooleanType())]
     base = docs.drop(*[f.name for f in added]) if mode == "flag" else docs
+    columns = base.columns
     schema = T.StructType([*base.schema.fields, *added]) if mode == "flag" else base.schema
 
+    def judge(part: pa.RecordBatch, sizes: list[int], hits: dict[int, Hits]) -> pa.RecordBatch:
+        part = part.select(columns)
+        flags = [_flags(n, hits[d][0]) if d in hits else np.zeros(n, bool) for d, n in enumerate(sizes)]
+        if mode == "flag":
+            items = [sorted(hits[d][1]) if d in hits else [] for d in range(len(sizes))]
+            return pa.RecordBatch.from_arrays([*part.columns, pa.array(sizes, pa.int64()), pa.array([int(x.sum()) for x in flags], pa.int64()), pa.array([len(x) for x in items], pa.int64()), pa.array(items, pa.list_(pa.string())), pa.array([d in hits for d in range(len(sizes))])], names=[*columns, *(f.name for f in added)])
+        if mode == "documents":
+            return part.filter(pa.array([d not in hits for d in range(len(sizes))], pa.bool_()))
+        column = part.column(text).to_pylist()
+        column = [cut_spans(t, x) if t is not None and x.any() else t for t, x in zip(column, flags)]
+        k = part.schema.get_field_index(text)
+        return pa.RecordBatch.from_arrays([*part.columns[:k], pa.array(column, pa.string()), *part.columns[k + 1 :]], names=columns)
+
+    groups = _groups(benchmark_blocks(benchmark, n, max_windows), pass_blocks)
+    first = [Shared(spark, b) for b in next(groups, [])]
+    second = next(groups, None)
+    if second is None:
+
+        def run(batches):
+            for batch in batches:
+                for part, raw, offs in text_slices(batch, text):
+                    yield judge(part, *_find([b.value for b in first], raw, offs))
+
+        return base.mapInArrow(run, schema)
+
+    numbered = materialise(base.withColumn(_ROW, F.monotonically_increasing_id()))
+    passes = [_pass(numbered, first, text)]
+    while second is not None:
+        passes.append(_pass(numbered, [Shared(spark, b) for b in second], text))
+        second = next(groups, None)
+    found = passes[0]
+    for more in passes[1:]:
+        found = found.unionByName(more)
+    by_row = found.groupBy(_ROW).agg(F.flatten(F.collect_list(_SPANS)).alias(_SPANS), F.array_distinct(F.flatten(F.collect_list(_ITEMS))).alias(_ITEMS))
+
+    def meet(batches):
+        for batch in batches:
+            for part, raw, offs in text_slices(batch, text):
+                folded = raw.translate(FOLD)
+                sizes = [len(folded[a:b].split()) for a, b in zip(offs[:-1].tolist(), offs[1:].tolist())]
+                spans, items = part.column(_SPANS).to_pylist(), part.column(_ITEMS).to_pylist()
+                yield judge(part, sizes, {d: ([(x["start"], x["size"]) for x in spans[d]], set(items[d])) for d in range(len(sizes)) if spans[d]})
+
+    return numbered.join(by_row, _ROW, "left").mapInArrow(meet, schema)
+
+
+def _groups(blocks: Iterator[WindowSet], size: int) -> Iterator[list[WindowSet]]:
+    while group := list(islice(blocks, size)):
+        yield group
+
+
+def _pass(numbered: DataFrame, blocks: list[Shared], text: str) -> DataFrame:
+    """The hits of one pass by row, in the shared folder."""
+    span = pa.list_(pa.struct([("start", pa.int32()), ("size", pa.int32())]))
+
     def run(batches):
         for batch in batches:
             for part, raw, offs in text_slices(batch, text):
-                judged = list(word_hits(blocks, raw, offs))
-                if mode == "flag":
-                    items = [sorted(x[2]) for x in judged]
-                    yield pa.RecordBatch.from_arrays([*part.columns, pa.array([x[0] for x in judged], pa.int64()), pa.array([int(x[1].sum()) for x in judged], pa.int64()), pa.array([len(x) for x in items], pa.int64()), pa.array(items, pa.list_(pa.string())), pa.array([bool(x[1].any()) for x in judged])], names=[*part.schema.names, *(f.name for f in added)])
-                elif mode == "documents":
-                    yield part.filter(pa.array([not x[1].any() for x in judged]))
-                else:
-                    column = part.column(text).to_pylist()
-                    column = [cut_spans(t, x[1]) if t is not None and x[1].any() else t for t, x in zip(column, judged)]
-                    k = part.schema.get_field_index(text)
-                    yield pa.RecordBatch.from_arrays([*part.columns[:k], pa.array(column, pa.string()), *part.columns[k + 1 :]], names=part.schema.names)
-
-    return base.mapInArrow(run, schema)
+                _, hits = _find([b.value for b in blocks], raw, offs)
+                rows = part.column(_ROW).take(pa.array(list(hits), pa.int64()))
+                yield pa.RecordBatch.from_arrays([rows, pa.array([[{"start": a, "size": n} for a, n in x] for x, _ in hits.values()], span), pa.array([sorted(x) for _, x in hits.values()], pa.list_(pa.string()))], names=[_ROW, _SPANS, _ITEMS])
+
+    out = materialise(numbered.select(_ROW, text).mapInArrow(run, f"{_ROW} long, {_SPANS} array<struct<start:int,size:int>>, {_ITEMS} array<string>"))
+    for b in blocks:
+        b.raw.destroy()
+    return out
 
 
 def items_digest(items: list[str]) -> str:

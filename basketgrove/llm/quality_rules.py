@@ -2,9 +2,11 @@
 
 Measures of the words, symbols, lines and repeats of a text are columns. The
 rules beyond the base check form one CASE, so that a text rejected by one rule
-is not tested by the next. Their order follows a bounded sample: each rule's
-share of rejected texts and its time there give rejections per unit of cost,
-and the largest goes first. The order changes the work, never the verdict.
+is not tested by the next. Their order follows a bounded sample of rows from
+everywhere in the table: at each place of the cascade goes the rule with the
+most rejections per second among the texts that the rules before it let pass.
+Times below what the clock resolves count as that much, so that noise does not
+order cheap rules. The order changes the work, never the verdict.
 
 All of it is native: no Python runs on executors. Texts stay whole and rows
 stay in place, so nothing is shuffled. Repeated five-word windows are found by
@@ -29,8 +31,8 @@ BLANKS = " \t\n\x0b\f\r"
 SYMBOLS = "#*$%&|<>"
 MEASURES = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_lines")
 SAMPLE_ROWS = 1000
-#: Longer texts are left out of the sample only.
-SAMPLE_BYTES = 1 << 17
+#: Longer texts are left out of the sample only. The sample is read so many times over to be timed.
+SAMPLE_BYTES, REPEATS = 1 << 17, 10
 
 
 def _let(value: Column, body) -> Column:
@@ -90,25 +92,41 @@ RULES = {
 }
 
 
+def greedy_order(rejected: list[list[bool]], costs: list[float]) -> list[tuple[int, float]]:
+    """Rules by number with the share each rejects of what reaches it: the most rejections per cost first."""
+    left, order = rejected, []
+    todo = list(range(len(costs)))
+    while todo:
+        counts = {k: sum(row[k] for row in left) for k in todo}
+        best = min(todo, key=lambda k: (-counts[k] / costs[k], costs[k], k))
+        order.append((best, counts[best] / max(len(left), 1)))
+        left = [row for row in left if not row[best]]
+        todo.remove(best)
+    return order
+
+
 def order_rules(docs: DataFrame, text: str = "text", rows: int = SAMPLE_ROWS) -> list[tuple[str, float, float]]:
-    """(rule, share rejected, seconds) on a sample of at most ``rows`` rows, by rejections per second."""
-    taken = docs.select(text).filter(F.octet_length(text) <= SAMPLE_BYTES).head(rows)  # reads only the first partitions
+    """(rule, share rejected of what reaches it, seconds) on at most ``rows`` rows, chosen by a hash of their place."""
+    taken = docs.select(text).filter(F.octet_length(text) <= SAMPLE_BYTES).orderBy(F.xxhash64(F.monotonically_increasing_id())).limit(rows).collect()
     held = docs.sparkSession.createDataFrame([(r[0],) for r in taken], f"`{text}` string")
     sample = measures(held, text).filter(~base_failed()).persist()
-    shares = sample.agg(*(F.avg(rule().cast("int")).alias(name) for name, rule in RULES.items())).first()
+    rejected = [[bool(x) for x in r] for r in sample.select(*(F.coalesce(rule(), F.lit(False)).alias(name) for name, rule in RULES.items())).collect()]
+    again = sample.withColumn("again", F.explode(F.sequence(F.lit(1), F.lit(REPEATS))))
 
-    def seconds(*columns: Column) -> float:
-        best = float("inf")
-        for _ in range(2):
+    def seconds(*columns: Column) -> list[float]:
+        out = []
+        for _ in range(3):
             start = time.perf_counter()
-            sample.agg(*(F.sum(c.cast("int")) for c in columns), F.count("*")).first()
-            best = min(best, time.perf_counter() - start)
-        return best
+            again.agg(*(F.sum(c.cast("int")) for c in columns), F.count("*")).first()
+            out.append(time.perf_counter() - start)
+        return sorted(out)
 
     base = seconds()
-    found = [(name, float(shares[name] or 0.0), max(seconds(rule()) - base, 1e-4)) for name, rule in RULES.items()]
+    unresolved = max(base[1] - base[0], 1e-3)
+    costs = [max(seconds(rule())[0] - base[0], unresolved) for rule in RULES.values()]
     sample.unpersist()
-    return sorted(found, key=lambda x: (-x[1] / x[2], x[2], x[0]))
+    names = list(RULES)
+    return [(names[k], share, costs[k]) for k, share in greedy_order(rejected, costs)]
 
 
 def cascade(docs: DataFrame, text: str = "text", order: list[str] | None = None) -> DataFrame:

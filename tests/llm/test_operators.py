@@ -57,12 +57,14 @@ def test_decontamination_equals_brute_force_in_one_or_many_blocks(spark):
     b = spark.createDataFrame(items, "item_id long, text string")
     d = spark.createDataFrame(docs, DOCS)
     want = sorted((k, *spans_by_brute_force(t, items)) for k, t in docs)
-    for most in (10**6, 4):
-        got = decontaminate.scan(d, b, max_windows=most).collect()
+    for most, in_pass in ((10**6, 4), (4, 100), (4, 2), (1, 3)):
+        got = decontaminate.scan(d, b, max_windows=most, pass_blocks=in_pass).collect()
         assert sorted((r["doc_id"], r["n_words"], r["n_hit"], r["items"]) for r in got) == want
     clean = {r["doc_id"] for r in decontaminate.scan(d, b, mode="documents").collect()}
     assert clean == {k for k, _, n, _ in want if not n}
+    assert clean == {r["doc_id"] for r in decontaminate.scan(d, b, mode="documents", max_windows=4, pass_blocks=1).collect()}
     cut = decontaminate.scan(d, b, mode="spans")
+    assert sorted(map(str, cut.collect())) == sorted(map(str, decontaminate.scan(d, b, mode="spans", max_windows=3, pass_blocks=2).collect()))
     assert cut.columns == d.columns and all(len(decontaminate.folded_words(r["text"])) == w - n for r, (_, w, n, _) in zip(sorted(cut.collect(), key=lambda r: r["doc_id"]), want))
 
 
@@ -319,6 +321,23 @@ def test_quality_measures_and_order(spark, odd, texts, empty):
     assert quality_rules.cascade(empty).count() == 0
 
 
+def test_cascade_goes_by_what_is_left():
+    a = [[True, False, True]] * 5 + [[False, True, True]] * 3 + [[False, False, False]] * 2
+    assert quality_rules.greedy_order(a, [1, 1, 1]) == [(2, 0.8), (0, 0.0), (1, 0.0)]
+    assert quality_rules.greedy_order(a, [1, 1, 10]) == [(0, 0.5), (1, 0.6), (2, 0.0)]
+    assert quality_rules.greedy_order([], [2, 1]) == [(1, 0.0), (0, 0.0)]
+
+
+def test_sample_of_rules_comes_from_everywhere(spark, monkeypatch):
+    seen = []
+    create = spark.createDataFrame
+    docs = spark.range(0, 4000, 1, 8).select(F.concat(F.lit("row "), F.col("id")).alias("text"))
+    monkeypatch.setattr(type(spark), "createDataFrame", lambda self, rows, schema: seen.extend(rows) or create(rows, schema))
+    quality_rules.order_rules(docs, rows=400)
+    ids = [int(r[0].split()[1]) for r in seen]
+    assert len(ids) == 400 and all(20 <= sum(lo <= k < lo + 500 for k in ids) <= 80 for lo in range(0, 4000, 500))
+
+
 def test_quality_rules_run_no_python(spark):
     plan = queries.op3_quality_rules(spark, D)._jdf.queryExecution().executedPlan().toString()
     assert not re.search("Python|Arrow|Pandas", plan) and "Exchange" not in plan
