@@ -6,16 +6,34 @@ import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
-#: Only where the session names no shared folder.
+#: Only where the session names no shared folder and all of it runs on one machine.
 FALLBACK = "/tmp/checkpoints"
 
 
 def shared_folder(spark: SparkSession) -> str:
-    root = spark.conf.get("spark.checkpoint.dir", None) or FALLBACK
+    """A new path below ``spark.checkpoint.dir``, which driver and executors share."""
+    root = spark.conf.get("spark.checkpoint.dir", None)
+    if not root:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
+        root = FALLBACK
     return f"{root.rstrip('/')}/basketgrove-{uuid.uuid4().hex}"
 
 
 def staged(df: DataFrame) -> DataFrame:
+    """Write ``df`` to the shared folder and read it back; ``discard`` deletes it."""
     path = shared_folder(df.sparkSession)
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out.shared_path = path
+    return out
+
+
+def discard(*frames: DataFrame) -> None:
+    """Delete staged tables that nothing reads any more."""
+    for df in frames:
+        path = getattr(df, "shared_path", None)
+        if path:
+            spark = df.sparkSession
+            p = spark._jvm.org.apache.hadoop.fs.Path(path)
+            p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
