@@ -11,6 +11,7 @@ from pyarrow import fs as pafs
 from pyspark import cloudpickle
 from pyspark.sql import DataFrame, SparkSession
 
+from basketgrove.sources.staging import discard
 from basketgrove.sources.staging import shared_folder as folder
 
 __all__ = ["Shared", "discard", "file_system", "folder", "materialise"]
@@ -25,16 +26,6 @@ def materialise(df: DataFrame) -> DataFrame:
     return out
 
 
-def discard(*frames: DataFrame) -> None:
-    """Delete written tables that nothing reads any more."""
-    for df in frames:
-        path = getattr(df, "shared_path", None)
-        if path:
-            spark = df.sparkSession
-            p = spark._jvm.org.apache.hadoop.fs.Path(path)
-            p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
-
-
 def file_system(path: str) -> tuple[pafs.FileSystem, str]:
     """The file system that a Python worker reaches a path of Spark's through, and the path on it."""
     if path.startswith(("s3a://", "s3n://")):
