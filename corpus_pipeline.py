@@ -3,20 +3,23 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from basketgrove.llm import decontaminate, near_dedup, packing, quality_knn, suffix_dedup, toxicity
-from basketgrove.llm.shared import materialise
+from basketgrove.llm.shared import discard, materialise
 
 #: A text scored at or above this goes.
 TOXIC = 0.5
+#: A column of this name alone is no part of the documents; one named score is the user's.
+SCORE = "basketgrove_toxicity"
 #: Texts linked by this share of common word shingles or more are near copies.
 NEAR = (80, 100)
 
 
 def clean_of_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     labels = spark.read.parquet(f"{sf_dir}/labels.parquet").select("doc_id", "toxic")
-    scored = quality_knn.score(docs.drop("score"), toxicity.learn(docs, labels))
-    return scored.filter(f"score < {TOXIC}").select(*docs.columns)
+    scored = quality_knn.score(docs, toxicity.learn(docs, labels), out=SCORE)
+    return scored.filter(F.col(SCORE) < TOXIC).select(*docs.columns)
 
 
 def one_of_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -49,7 +52,9 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The pieces of the packed corpus. Extra columns of the documents pass through all stages but the last."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     for _, stage in STAGES:
-        docs = materialise(stage(spark, docs, sf_dir))
+        before, docs = docs, materialise(stage(spark, docs, sf_dir))
+        discard(before)  # no later stage reads it
     return docs
