@@ -48,8 +48,8 @@ QUANTUM = 256
 END_ID = 2
 #: Prefix-sum rows (partitions x sources) that may be broadcast, about 40 MB.
 BROADCAST_ROWS = 500_000
-#: Word forms in a generation of a worker's cache of token ids; it holds two, about 150 MB.
-CACHE = 500_000
+#: Word forms in a generation of a worker's cache of token ids; it holds two, about 80 MB.
+CACHE = 250_000
 #: Signs that end a word as a token run of their own.
 SIGNS = b"!\"#$%&()*+,-./:;=?@[]^_`{|}~"
 #: Byte values that byte-level vocabularies write as letters above 0xFF, in order of value.
