@@ -9,6 +9,8 @@ from pyspark.sql import functions as F
 
 #: Chunks that may be planned on the driver; a histogram at N = 12 has 4,096.
 MAX_CELLS = 1_000_000
+#: Subset sums times chunks that the optimal split may hold.
+MAX_SUMS = 50_000_000
 
 
 def groups_for_threads(threads: int, dedicated_producer: bool = True) -> int:
@@ -28,6 +30,8 @@ def greedy_groups(cells: dict, groups: int, order: str = "listed") -> dict:
     if len(cells) > MAX_CELLS:
         raise ValueError("too many chunks for one plan")
     if order == "optimal":
+        if groups != 2:
+            raise ValueError("the optimal split is one in two groups")
         return optimal_two_way(cells)
     heap = [(0, g) for g in range(groups)]
     plan = {}
@@ -47,6 +51,8 @@ def loads(plan: dict, cells: dict, groups: int) -> list[int]:
 
 def optimal_two_way(cells: dict) -> dict:
     """The most even split in two, by subset sums; only for totals that a driver can hold."""
+    if sum(cells.values()) * max(len(cells), 1) > MAX_SUMS:
+        raise ValueError("too many transactions for an optimal split on the driver")
     best: dict[int, tuple] = {0: ()}
     for c in ordered(cells, "listed"):
         best |= {s + cells[c]: (*held, c) for s, held in best.items() if s + cells[c] not in best}
@@ -67,15 +73,17 @@ def naive_groups(cells: dict, groups: int, kind: str) -> dict:
     return {c: c % groups for c in cells}
 
 
-def plan_frame(df: DataFrame, plan: dict) -> DataFrame:
-    """(chunk, grp) of at most MAX_CELLS rows."""
-    return df.sparkSession.createDataFrame([(int(c), int(g)) for c, g in plan.items()], "chunk long, grp int")
+def plan_frame(df: DataFrame, plan: dict, key: str = "chunk") -> DataFrame:
+    """(chunk, grp), or the cells by name, of at most MAX_CELLS rows."""
+    return df.sparkSession.createDataFrame([(c, int(g)) for c, g in plan.items()], f"{key} {'long' if key == 'chunk' else 'string'}, grp int")
 
 
 def greedy_native(hist: DataFrame, groups: int, order: str = "listed") -> DataFrame:
-    """(chunk, bits, n_tx, grp): the same greedy rule as one fold over the histogram in a single row."""
+    """(chunk, bits, n_tx, grp): the same greedy rule as one fold over the histogram in a single row; a histogram
+    of more than MAX_CELLS chunks raises an error."""
     first = (F.lit(0) - F.col("chunk")) if order == "listed" else (F.lit(0) - F.col("n_tx"))
     cells = hist.agg(F.sort_array(F.collect_list(F.struct(first.alias("a"), (-F.col("chunk")).alias("b"), "chunk", "bits", "n_tx"))).alias("cells"))
+    cells = cells.select(F.when(F.size("cells") <= MAX_CELLS, F.col("cells")).otherwise(F.raise_error(F.lit("too many chunks for one plan"))).alias("cells"))
     start = F.struct(F.array_repeat(F.lit(0).cast("long"), groups).alias("held"), F.array().cast("array<int>").alias("grps"))
 
     def step(s: Column, c: Column) -> Column:

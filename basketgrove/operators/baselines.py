@@ -18,9 +18,10 @@ def multi_tree(paths: DataFrame, slot: Column) -> DataFrame:
 
 
 def multi_tree_patterns(paths: DataFrame, flist: DataFrame, min_count: int, slot: Column, slots: int) -> DataFrame:
-    """Mining over private trees: their paths are not merged, so an item's base repeats what slots share."""
-    private = paths.withColumn("slot", slot).groupBy("slot", "path").agg(F.sum("weight").alias("weight")).select("path", "weight")
-    return mine_patterns(private, flist, min_count, slots=slots, merge=False)
+    """Mining over private trees: an item's conditional base joins those of all trees, and paths that trees
+    share stay as many rows of it at every depth."""
+    private = paths.withColumn("slot", slot.cast("long")).groupBy("slot", "path").agg(F.sum("weight").alias("weight"))
+    return mine_patterns(private, flist, min_count, slots=slots, tree="slot")
 
 
 def serial_patterns(paths: DataFrame, flist: DataFrame, min_count: int) -> DataFrame:

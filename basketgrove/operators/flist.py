@@ -18,6 +18,15 @@ def item_supports(tx: DataFrame) -> DataFrame:
     return rows.groupBy("item").agg(weight.cast("long").alias("support"))
 
 
+def item_counts(tx: DataFrame) -> DataFrame:
+    """Scan 1 in one pass: (item, support), with the number of transactions as the support of a null item. It is
+    counted like the items, and not observed beside them, so that a task that runs again counts once."""
+    weight = F.sum("weight") if "weight" in tx.columns else F.count("*")
+    items = F.array_append(F.array_compact(F.coalesce("items", F.array().cast("array<string>"))), F.lit(None).cast("string"))
+    rows = tx.select(F.explode(items).alias("item"), *(["weight"] if "weight" in tx.columns else []))
+    return rows.groupBy("item").agg(weight.cast("long").alias("support"))
+
+
 def resolve_min_support(spec: int | str | Fraction, n: int) -> int:
     """An inclusive count: a number as it is, a fraction or percentage of n rounded up exactly."""
     if isinstance(spec, str):

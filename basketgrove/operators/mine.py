@@ -4,17 +4,17 @@ Every frequent item is a unit: the patterns whose least frequent item it is.
 Units are dealt to shards by cost; a path goes once to each shard that owns
 one of its items, cut after the last such item. A shard is one task's group;
 many more shards than slots let Spark's scheduler hand them out as slots come
-free. ``engine="native"`` grows all patterns level by level in SQL instead,
-which spills and needs no worker memory.
+free. A unit that is too large for a worker, and with ``engine="native"``
+every one, grows level by level in SQL instead, which spills and needs no
+worker memory.
 """
 
 from __future__ import annotations
 
-from bisect import bisect_left
-from collections import Counter
 from collections.abc import Iterator
-from itertools import combinations
+from itertools import islice
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -23,11 +23,16 @@ from pyspark.sql import types as T
 from basketgrove.functions.paths import pattern_text
 from basketgrove.operators.balance import greedy_groups
 from basketgrove.operators.encode import compress
+from basketgrove.operators.kernel import mine_shard
 from basketgrove.sources.staging import staged
 
 GROWN = T.StructType([T.StructField("ranks", T.ArrayType(T.IntegerType())), T.StructField("support", T.LongType())])
 #: Items whose shard is looked up in an array; beyond it ranks are dealt in turn.
 PLANNED_ITEMS = 10_000
+#: Frequent items that may be one broadcast row, and patterns of one output batch.
+BROADCAST_ITEMS, BATCH = 1_000_000, 20_000
+#: Items of a unit's prefixes (of distinct paths) that a worker may hold, some 500 MB.
+UNIT_CELLS = 30_000_000
 
 
 def conditional_bases(paths: DataFrame) -> DataFrame:
@@ -51,9 +56,9 @@ def conditional_tree(bases: DataFrame, rank: int, min_count: int) -> DataFrame:
 
 
 def unit_costs(paths: DataFrame) -> DataFrame:
-    """(rank, support, cost): the lengths of an item's prefixes, over all its transactions."""
+    """(rank, support, cost, cells): the lengths of an item's prefixes, over all its transactions, and as held."""
     rows = paths.select("weight", F.posexplode("path").alias("pos", "rank"))
-    return rows.groupBy("rank").agg(F.sum("weight").alias("support"), F.sum(F.col("pos").cast("long") * F.col("weight")).alias("cost"))
+    return rows.groupBy("rank").agg(F.sum("weight").alias("support"), F.sum(F.col("pos").cast("long") * F.col("weight")).alias("cost"), F.sum(F.col("pos").cast("long")).alias("cells"))
 
 
 def plan_shards(cost: dict[int, int], slots: int, factor: int = 8) -> dict[int, int]:
@@ -62,88 +67,53 @@ def plan_shards(cost: dict[int, int], slots: int, factor: int = 8) -> dict[int,
     return greedy_groups({r: c + 1 for r, c in cost.items()}, shards, "descending")
 
 
-def emit_shards(paths: DataFrame, plan: dict[int, int] | int, merge: bool = True) -> DataFrame:
-    """(shard, path, weight): each path once per shard it concerns, cut after that shard's last item."""
+def emit_shards(paths: DataFrame, plan: dict[int, int] | int, *by: str, skip: frozenset[int] = frozenset()) -> DataFrame:
+    """(shard, *by, path, weight): each path once per shard it concerns, cut after that shard's last item. Units
+    to ``skip`` and those without a shard concern none."""
     if isinstance(plan, int):
-        shard_of = lambda r: r % F.lit(plan)
+        shard_of = lambda r: F.when(r.isin(sorted(skip)), F.lit(-1)).otherwise(r % F.lit(plan)) if skip else r % F.lit(plan)
     else:
-        place = F.array(*(F.lit(plan.get(r, 0)) for r in range(1, max(plan, default=0) + 1)))
-        shard_of = lambda r: F.get(place, r - 1)
-    rows = paths.select("path", "weight", F.transform("path", shard_of).alias("of")).select("path", "weight", "of", F.explode(F.array_distinct("of")).alias("shard"))
+        place = F.array(*(F.lit(plan.get(r, -1)) for r in range(1, max(plan, default=0) + 1)))
+        shard_of = lambda r: F.coalesce(F.get(place, r - 1), F.lit(-1))
+    rows = paths.select(*by, "path", "weight", F.transform("path", shard_of).alias("of")).select(*by, "path", "weight", "of", F.explode(F.array_distinct("of")).alias("shard")).filter("shard >= 0")
     last = F.size("of") - F.array_position(F.reverse("of"), F.col("shard")) + 1
-    rows = rows.select("shard", F.slice("path", F.lit(1), last.cast("int")).alias("path"), "weight")
-    return compress(rows, "shard") if merge else rows
-
-
-def grow(base: Counter, min_count: int, suffix: tuple[int, ...], max_len: int | None) -> Iterator[tuple[tuple[int, ...], int]]:
-    """All frequent patterns that end in ``suffix``; base: weights of the paths before it."""
-    if max_len is not None and len(suffix) >= max_len:
-        return
-    support: Counter = Counter()
-    for path, w in base.items():
-        for r in path:
-            support[r] += w
-    frequent = {r for r, s in support.items() if s >= min_count}
-    if not frequent:
-        return
-    kept: Counter = Counter()
-    for path, w in base.items():
-        short = tuple(r for r in path if r in frequent)
-        if short:
-            kept[short] += w
-    chain = max(kept, key=len)
-    if all(p == chain[: len(p)] for p in kept):  # a single path: every combination, counted at its deepest item
-        room = len(chain) if max_len is None else min(len(chain), max_len - len(suffix))
-        for k in range(1, room + 1):
-            for chosen in combinations(chain, k):
-                yield chosen + suffix, support[chosen[-1]]
-        return
-    for r in sorted(frequent):
-        yield (r, *suffix), support[r]
-        below: Counter = Counter()
-        for path, w in kept.items():
-            k = bisect_left(path, r)
-            if 0 < k < len(path) and path[k] == r:
-                below[path[:k]] += w
-        yield from grow(below, min_count, (r, *suffix), max_len)
-
-
-def mine_shard(paths: list[list[int]], weights: list[int], own, min_count: int, max_len: int | None) -> Iterator[tuple[tuple[int, ...], int]]:
-    """The patterns of a shard's units; own tells whether a rank is one of them."""
-    bases: dict[int, Counter] = {}
-    totals: Counter = Counter()
-    for path, w in zip(paths, weights):
-        for k, r in enumerate(path):
-            if own(r):
-                totals[r] += w
-                if k:
-                    bases.setdefault(r, Counter())[tuple(path[:k])] += w
-    for r in sorted(totals):
-        if totals[r] >= min_count:
-            yield (r,), totals[r]
-            yield from grow(bases.get(r, Counter()), min_count, (r,), max_len)
-
-
-def _kernel(sharded: DataFrame, plan: dict[int, int] | int, min_count: int, max_len: int | None) -> DataFrame:
-    mine_one = mine_shard
-
-    def run(key, table):
+    return compress(rows.select("shard", *by, F.slice("path", F.lit(1), last.cast("int")).alias("path"), "weight"), "shard", *by)
+
+
+def _kernel(sharded: DataFrame, plan: dict[int, int] | int, skipped: set[int], min_count: int, max_len: int | None, tree: str | None) -> DataFrame:
+    """Every shard grown in one worker; patterns leave in batches as they are found."""
+    kernel_of = mine_shard
+    skip = np.array(sorted(skipped), np.int64)
+    units = None if isinstance(plan, int) else (np.array(list(plan), np.int64), np.array(list(plan.values()), np.int64))
+
+    def run(key: tuple[pa.Scalar, ...], batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shard = key[0].as_py()
-        paths = table.column("path").to_pylist()
-        own = None if isinstance(plan, int) else {r for r, s in plan.items() if s == shard}
-        out = list(mine_one(paths, table.column("weight").to_pylist(), (lambda r: r % plan == shard) if own is None else own.__contains__, min_count, max_len))
-        return pa.Table.from_arrays([pa.array([list(p) for p, _ in out], pa.list_(pa.int32())), pa.array([s for _, s in out], pa.int64())], names=GROWN.names)
+        table = pa.Table.from_batches(batches).combine_chunks()
+        paths = table.column("path").combine_chunks()
+        offsets = np.asarray(paths.offsets).astype(np.int64)
+        values = np.asarray(paths.values).astype(np.int64)[offsets[0] : offsets[-1]]
+
+        def owned(ranks: np.ndarray) -> np.ndarray:
+            mine = ranks % plan == shard if units is None else np.isin(ranks, units[0][units[1] == shard])
+            return mine & ~np.isin(ranks, skip)
+
+        found = kernel_of(values, offsets - offsets[0], table.column("weight").to_numpy(), table.column(tree).to_numpy() if tree else None, owned, min_count, max_len)
+        while part := list(islice(found, BATCH)):
+            yield pa.RecordBatch.from_arrays([pa.array([p for p, _ in part], pa.list_(pa.int32())), pa.array([n for _, n in part], pa.int64())], names=GROWN.names)
 
     return sharded.groupBy("shard").applyInArrow(run, GROWN)
 
 
-def grow_native(paths: DataFrame, min_count: int, max_len: int | None = None) -> DataFrame:
-    """(ranks, support) level by level: a pattern's rows are the prefixes before its first item."""
+def grow_native(paths: DataFrame, min_count: int, max_len: int | None = None, units: list[int] | None = None) -> DataFrame:
+    """(ranks, support) level by level: a pattern's rows are the prefixes before its first item. ``units``: only
+    the patterns whose least frequent item is one of these."""
     level = staged(paths.select(F.array().cast("array<int>").alias("ranks"), F.col("path").alias("prefix"), "weight").groupBy("ranks", "prefix").agg(F.sum("weight").alias("weight")))
     out = None
     size = 0
     while max_len is None or size < max_len:
         rows = level.select("ranks", "prefix", "weight", F.posexplode("prefix").alias("pos", "r"))
+        if units is not None and not size:
+            rows = rows.filter(F.col("r").isin(units))
         found = staged(rows.groupBy("ranks", "r").agg(F.sum("weight").alias("support")).filter(F.col("support") >= min_count))
         if found.isEmpty():
             break
@@ -155,19 +125,33 @@ def grow_native(paths: DataFrame, min_count: int, max_len: int | None = None) ->
     return out if out is not None else paths.sparkSession.createDataFrame([], GROWN)
 
 
-def decode(grown: DataFrame, flist: DataFrame) -> DataFrame:
-    """(pattern, k, support) with items ascending; the frequent items join as one broadcast row."""
-    names = flist.agg(F.sort_array(F.collect_list(F.struct("rank", "item"))).alias("names"))
-    items = F.transform("ranks", lambda r: F.get("names", r - 1)["item"])
-    return grown.crossJoin(F.broadcast(names)).select(pattern_text(items).alias("pattern"), F.size("ranks").cast("int").alias("k"), "support")
+def decode(grown: DataFrame, flist: DataFrame, n_frequent: int | None = None) -> DataFrame:
+    """(pattern, k, support) with items ascending. The frequent items join as one broadcast row; more than
+    BROADCAST_ITEMS of them join rank by rank."""
+    n = flist.count() if n_frequent is None else n_frequent
+    if n <= BROADCAST_ITEMS:
+        names = flist.agg(F.sort_array(F.collect_list(F.struct("rank", "item"))).alias("names"))
+        items = F.transform("ranks", lambda r: F.get("names", r - 1)["item"])
+        return grown.crossJoin(F.broadcast(names)).select(pattern_text(items).alias("pattern"), F.size("ranks").cast("int").alias("k"), "support")
+    rows = staged(grown.withColumn("id", F.monotonically_increasing_id())).select("id", "support", F.explode("ranks").alias("rank"))
+    named = rows.join(flist.select("rank", "item").hint("shuffle_hash"), "rank").groupBy("id").agg(F.collect_list("item").alias("items"), F.first("support").alias("support"))
+    return named.select(pattern_text("items").alias("pattern"), F.size("items").cast("int").alias("k"), "support")
 
 
-def mine_patterns(paths: DataFrame, flist: DataFrame, min_count: int, engine: str = "kernel", slots: int | None = None, max_len: int | None = None, merge: bool = True) -> DataFrame:
-    """All frequent patterns (pattern, k, support) of encoded paths."""
+def mine_patterns(paths: DataFrame, flist: DataFrame, min_count: int, engine: str = "kernel", slots: int | None = None, max_len: int | None = None, tree: str | None = None, unit_cells: int = UNIT_CELLS) -> DataFrame:
+    """All frequent patterns (pattern, k, support) of encoded paths. ``tree`` names a column of private trees,
+    whose paths are not merged with each other's. A unit with more than ``unit_cells`` prefix items is too large
+    for one worker and grows level by level in SQL instead."""
     rows = paths.filter(F.size("path") > 0)
     if engine == "native":
         return decode(grow_native(rows, min_count, max_len), flist)
     slots = paths.sparkSession.sparkContext.defaultParallelism if slots is None else slots
-    cost = {r[0]: r[2] for r in unit_costs(rows).limit(PLANNED_ITEMS + 1).collect()}
-    plan: dict[int, int] | int = plan_shards(cost, slots) if 0 < len(cost) <= PLANNED_ITEMS else max(1, slots * 8)
-    return decode(_kernel(emit_shards(rows, plan, merge), plan, min_count, max_len), flist)
+    units = unit_costs(rows).limit(PLANNED_ITEMS + 1).collect()
+    large = {r["rank"] for r in units if r["cells"] > unit_cells} if len(units) <= PLANNED_ITEMS else {r["rank"] for r in unit_costs(rows).filter(F.col("cells") > unit_cells).collect()}
+    cost = {r["rank"]: r["cost"] for r in units if r["rank"] not in large}
+    plan: dict[int, int] | int = plan_shards(cost, slots) if len(units) <= PLANNED_ITEMS else max(1, slots * 8)
+    by = (tree,) if tree else ()
+    grown = _kernel(emit_shards(rows, plan, *by, skip=frozenset(large)), plan, large, min_count, max_len, tree)
+    if large:
+        grown = grown.unionByName(grow_native(rows, min_count, max_len, sorted(large)))
+    return decode(grown, flist)

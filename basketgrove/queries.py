@@ -12,8 +12,9 @@ from basketgrove.functions.paths import register
 from basketgrove.functions.udtf import expand_patterns
 from basketgrove.operators import balance, baselines, chunks, encode, flist, metrics, mine, rules, tree
 from basketgrove.operators import transactions as t
-from basketgrove.plans.single_tree import Encoded, encode_all, histogram, route
+from basketgrove.plans.single_tree import Encoded, Partitioned, build_partitioned, encode_all, histogram, mine_partitioned, partition, route
 from basketgrove.plans.workloads import EXAMPLE, WORKLOADS
+from basketgrove.sources.staging import staged
 from basketgrove.sources.tables import table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -31,6 +32,12 @@ def _encoded(spark: SparkSession, d: str, name: str, support: Fraction | None =
     return encode_all(_tx(spark, d, name), support or w.support, ("slot",) if w.slot == "slot" else ())
 
 
+def _mined(spark: SparkSession, d: str, name: str, engine: str = "kernel") -> tuple[Encoded, DataFrame]:
+    """All patterns, from equal paths that are counted and staged once: two scans of the source."""
+    e = encode_all(_tx(spark, d, name), WORKLOADS[name].support, stage=True, merge=True)
+    return e, mine.mine_patterns(e.paths, e.flist, e.min_count, engine)
+
+
 def _slot(name: str):
     return F.expr(WORKLOADS[name].slot)
 
@@ -68,11 +75,7 @@ def query(key: str, oracle: str | None = None):
 
 def _pattern_queries() -> None:
     def patterns(name: str, engine: str) -> Query:
-        def f(spark: SparkSession, d: str) -> DataFrame:
-            e = _encoded(spark, d, name)
-            return mine.mine_patterns(encode.compress(e.paths), e.flist, e.min_count, engine)
-
-        return f
+        return lambda spark, d: _mined(spark, d, name, engine)[1]
 
     for name in WORKLOADS:
         sql = _sql(name, _PATTERNS + "SELECT pattern, k, support FROM patterns", recursive=True)
@@ -82,9 +85,8 @@ def _pattern_queries() -> None:
 
     def diff(name: str) -> Query:
         def f(spark: SparkSession, d: str) -> DataFrame:
-            e = _encoded(spark, d, name)
-            rows = encode.compress(e.paths)
-            return metrics.pattern_diff(mine.mine_patterns(rows, e.flist, e.min_count), mine.mine_patterns(rows, e.flist, e.min_count, "native"))
+            e, found = _mined(spark, d, name)
+            return metrics.pattern_diff(found, mine.mine_patterns(e.paths, e.flist, e.min_count, "native"))
 
         return f
 
@@ -96,8 +98,7 @@ _pattern_queries()
 
 
 def _brand_patterns(spark: SparkSession, d: str) -> tuple[Encoded, DataFrame]:
-    e = _encoded(spark, d, "basket_brand")
-    return e, mine.mine_patterns(encode.compress(e.paths), e.flist, e.min_count)
+    return _mined(spark, d, "basket_brand")
 
 
 def _brand_sql(body: str) -> str:
@@ -178,6 +179,27 @@ def tree_nodes(spark: SparkSession, d: str) -> DataFrame:
     return tree.build_tree(_encoded(spark, d, "basket_brand").paths).select(_text("prefix").alias("prefix"), "rank", "depth", "cnt")
 
 
+def _parts(spark: SparkSession, d: str, name: str) -> Partitioned:
+    return partition(_tx(spark, d, name), WORKLOADS[name].support, 7)
+
+
+for _key, _name in {"build_partitioned_tree": "basket_brand", "build_partitioned_tree_pages": "page_links"}.items():
+    QUERIES[_key] = lambda spark, d, name=_name: build_partitioned(_parts(spark, d, name)).select(_text("prefix").alias("prefix"), "rank", "depth", "cnt")
+    ORACLES[_key] = _sql(_name, _NODES + "SELECT array_to_string(prefix, '.') AS prefix, rank, depth, cnt FROM nodes")
+for _key, _name in {"patterns_partitioned": "basket_brand", "patterns_partitioned_user_day": "user_day", "patterns_partitioned_docs": "docs_big"}.items():
+    QUERIES[_key] = lambda spark, d, name=_name: mine_partitioned(_parts(spark, d, name))
+    ORACLES[_key] = _sql(_name, _PATTERNS + "SELECT pattern, k, support FROM patterns", recursive=True)
+
+
+@query("partition_even", _sql("basket_brand", "SELECT (SELECT n FROM m) AS n_tx, 7::BIGINT AS groups, true AS even"))
+def partition_even(spark: SparkSession, d: str) -> DataFrame:
+    """Cells are split until the groups are even: transactions in all groups, groups, and whether the fullest holds
+    no more than a tenth above its share."""
+    p = _parts(spark, d, "basket_brand")
+    held = p.routed.groupBy("grp").agg(F.sum("weight").alias("n"))
+    return held.agg(F.sum("n").alias("n_tx"), F.count("*").alias("groups"), (F.max("n") * 7 <= 1.1 * F.sum("n")).alias("even"))
+
+
 def _node_count(name: str) -> Query:
     return lambda spark, d: tree.node_count(_encoded(spark, d, name).paths)
 
@@ -311,22 +333,37 @@ def chunk_balance_by_n(spark: SparkSession, d: str) -> DataFrame:
 @query("balance_ablation", _sql("docs_big", _chunk_sql(10) + """, rr AS (SELECT 'round_robin' AS kind, (row_number() OVER (ORDER BY chunk DESC) - 1) % 7 AS g, n_tx FROM hist UNION ALL SELECT 'modulo', chunk % 7, n_tx FROM hist UNION ALL SELECT 'tid', tid % 7, 1 FROM ids)
 SELECT kind, g::INT AS grp, sum(n_tx)::BIGINT AS n_tx FROM rr GROUP BY kind, g"""))
 def balance_ablation(spark: SparkSession, d: str) -> DataFrame:
-    e = _encoded(spark, d, "docs_big")
-    hist = chunks.chunk_histogram(e.paths, 10)
-    place = F.row_number().over(Window.orderBy(F.desc("chunk"))) - 1
-    rows = hist.select(F.lit("round_robin").alias("kind"), (place % 7).cast("int").alias("grp"), "n_tx")
-    rows = rows.unionByName(hist.select(F.lit("modulo").alias("kind"), F.pmod("chunk", F.lit(7)).cast("int").alias("grp"), "n_tx"))
-    rows = rows.unionByName(e.paths.select(F.lit("tid").alias("kind"), F.pmod("tid", F.lit(7)).cast("int").alias("grp"), F.col("weight").alias("n_tx")))
+    e = encode_all(_tx(spark, d, "docs_big"), WORKLOADS["docs_big"].support, stage=True)
+    hist = staged(chunks.chunk_histogram(e.paths, 10))
+    cells = {r["chunk"]: r["n_tx"] for r in hist.collect()}
+    rows = e.paths.select(F.lit("tid").alias("kind"), F.pmod("tid", F.lit(7)).cast("int").alias("grp"), F.col("weight").alias("n_tx"))
+    for kind in ("round_robin", "modulo"):
+        plan = F.broadcast(balance.plan_frame(hist, balance.naive_groups(cells, 7, kind)))
+        rows = rows.unionByName(hist.join(plan, "chunk").select(F.lit(kind).alias("kind"), "grp", "n_tx"))
     return rows.groupBy("kind", "grp").agg(F.sum("n_tx").alias("n_tx"))
 
 
-@query("balance_grid", _sql("docs_big", _chunk_sql(12) + "SELECT g::INT AS groups, k::INT AS top_n, round((SELECT max(c) FROM (SELECT count(*) AS c FROM ch GROUP BY chunk >> (12 - k))) * g / (SELECT n FROM m)::DOUBLE, 6) AS least_max_over_mean FROM (VALUES (2), (3), (7), (15)) a(g), (VALUES (3), (10), (12)) b(k)"))
+_GRID = [(g, k, o) for g in (2, 3, 7, 15) for k in (3, 10, 12) for o in ("listed", "descending")]
+
+
+@query("balance_grid", _sql("docs_big", _chunk_sql(12) + f""", grid(g, k, o) AS (VALUES {', '.join(f"({g}, {k}, '{o}')" for g, k, o in _GRID)}),
+cells AS (SELECT k, chunk >> (12 - k) AS cell, sum(n_tx)::BIGINT AS n FROM hist, (VALUES (3), (10), (12)) v(k) GROUP BY ALL),
+queue AS MATERIALIZED (SELECT g, k, o, n, row_number() OVER (PARTITION BY g, k, o ORDER BY CASE WHEN o = 'listed' THEN 0 ELSE n END DESC, cell DESC) AS i FROM grid JOIN cells USING (k)),
+fold AS (SELECT g, k, o, 0::BIGINT AS i, list_transform(range(g), lambda x: 0::BIGINT) AS held FROM grid
+  UNION ALL SELECT f.g, f.k, f.o, q.i, list_transform(f.held, lambda v, j: CASE WHEN j = list_position(f.held, list_min(f.held)) THEN v + q.n ELSE v END) FROM fold f JOIN queue q ON q.g = f.g AND q.k = f.k AND q.o = f.o AND q.i = f.i + 1),
+done AS (SELECT g, k, o, arg_max(held, i) AS held FROM fold GROUP BY g, k, o)
+SELECT g::INT AS groups, k::INT AS top_n, o AS listing, (g * list_sum(list_transform(held, lambda v: v * v)) - list_sum(held) * list_sum(held))::BIGINT AS f_times_groups, round(list_max(held) * g / list_sum(held)::DOUBLE, 6) AS max_over_mean FROM done""", recursive=True))
 def balance_grid(spark: SparkSession, d: str) -> DataFrame:
-    """No grouping can be more even than its biggest chunk: that bound for every G and N."""
-    e = _encoded(spark, d, "docs_big")
-    big = chunk_balance_by_n(spark, d).select("top_n", "biggest").filter("top_n >= 3 and top_n <> 5")
-    grid = spark.createDataFrame([(2,), (3,), (7,), (15,)], "groups int").crossJoin(F.broadcast(big))
-    return grid.select("groups", "top_n", F.round(F.col("biggest") * F.col("groups") / F.lit(e.n), 6).alias("least_max_over_mean"))
+    """The greedy rule for every G, N and listing, on one histogram at N = 12: objective and max over mean."""
+    hist = histogram(_encoded(spark, d, "docs_big").paths, 12)
+    rows = []
+    for groups, top_n, listing in _GRID:
+        cells: dict[int, int] = {}
+        for chunk, n in hist.items():
+            cells[chunk >> (12 - top_n)] = cells.get(chunk >> (12 - top_n), 0) + n
+        held = balance.loads(balance.greedy_groups(cells, groups, listing), cells, groups)
+        rows.append((groups, top_n, listing, balance.squared_deviation(held)[0], round(max(held) * groups / sum(held), 6)))
+    return spark.createDataFrame(rows, "groups int, top_n int, listing string, f_times_groups long, max_over_mean double")
 
 
 # multi-tree and other baselines
@@ -432,8 +469,7 @@ def infrequent_items(spark: SparkSession, d: str) -> DataFrame:
 
 @query("patterns_containing", _sql("docs_small", _PATTERNS + "SELECT pattern, k, support FROM patterns WHERE list_contains(string_split(pattern, ','), 'de')", recursive=True))
 def patterns_containing(spark: SparkSession, d: str) -> DataFrame:
-    e = _encoded(spark, d, "docs_small")
-    return mine.mine_patterns(encode.compress(e.paths), e.flist, e.min_count).filter(F.array_contains(F.split("pattern", ","), "de"))
+    return _mined(spark, d, "docs_small")[1].filter(F.array_contains(F.split("pattern", ","), "de"))
 
 
 @query("top_item_matrix", _sql("basket_brand", "SELECT tid, list_contains(path, 1)::INT AS top_1, list_contains(path, 2)::INT AS top_2, list_contains(path, 3)::INT AS top_3 FROM paths"))
@@ -583,11 +619,7 @@ def rules_single_consequent(spark: SparkSession, d: str) -> DataFrame:
 
 def _cuts(spark: SparkSession, d: str) -> tuple[DataFrame, DataFrame]:
     """Patterns of the smaller text set, all conversations, and of all documents."""
-    out = []
-    for name in ("conv_tokens", "docs_big"):
-        e = _encoded(spark, d, name)
-        out.append(mine.mine_patterns(encode.compress(e.paths), e.flist, e.min_count).select("pattern"))
-    return out[0], out[1]
+    return _mined(spark, d, "conv_tokens")[1].select("pattern"), _mined(spark, d, "docs_big")[1].select("pattern")
 
 
 def _cut_sql(op: str) -> str:

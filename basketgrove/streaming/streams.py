@@ -55,9 +55,37 @@ def merged_weights(spark: SparkSession, path: str) -> DataFrame:
     return spark.read.parquet(path).groupBy("path").agg(F.sum("weight").alias("weight"))
 
 
-def top_item_drift(stream: DataFrame, n: int) -> DataFrame:
-    """(part, top, changed): emitted when the set of a part's n most frequent items changes, which is when
-    chunks must be planned anew. State is one count per item of the part."""
+def global_top_items(stream: DataFrame, n: int, item: Column, path: str, checkpoint: str):
+    """Append (batch, top, seen) below ``path`` whenever the set of the n most frequent items changes, which is when
+    chunks must be planned anew. The counts are the stream's own state, spread by item over all tasks; only the n
+    largest reach the driver. A batch that runs again replaces its own part."""
+
+    def write(batch: DataFrame, number: int) -> None:
+        spark = batch.sparkSession
+        top = batch.orderBy(F.desc("n"), "item").limit(n).collect()
+        now = ",".join(sorted(r["item"] for r in top if r["item"] is not None))
+        held = _tops(spark, path, number)
+        if now != held:
+            seen = batch.agg(F.sum("n")).first()[0] or 0
+            spark.createDataFrame([(number, now, int(seen))], "batch long, top string, seen long").coalesce(1).write.mode("overwrite").parquet(f"{path}/batch={number}")
+
+    counts = stream.groupBy(item.alias("item")).agg(F.count("*").alias("n"))
+    return counts.writeStream.outputMode("complete").foreachBatch(write).option("checkpointLocation", checkpoint).trigger(availableNow=True)
+
+
+def _tops(spark: SparkSession, path: str, before: int) -> str | None:
+    """The set that was reported last before a batch."""
+    root = spark._jvm.org.apache.hadoop.fs.Path(path)
+    if not root.getFileSystem(spark._jsc.hadoopConfiguration()).exists(root):
+        return None
+    last = spark.read.parquet(path).filter(F.col("batch") < before).orderBy(F.desc("batch")).first()
+    return last["top"] if last else None
+
+
+def top_item_drift(stream: DataFrame, n: int, item: Column | None = None, part: Column | None = None) -> DataFrame:
+    """(part, top, seen): emitted when the set of a part's n most frequent items changes. ``part`` deals the stream
+    (by default users in 64 parts), and each part's state is one count per item of its own; ``global_top_items``
+    looks at all parts together."""
     out = T.StructType([T.StructField("part", T.IntegerType()), T.StructField("top", T.StringType()), T.StructField("seen", T.LongType())])
     held = T.StructType([T.StructField("items", T.ArrayType(T.StringType())), T.StructField("counts", T.ArrayType(T.LongType())), T.StructField("top", T.StringType())])
 
@@ -72,5 +100,6 @@ def top_item_drift(stream: DataFrame, n: int) -> DataFrame:
         if now != top:
             yield pd.DataFrame({"part": [key[0]], "top": [now], "seen": [sum(total.values())]})
 
-    rows = stream.select(F.lit(0).cast("int").alias("part"), F.col("event_type").alias("item"))
+    part = F.pmod(F.xxhash64("user_id"), F.lit(64)) if part is None else part
+    rows = stream.select(part.cast("int").alias("part"), (F.col("event_type") if item is None else item).alias("item"))
     return rows.groupBy("part").applyInPandasWithState(step, out, held, "update", GroupStateTimeout.NoTimeout)

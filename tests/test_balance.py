@@ -23,6 +23,13 @@ def test_optimal_split_is_even_and_bounds_the_greedy_one():
     assert sorted(held) == [40, 40]
 
 
+def test_the_optimal_split_is_in_two_and_bounded():
+    with pytest.raises(ValueError, match="two groups"):
+        balance.greedy_groups(CELLS, 4, "optimal")
+    with pytest.raises(ValueError, match="too many"):
+        balance.optimal_two_way({c: 10**9 for c in range(100)})
+
+
 def test_greedy_bound_and_idle_groups():
     plan = balance.greedy_groups({1: 5, 2: 3}, 5, "descending")
     held = balance.loads(plan, {1: 5, 2: 3}, 5)

@@ -3,13 +3,14 @@ from collections import Counter
 from fractions import Fraction
 from itertools import combinations
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 from basketgrove.functions.paths import common_prefix, register
 from basketgrove.operators import baselines, chunks, encode, flist, metrics, mine, rules, tree
 from basketgrove.operators import transactions as t
-from basketgrove.plans.single_tree import build, encode_all, mine_all, route
+from basketgrove.plans.single_tree import build, build_partitioned, encode_all, mine_all, mine_partitioned, partition, route
 from basketgrove.plans.workloads import WORKLOADS
 
 TINY = "tid long, items array<string>"
@@ -68,6 +69,88 @@ def test_node_counts_and_disjoint_parts(spark, seed):
     assert depth_1 + sum(not p for p in paths) == e.n
 
 
+def counted(spark, tx):
+    """The same transactions, and a count of how often they were read."""
+    reads = spark.sparkContext.accumulator(0)
+
+    def run(batches):
+        for b in batches:
+            reads.add(b.num_rows)
+            yield b
+
+    return tx.mapInArrow(run, tx.schema), reads
+
+
+@pytest.mark.parametrize("way", ["mine_all", "partitioned", "tree"])
+def test_the_whole_method_reads_the_transactions_twice(spark, way):
+    rows = [list(set(r)) for r in random_rows(11) * 5]
+    tx, reads = counted(spark, spark.createDataFrame(list(enumerate(rows)), TINY))
+    if way == "mine_all":
+        assert as_dict(mine_all(tx, 3)) == brute(rows, 3)
+    else:
+        p = partition(tx, 3, 3)
+        if way == "partitioned":
+            assert as_dict(mine_partitioned(p)) == brute(rows, 3)
+        assert build_partitioned(p).count() > 0
+    assert reads.value == 2 * len(rows)
+
+
+@pytest.mark.parametrize("seed", range(3))
+def test_parts_of_the_tree_make_the_whole(spark, seed):
+    rows = [list(set(r)) for r in random_rows(seed + 20) * 3]
+    p = partition(spark.createDataFrame(list(enumerate(rows)), TINY), 4, 3, n=1 + seed)
+    whole = tree.build_tree(p.encoded.paths).select("prefix", "rank", "depth", "cnt")
+    parts = build_partitioned(p)
+    assert parts.exceptAll(whole).count() == 0 and whole.exceptAll(parts).count() == 0
+    assert sum(p.loads) == p.encoded.n == len(rows)
+    assert {r["grp"]: r["n"] for r in p.routed.groupBy("grp").agg(F.sum("weight").alias("n")).collect()} == {g: n for g, n in enumerate(p.loads) if n}
+    assert p.routed.select("cell", "grp").distinct().count() == len(p.plan)
+
+
+def test_units_too_large_for_a_worker_grow_in_sql(spark):
+    rows = random_rows(31)
+    e = encode_all(t.validate(spark.createDataFrame(list(enumerate(rows)), TINY)), 2)
+    for cells in (0, 12, 40):
+        assert as_dict(mine.mine_patterns(e.paths, e.flist, 2, unit_cells=cells)) == brute(rows, 2)
+    assert as_dict(mine.mine_patterns(e.paths, e.flist, 2, unit_cells=12, max_len=2)) == {p: s for p, s in brute(rows, 2).items() if p.count(",") < 2}
+
+
+def test_unplanned_shards_and_a_list_beyond_one_broadcast(spark, monkeypatch):
+    rows = random_rows(32)
+    e = encode_all(t.validate(spark.createDataFrame(list(enumerate(rows)), TINY)), 2)
+    monkeypatch.setattr(mine, "PLANNED_ITEMS", 3)
+    monkeypatch.setattr(mine, "BROADCAST_ITEMS", 0)
+    assert as_dict(mine.mine_patterns(e.paths, e.flist, 2)) == brute(rows, 2)
+    assert as_dict(mine.mine_patterns(e.paths, e.flist, 2, unit_cells=15)) == brute(rows, 2)
+
+
+def test_kernel_equals_brute_force_and_keeps_private_trees_apart(monkeypatch):
+    from basketgrove.operators import kernel
+
+    seen = []
+    merge = kernel.merged
+    monkeypatch.setattr(kernel, "MERGE_ROWS", 1)
+    monkeypatch.setattr(kernel, "merged", lambda m, w, tree: (lambda x: seen.append(len(x[1])) or x)(merge(m, w, tree)))
+    for seed in range(30):
+        rng = random.Random(seed)
+        paths = [sorted(rng.sample(range(1, 80 if seed % 5 == 0 else 9), rng.randint(0, 8))) for _ in range(rng.randint(1, 60))]
+        weights = [rng.randint(1, 3) for _ in paths]
+        want = Counter()
+        for p, w in zip(paths, weights):
+            for k in range(1, len(p) + 1):
+                for c in combinations(p, k):
+                    want[c] += w
+        least = rng.randint(1, 6)
+        values, offsets = np.array([r for p in paths for r in p], np.int64), np.cumsum([0, *map(len, paths)])
+        sizes = {}
+        for trees in (None, np.arange(len(paths)) % 4):
+            seen.clear()
+            got = dict(kernel.mine_shard(values, offsets, np.array(weights), trees, lambda r: r % 2 == seed % 2, least, None))
+            assert got == {p: s for p, s in want.items() if s >= least and p[-1] % 2 == seed % 2}
+            sizes[trees is None] = sum(seen)
+        assert sizes[False] >= sizes[True]
+
+
 def test_worked_example(spark):
     e = encode_all(WORKLOADS["example"].make(spark, ""), 10, stage=True)
     assert [(r["item"], r["support"]) for r in e.flist.orderBy("rank").collect()] == [("A", 42), ("B", 35), ("C", 33)]
@@ -174,7 +257,7 @@ def test_text_workloads_hold_every_document(spark, tmp_path):
 
 def test_serial_baseline_is_one_shard(spark, monkeypatch):
     plans, emit = [], mine.emit_shards
-    monkeypatch.setattr(mine, "emit_shards", lambda rows, plan, *a: plans.append(plan) or emit(rows, plan, *a))
+    monkeypatch.setattr(mine, "emit_shards", lambda rows, plan, *a, **k: plans.append(plan) or emit(rows, plan, *a, **k))
     rows = random_rows(3)
     e = encode_all(spark.createDataFrame(list(enumerate([list(set(r)) for r in rows])), TINY), 2)
     assert as_dict(baselines.serial_patterns(e.paths, e.flist, 2)) == brute(rows, 2)
