@@ -60,5 +60,41 @@ def task_skew(df: DataFrame) -> DataFrame:
     return df.groupBy(F.spark_partition_id().alias("part")).agg(F.count("*").alias("n_rows"))
 
 
-def shuffle_exchanges(df: DataFrame) -> int:
-    return df._jdf.queryExecution().executedPlan().toString().count("Exchange hashpartitioning")
+def last_stage(spark) -> int:
+    """The number of the newest stage so far; -1 before the first."""
+    return max((s["stage"] for s in stage_metrics(spark, -1)), default=-1)
+
+
+def stage_metrics(spark, after: int) -> list[dict]:
+    """What the scheduler measured for the stages that ended after stage ``after``: tasks, their seconds (all, longest,
+    median), source and shuffle rows and bytes."""
+    sc, gateway = spark.sparkContext._jsc.sc(), spark.sparkContext._gateway
+    sc.listenerBus().waitUntilEmpty()
+    store = sc.statusStore()
+    stages = store.stageList(None, False, False, gateway.new_array(gateway.jvm.double, 0), gateway.jvm.java.util.ArrayList())
+    quantiles = gateway.new_array(gateway.jvm.double, 2)
+    quantiles[0], quantiles[1] = 0.5, 1.0
+    out = []
+    for k in range(stages.length()):
+        s = stages.apply(k)
+        if s.stageId() <= after or s.status().toString() != "COMPLETE":
+            continue
+        summary = store.taskSummary(s.stageId(), s.attemptId(), quantiles)
+        times = summary.get().executorRunTime() if summary.isDefined() else None
+        out.append({
+            "stage": s.stageId(), "tasks": s.numTasks(), "seconds": s.executorRunTime() / 1e3,
+            "median_s": times.apply(0) / 1e3 if times else 0.0, "longest_s": times.apply(1) / 1e3 if times else 0.0,
+            "input_rows": s.inputRecords(), "shuffle_bytes": s.shuffleWriteBytes(), "shuffle_rows": s.shuffleWriteRecords(),
+        })
+    return sorted(out, key=lambda s: s["stage"])
+
+
+def queue_overhead(stages: list[dict]) -> dict[str, int]:
+    """What routing costs here instead of queue locks: rows and bytes that went through shuffles."""
+    return {"shuffle_rows": sum(s["shuffle_rows"] for s in stages), "shuffle_bytes": sum(s["shuffle_bytes"] for s in stages)}
+
+
+def stage_skew(stages: list[dict]) -> float:
+    """Longest over mean task seconds of the stage that took the most time."""
+    s = max(stages, key=lambda s: s["seconds"], default=None)
+    return s["longest_s"] * s["tasks"] / s["seconds"] if s and s["seconds"] else 1.0
