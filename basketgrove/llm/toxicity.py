@@ -48,12 +48,13 @@ def words_of(raw: bytes) -> list[bytes]:
 
 
 def char_grams(words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
-    """Hashed trigrams of all words, each between two blanks, and where each word's begin."""
+    """Hashed trigrams of all words, each between two blanks, and where each word's begin: as many as it has bytes."""
     b = np.frombuffer(b" " + b" ".join(words) + b"  ", np.uint8)
     g = b[:-2].astype(np.uint32) | b[1:-1].astype(np.uint32) << np.uint32(8) | b[2:].astype(np.uint32) << np.uint32(16)
     sizes = np.array([len(w) for w in words], np.int64)
-    starts = np.concatenate([[0], np.cumsum(sizes + 1)[:-1]])
-    return (g * np.uint32(2654435761)) >> np.uint32(32 - 13), starts
+    own = np.ones(len(g), bool)
+    own[np.cumsum(sizes + 1) - 1] = False  # from a word's last byte into the next word
+    return (g[own] * np.uint32(2654435761)) >> np.uint32(32 - 13), np.cumsum(sizes) - sizes
 
 
 def window_starts(n: int) -> list[int]:
@@ -79,9 +80,8 @@ class GatedReader:
     def embed(self, words: list[bytes]) -> tuple[np.ndarray, tuple]:
         ids = np.array([self.vocab.get(w, 0) for w in words], np.int64)
         grams, starts = char_grams(words)
-        last = np.append(starts[1:], starts[-1] + len(words[-1]) + 1)
-        total = np.add.reduceat(self.p["char"][grams], starts, axis=0) if len(words) else np.zeros((0, D_CHAR), np.float32)
-        sizes = (np.minimum(last, len(grams)) - starts).astype(np.float32)[:, None]
+        total = np.add.reduceat(self.p["char"][grams], starts, axis=0)
+        sizes = np.diff(starts, append=len(grams)).astype(np.float32)[:, None]
         return np.concatenate([self.p["word"][ids], total / np.sqrt(sizes)], 1), (ids, grams, starts, sizes)
 
     def _read(self, gates: np.ndarray, u: np.ndarray, mask: np.ndarray, order: range, keep: bool):
