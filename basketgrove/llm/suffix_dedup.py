@@ -25,6 +25,9 @@ moving text that occurs once.
    are merged by interleave refinement, and the intervals of rows with a common
    prefix of LENGTH bytes are the repeats. A home too large for one merge goes
    on with what its strings so far hold once, as one more shard of the next.
+   Keys that more than ``SPREAD`` blocks hold have a home of their own, and
+   their strings meet in rounds: those of some SPREAD blocks first, and what
+   these hold once then. So no task's share grows with the number of blocks.
 5. The spans go back to their blocks, where the bytes are cut.
 
 There is one way through for rare and for frequent passages, and no hash
@@ -63,6 +66,8 @@ BUCKET_BYTES, MERGE_BYTES, TASK_BYTES = 16 << 20, 3 << 20, 32 << 20
 SHARDS = 8
 #: Bytes of a home row that are one home.
 HOME_BITS = 12
+#: Blocks whose strings of a frequent key meet at once.
+SPREAD = 64
 #: Keys that a task holds at once.
 MOST_KEYS = 4_000_000
 _ROW = "basketgrove_row"
@@ -317,7 +322,7 @@ def _shared_anchors(docs: DataFrame, text: str, length: int, n_buckets: int) ->
     return _tables(docs, text, of_slice, n_buckets, join).groupBy("bucket").applyInArrow(run, _REPLY)
 
 
-def _homes(docs: DataFrame, text: str, length: int, n_buckets: int, shared: str) -> DataFrame:
+def _homes(docs: DataFrame, text: str, length: int, n_buckets: int, shared: str, spread: int) -> DataFrame:
     """Per block the keys that two or more rows hold, and the home of each."""
     bits, spot = np.uint64(21), np.uint64((1 << 20) - 1)  # of a row's hash below: which part of the row, and whether more rows hold the key
     answers = _Answers(shared, np.bool_)
@@ -345,16 +350,28 @@ def _homes(docs: DataFrame, text: str, length: int, n_buckets: int, shared: str)
     def run(table: pa.Table) -> pa.Table:
         def pick(homes, edges):
             low, many = least(homes, edges)
-            return many, low
+            # a block sends a key once, so a run is as long as the number of its blocks; the last bit tells frequent keys
+            return many, low | (np.diff(edges, append=len(homes)) > spread).astype(np.uint64)
 
         return _replies(table, np.uint64, np.uint64, pick)
 
     return _tables(docs, text, of_slice, n_buckets, join).groupBy("bucket").applyInArrow(run, _REPLY)
 
 
+_SPANS = T.StructType([T.StructField("row", T.LongType()), T.StructField("start", T.IntegerType()), T.StructField("stop", T.IntegerType())])
 _FOUND = T.StructType([T.StructField("home", T.LongType()), T.StructField("doc_id", T.LongType()), T.StructField("row", T.LongType()), T.StructField("start", T.IntegerType()), T.StructField("stop", T.IntegerType()), T.StructField("string", T.BinaryType())])
 
 
+def _span_rows(row: np.ndarray, start: np.ndarray, stop: np.ndarray) -> Iterator[pa.RecordBatch]:
+    none = [None] * len(row)
+    yield from _rows(_FOUND.names, [(row, pa.int64()), (none, pa.int64()), (row, pa.int64()), (start, pa.int32()), (stop, pa.int32()), (none, pa.binary())], 100_000)
+
+
+def _string_rows(home: np.ndarray, ids: np.ndarray, row: np.ndarray, start: np.ndarray, strings: list[bytes]) -> Iterator[pa.RecordBatch]:
+    stop = start + np.array([len(s) for s in strings], np.int64)
+    yield from _rows(_FOUND.names, [(home, pa.int64()), (ids, pa.int64()), (row, pa.int64()), (start, pa.int32()), (stop, pa.int32()), (strings, pa.binary())], 20_000)
+
+
 def _runs(row: np.ndarray, low: np.ndarray, high: np.ndarray, home: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Join ranges that follow each other: which is the first of each run, and its first and last start."""
     new = np.ones(len(row), bool)
@@ -393,14 +410,12 @@ def _strings(docs: DataFrame, text: str, length: int, n_buckets: int, shared: st
         at = np.concatenate([h["at"] + b for h, b in zip(held, base)])
         gone = sent_once(key, ids, at, high - low + length, _view(raw + bytes(8)), length)
         first, a, b = _runs(row[gone], low[gone], high[gone])
-        row_of, n = row[gone][first], len(first)
-        names = _FOUND.names
-        yield from _rows(names, [(row_of, pa.int64()), ([None] * n, pa.int64()), (row_of, pa.int64()), (a, pa.int32()), (b + length, pa.int32()), ([None] * n, pa.binary())], 100_000)
+        yield from _span_rows(row[gone][first], a, b + length)
         key, home, row, ids, low, high, at = (x[~gone] for x in (key, home, row, ids, low, high, at))
         first, a, b = _runs(row, low, high, home)
         begin = at[first]
         strings = [raw[x:y] for x, y in zip(begin.tolist(), (begin + (b - a) + length).tolist())]
-        yield from _rows(names, [(home[first].view(np.int64), pa.int64()), (ids[first], pa.int64()), (row[first], pa.int64()), (a, pa.int32()), (b + length, pa.int32()), (strings, pa.binary())], 20_000)
+        yield from _string_rows(home[first].view(np.int64), ids[first], row[first], a, strings)
 
     def run(batches):
         held: list[dict] = []
@@ -425,37 +440,35 @@ def _strings(docs: DataFrame, text: str, length: int, n_buckets: int, shared: st
     return docs.select(_ROW, "doc_id", text).mapInArrow(run, _FOUND)
 
 
-_SPANS = T.StructType([T.StructField("row", T.LongType()), T.StructField("start", T.IntegerType()), T.StructField("stop", T.IntegerType())])
-
-
 class _Home:
-    """Strings in order of home and id, merged some megabytes at a time."""
+    """Strings in order of their place and id, merged some megabytes at a time. Of frequent keys, where this is not
+    the ``last`` round, what no smaller id holds here leaves as strings again."""
 
-    def __init__(self, length: int, budget: int):
-        self.length, self.budget, self.size = length, budget, 0
+    def __init__(self, length: int, budget: int, last: bool):
+        self.length, self.budget, self.last, self.size = length, budget, last, 0
         self.strings: list[bytes] = []
-        self.parts: list[tuple[np.ndarray, ...]] = []  # home, id, row, start
+        self.parts: list[tuple[np.ndarray, ...]] = []  # place, home, id, row, start
 
-    def add(self, home, ids, row, start, strings: list[bytes]) -> Iterator[pa.RecordBatch]:
+    def add(self, place, home, ids, row, start, strings: list[bytes]) -> Iterator[pa.RecordBatch]:
         ends = np.cumsum([len(s) for s in strings])
         a = 0
         while a < len(strings):
             b = max(a + 1, int(np.searchsorted(ends, (ends[a - 1] if a else 0) + self.budget - self.size, "right")))
             self.strings += strings[a:b]
-            self.parts.append((home[a:b], ids[a:b], row[a:b], start[a:b]))
+            self.parts.append((place[a:b], home[a:b], ids[a:b], row[a:b], start[a:b]))
             self.size += int(ends[b - 1] - (ends[a - 1] if a else 0))
             a = b
             if self.size >= self.budget or a < len(strings):
                 yield from self.settle()
 
-    def settle(self) -> Iterator[pa.RecordBatch]:
+    def settle(self, over: bool = False) -> Iterator[pa.RecordBatch]:
+        """Merge what is held; ``over``: nothing follows."""
         if not self.strings:
             return
-        home, ids, row, start = (np.concatenate(x) for x in zip(*self.parts))
+        place, home, ids, row, start = (np.concatenate(x) for x in zip(*self.parts))
         n, sizes = self.length, np.array([len(s) for s in self.strings], np.int64)
         begin = np.cumsum(sizes) - sizes
-        shards = (row >> 33) % SHARDS
-        hit = bwt.repeats(self.strings, ids, shards, n)
+        hit = bwt.repeats(self.strings, ids, (row >> 33) % SHARDS, n)
         string = np.repeat(np.arange(len(sizes)), sizes)
 
         def stretches(marked):
@@ -467,47 +480,71 @@ class _Home:
             of = string[at[edges]]
             return of, at[edges] - begin[of], at[np.append(edges[1:], len(at)) - 1] - begin[of] if len(edges) else at
 
+        def strings_of(chosen):
+            """What the chosen strings hold that no smaller id does."""
+            marked = chosen[string] & ~hit
+            marked[(begin + sizes)[string] - np.arange(len(string)) < n] = False
+            of, first, last = stretches(marked)
+            return of, first, [self.strings[k][a : b + n] for k, a, b in zip(of.tolist(), first.tolist(), last.tolist())]
+
         of, first, last = stretches(hit)
-        yield from _rows(_SPANS.names, [(row[of], pa.int64()), (start[of] + first, pa.int32()), (start[of] + last + n, pa.int32())], 100_000)
-        # the last home may go on: its windows that no smaller id holds meet those of larger ids
-        goes_on = (home == home[-1])[string] & ~hit
-        goes_on[(begin + sizes)[string] - np.arange(len(string)) < n] = False
-        of, first, last = stretches(goes_on)
-        self.strings = [self.strings[k][a : b + n] for k, a, b in zip(of.tolist(), first.tolist(), last.tolist())]
-        self.parts = [(home[of], ids[of], row[of], start[of] + first)]
-        # a home with much that differs: the rest still comes in parts of half the budget
+        yield from _span_rows(row[of], start[of] + first, start[of] + last + n)
+        # the last place may go on: its windows that no smaller id holds meet those of larger ids
+        goes_on = (place == place[-1]) & (not over)
+        if not self.last:
+            of, first, strings = strings_of(~goes_on & ((home & 1) == 1))
+            yield from _string_rows(home[of], ids[of], row[of], start[of] + first, strings)
+        of, first, self.strings = strings_of(goes_on)
+        self.parts = [(place[of], home[of], ids[of], row[of], start[of] + first)]
+        # a place with much that differs: the rest still comes in parts of half the budget
         self.size = min(sum(map(len, self.strings)), self.budget // 2)
 
 
-def _spans(found: DataFrame, length: int, budget: int) -> DataFrame:
-    """All spans, in one exchange by home."""
+def _met(found: DataFrame, length: int, budget: int, salts: int) -> DataFrame:
+    """One round: an exchange by home (and salt, if there are several), and the merges."""
+    salt = F.pmod(F.shiftright("row", 33), F.lit(salts))
+    place = F.when((F.col("home").bitwiseAND(1) == 1) & F.col("string").isNotNull(), F.xxhash64("home", salt)).otherwise(F.col("home")) if salts > 1 else F.col("home")
 
     def run(batches):
-        held = _Home(length, budget)
+        held = _Home(length, budget, salts == 1)
         for batch in batches:
             table = pa.Table.from_batches([batch])
             through = table.filter(table.column("string").is_null())
             if through.num_rows:
-                yield from through.select(_SPANS.names).to_batches()
+                yield from through.select(_FOUND.names).to_batches()
             own = table.filter(table.column("string").is_valid())
             if own.num_rows:
-                yield from held.add(*(own.column(c).to_numpy() for c in ("home", "doc_id", "row", "start")), own.column("string").to_pylist())
-        yield from held.settle()
+                yield from held.add(*(own.column(c).to_numpy() for c in ("place", "home", "doc_id", "row", "start")), own.column("string").to_pylist())
+        yield from held.settle(over=True)
+
+    return found.withColumn("place", place).repartition("place").sortWithinPartitions("place", "doc_id").mapInArrow(run, _FOUND)
+
 
-    return found.repartition("home").sortWithinPartitions("home", "doc_id").mapInArrow(run, _SPANS)
+def _spans(found: DataFrame, length: int, budget: int, n_blocks: int, spread: int) -> DataFrame:
+    """All spans (row, start, stop), in one exchange by home, and more rounds for keys of very many blocks."""
+    parts = []
+    while n_blocks > spread:
+        n_blocks = -(-n_blocks // spread)
+        met = materialise(_met(found, length, budget, max(n_blocks, 2)))
+        parts.append(met.filter("string is null"))
+        found = met.filter("string is not null")
+    out = _met(found, length, budget, 1)
+    for p in parts:
+        out = out.unionByName(p)
+    return out.select(*_SPANS.names)
 
 
-def repeats(docs: DataFrame, text: str = "text", length: int = LENGTH, merge_bytes: int = MERGE_BYTES) -> tuple[DataFrame, str]:
+def repeats(docs: DataFrame, text: str = "text", length: int = LENGTH, merge_bytes: int = MERGE_BYTES, spread: int = SPREAD) -> tuple[DataFrame, str]:
     """The documents as numbered blocks, and the place of the spans to cut by block."""
     if length < ANCHOR + 16:
         raise ValueError(f"passages have {ANCHOR + 16} bytes or more")
     kept = materialise(docs.withColumn(_ROW, F.monotonically_increasing_id()))
-    size = kept.agg(F.sum(F.octet_length(text))).first()[0] or 0
+    size, newest = (x or 0 for x in kept.agg(F.sum(F.octet_length(text)), F.max(_ROW)).first())
     n_buckets = max(256, int(size * 0.06 * 12 / BUCKET_BYTES))  # about 0.06 anchors a byte, and 8 bytes each on average
     numbered = kept.withColumn("doc_id", F.col("doc_id").cast("long"))
     shared = _to_blocks(_shared_anchors(numbered, text, length, n_buckets))
-    homes = _to_blocks(_homes(numbered, text, length, n_buckets, shared))
-    spans = _spans(_strings(numbered, text, length, n_buckets, shared, homes), length, merge_bytes)
+    homes = _to_blocks(_homes(numbered, text, length, n_buckets, shared, spread))
+    spans = _spans(_strings(numbered, text, length, n_buckets, shared, homes), length, merge_bytes, (newest >> 33) + 1, spread)
     return kept, _to_blocks(spans.withColumn("block", F.shiftright("row", 33)))
 
 
@@ -551,9 +588,9 @@ def remaining(raw: bytes, spans: list[int]) -> bytes:
 MARKED = T.StructType([T.StructField("doc_id", T.LongType()), T.StructField("n_bytes", T.LongType()), T.StructField("n_removed", T.LongType()), T.StructField("n_spans", T.LongType()), T.StructField("kept_sha256", T.StringType())])
 
 
-def mark(docs: DataFrame, text: str = "text", length: int = LENGTH, merge_bytes: int = MERGE_BYTES) -> DataFrame:
+def mark(docs: DataFrame, text: str = "text", length: int = LENGTH, merge_bytes: int = MERGE_BYTES, spread: int = SPREAD) -> DataFrame:
     """What ``cut`` would do: bytes, bytes removed, removed runs, and a digest of what remains."""
-    numbered, spans = repeats(docs, text, length, merge_bytes)
+    numbered, spans = repeats(docs, text, length, merge_bytes, spread)
 
     def run(batches):
         for part, texts in _cutting(batches, text, spans):
@@ -563,9 +600,9 @@ def mark(docs: DataFrame, text: str = "text", length: int = LENGTH, merge_bytes:
     return numbered.select(F.col("doc_id").cast("long").alias("doc_id"), _ROW, text).mapInArrow(run, MARKED)
 
 
-def cut(docs: DataFrame, text: str = "text", length: int = LENGTH, merge_bytes: int = MERGE_BYTES) -> DataFrame:
+def cut(docs: DataFrame, text: str = "text", length: int = LENGTH, merge_bytes: int = MERGE_BYTES, spread: int = SPREAD) -> DataFrame:
     """The documents without their repeated passages; every document stays, with the input's columns."""
-    numbered, spans = repeats(docs, text, length, merge_bytes)
+    numbered, spans = repeats(docs, text, length, merge_bytes, spread)
     columns = docs.columns
 
     def run(batches):

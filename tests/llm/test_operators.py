@@ -489,13 +489,13 @@ def removed_by_brute_force(rows, n=50):
     return Counter(out)
 
 
-@pytest.mark.parametrize("merge_bytes", [suffix_dedup.MERGE_BYTES, 700])
-def test_suffix_dedup_equals_brute_force(spark, texts, merge_bytes):
+@pytest.mark.parametrize(("merge_bytes", "spread"), [(suffix_dedup.MERGE_BYTES, suffix_dedup.SPREAD), (700, 64), (700, 2), (suffix_dedup.MERGE_BYTES, 3)])
+def test_suffix_dedup_equals_brute_force(spark, texts, merge_bytes, spread):
     rng = random.Random(1)
     passage = " ".join(rng.choice("lorem ipsum dolor sit amet ät".split()) for _ in range(40))
     rows = [*ODD[:-1], (9, "ab" * 400), (10, "x" + "ab" * 300), *texts[:60], *((2000 + k, f"{rng.random()} {passage} {rng.random()} tail") for k in range(12))]
     rows += [(2003, f"another text of one id {passage}"), (2003, passage[20:] + " and so on"), (1999, passage[:120] + passage[60:] * 2)]
-    got = suffix_dedup.mark(spark.createDataFrame(rows, DOCS).repartition(4), merge_bytes=merge_bytes).collect()
+    got = suffix_dedup.mark(spark.createDataFrame(rows, DOCS).repartition(9), merge_bytes=merge_bytes, spread=spread).collect()
     assert Counter(tuple(r) for r in got) == removed_by_brute_force(rows)
 
 
