@@ -107,4 +107,4 @@ def objective(held: DataFrame) -> DataFrame:
     """f of (grp, n_tx) loads: f_times_groups exactly (38 digits), f and max over mean rounded to 6."""
     n, s, q = F.count("*"), F.sum("n_tx"), F.sum(F.col("n_tx").cast("decimal(19,0)") * F.col("n_tx").cast("decimal(19,0)"))
     exact = (n * q - s.cast("decimal(19,0)") * s.cast("decimal(19,0)")).cast("decimal(38,0)")
-    return held.agg(exact.cast("long").alias("f_times_groups"), F.round(exact.cast("double") / n, 6).alias("f"), F.round(F.max("n_tx") * n / s, 6).alias("max_over_mean"))
+    return held.agg(exact.alias("f_times_groups"), F.round(exact.cast("double") / n, 6).alias("f"), F.round(F.max("n_tx") * n / s, 6).alias("max_over_mean"))

@@ -2,8 +2,10 @@
 
 from __future__ import annotations
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql.pandas.types import to_arrow_type
 
 from basketgrove.functions.paths import chunk_key, common_prefix, prefixes
 from basketgrove.operators.encode import compress
@@ -16,6 +18,58 @@ def build_tree(paths: DataFrame, *by: str) -> DataFrame:
     return nodes.select(*by, "prefix", F.element_at("prefix", -1).alias("rank"), F.size("prefix").alias("depth"), "cnt")
 
 
+_NODE = "{by}prefix array<int>, rank int, depth int, cnt long"
+
+
+def build_streamed(paths: DataFrame, *by: str) -> DataFrame:
+    """(*by, prefix, rank, depth, cnt) from paths that are already in the partition of their ``by``: each partition is
+    sorted, and one pass over it holds the current path only. A node leaves when the next path parts from it, so
+    paths of any length cost their own length, not its square, and only paths are shuffled. A node that lies in
+    several partitions leaves each of them with its part of the count."""
+    schema = paths.select(*by).schema.fields
+
+    def run(batches):
+        last_key: tuple = ()
+        path: list[int] = []  # the current path, and the count of each of its nodes so far
+        counts: list[int] = []
+        out: list[tuple] = []
+
+        def close(depth: int) -> None:
+            while len(path) > depth:
+                out.append((*last_key, path[:], path[-1], len(path), counts.pop()))
+                path.pop()
+
+        def batch() -> pa.RecordBatch:
+            columns = list(zip(*out)) if out else [()] * (len(by) + 4)
+            kinds = [*(to_arrow_type(f.dataType) for f in schema), pa.list_(pa.int32()), pa.int32(), pa.int32(), pa.int64()]
+            made = pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds)], names=[*by, "prefix", "rank", "depth", "cnt"])
+            out.clear()
+            return made
+
+        for b in batches:
+            keys = list(zip(*(b.column(c).to_pylist() for c in by))) if by else [()] * b.num_rows
+            for key, new, weight in zip(keys, b.column("path").to_pylist(), b.column("weight").to_pylist()):
+                same = 0
+                if key == last_key:
+                    top = min(len(path), len(new))
+                    while same < top and path[same] == new[same]:
+                        same += 1
+                close(same)
+                last_key = key
+                for k in range(same):
+                    counts[k] += weight
+                path += new[same:]
+                counts += [weight] * (len(new) - same)
+                if len(out) >= 20_000:
+                    yield batch()
+        close(0)
+        yield batch()
+
+    kept = "".join(f"{f.name} {f.dataType.simpleString()}, " for f in schema)
+    rows = paths.filter(F.size("path") > 0).select(*by, "path", "weight").sortWithinPartitions(*by, "path")
+    return rows.mapInArrow(run, _NODE.format(by=kept))
+
+
 def node_count(paths: DataFrame, n: int = 10) -> DataFrame:
     """The number of nodes without making them: in path order a path adds what it doesn't share with its
     predecessor. Parts are the chunks, which share only nodes of the top n items; those are counted from

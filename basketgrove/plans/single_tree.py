@@ -82,10 +82,17 @@ def partition(tx: DataFrame, support: int | str | Fraction, groups: int, n: int
     return Partitioned(e, n, plan, balance.loads(plan, cells, groups), staged(route(celled, plan, n, groups, "cell")))
 
 
-def build_partitioned(p: Partitioned) -> DataFrame:
+def build_partitioned(p: Partitioned, engine: str = "native") -> DataFrame:
     """All nodes (prefix, rank, depth, cnt) of the one tree. Below the items that its cell looks at, a node lies in
-    one cell and so in one group, and needs no lock and no merge; the few above are summed over the cells."""
-    nodes = tree.build_tree(p.routed, "grp", "cell")
+    one cell and so in one group, and needs no lock and no merge; the few above are summed over the cells.
+    ``engine``: native makes every prefix of every path in SQL; streamed sorts each group once and passes over it,
+    which suits long paths."""
+    if engine == "streamed":
+        groups = max(p.plan.values(), default=0) + 1
+        placed = p.routed.repartitionById(groups, F.col("grp")) if hasattr(p.routed, "repartitionById") else p.routed.repartition("grp")
+        nodes = tree.build_streamed(placed, "cell")
+    else:
+        nodes = tree.build_tree(p.routed, "grp", "cell")
     looked_at = (F.length("cell") - F.length(F.translate("cell", "/", "")) + 1) * p.n
     below = nodes.filter(F.col("rank") > looked_at).select("prefix", "rank", "depth", "cnt")
     above = nodes.filter(F.col("rank") <= looked_at).groupBy("prefix").agg(F.first("rank").alias("rank"), F.first("depth").alias("depth"), F.sum("cnt").alias("cnt"))

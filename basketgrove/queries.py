@@ -9,6 +9,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from basketgrove.functions.paths import register
+from basketgrove.functions.udaf import squared_deviation
 from basketgrove.functions.udtf import expand_patterns
 from basketgrove.operators import balance, baselines, chunks, encode, flist, metrics, mine, rules, tree
 from basketgrove.operators import transactions as t
@@ -186,6 +187,8 @@ def _parts(spark: SparkSession, d: str, name: str) -> Partitioned:
 for _key, _name in {"build_partitioned_tree": "basket_brand", "build_partitioned_tree_pages": "page_links"}.items():
     QUERIES[_key] = lambda spark, d, name=_name: build_partitioned(_parts(spark, d, name)).select(_text("prefix").alias("prefix"), "rank", "depth", "cnt")
     ORACLES[_key] = _sql(_name, _NODES + "SELECT array_to_string(prefix, '.') AS prefix, rank, depth, cnt FROM nodes")
+QUERIES["build_partitioned_tree_streamed"] = lambda spark, d: build_partitioned(_parts(spark, d, "basket_brand"), "streamed").select(_text("prefix").alias("prefix"), "rank", "depth", "cnt")
+ORACLES["build_partitioned_tree_streamed"] = ORACLES["build_partitioned_tree"]
 for _key, _name in {"patterns_partitioned": "basket_brand", "patterns_partitioned_user_day": "user_day", "patterns_partitioned_docs": "docs_big"}.items():
     QUERIES[_key] = lambda spark, d, name=_name: mine_partitioned(_parts(spark, d, name))
     ORACLES[_key] = _sql(_name, _PATTERNS + "SELECT pattern, k, support FROM patterns", recursive=True)
@@ -302,7 +305,12 @@ def group_loads(spark: SparkSession, d: str) -> DataFrame:
 
 @query("balance_objective", _sql("docs_big", _chunk_sql(10) + _greedy_sql("descending", 7) + _LOADS + "SELECT (count(*) * sum(n_tx * n_tx) - sum(n_tx) * sum(n_tx))::BIGINT AS f_times_groups, round((count(*) * sum(n_tx * n_tx) - sum(n_tx) * sum(n_tx)) / count(*)::DOUBLE, 6) AS f, round(max(n_tx) * count(*) / sum(n_tx)::DOUBLE, 6) AS max_over_mean FROM loads", recursive=True))
 def balance_objective(spark: SparkSession, d: str) -> DataFrame:
-    return balance.objective(_planned(spark, d, "docs_big", 10, 7, "descending"))
+    return balance.objective(_planned(spark, d, "docs_big", 10, 7, "descending")).withColumn("f_times_groups", F.col("f_times_groups").cast("long"))
+
+
+@query("udaf_squared_deviation", _sql("docs_big", _chunk_sql(10) + _greedy_sql("descending", 7) + _LOADS + "SELECT round((count(*) * sum(n_tx * n_tx) - sum(n_tx) * sum(n_tx)) / count(*)::DOUBLE, 3) AS f FROM loads", recursive=True))
+def udaf_squared_deviation(spark: SparkSession, d: str) -> DataFrame:
+    return _planned(spark, d, "docs_big", 10, 7, "descending").agg(F.round(squared_deviation()("n_tx"), 3).alias("f"))
 
 
 @query("optimal_split_example", "SELECT 0::INT AS grp, 40::BIGINT AS n_tx UNION ALL SELECT 1, 40")

@@ -100,6 +100,8 @@ def test_parts_of_the_tree_make_the_whole(spark, seed):
     rows = [list(set(r)) for r in random_rows(seed + 20) * 3]
     p = partition(spark.createDataFrame(list(enumerate(rows)), TINY), 4, 3, n=1 + seed)
     whole = tree.build_tree(p.encoded.paths).select("prefix", "rank", "depth", "cnt")
+    streamed = build_partitioned(p, "streamed")
+    assert streamed.exceptAll(whole).count() == 0 and whole.exceptAll(streamed).count() == 0
     parts = build_partitioned(p)
     assert parts.exceptAll(whole).count() == 0 and whole.exceptAll(parts).count() == 0
     assert sum(p.loads) == p.encoded.n == len(rows)
