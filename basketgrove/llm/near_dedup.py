@@ -49,6 +49,8 @@ MISS = 2.5e-7
 DEVIATIONS = 5.5
 #: Documents of a family in a block: as many as give BLOCKS blocks, within these bounds.
 BLOCKS, BLOCK_ROWS = 24, (128, 2048)
+#: Rows of a band bucket that do not meet in one task.
+HOT_BUCKET = 500
 #: Ids that may be broadcast, about 40 MB.
 BROADCAST_IDS = 1_000_000
 _LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
@@ -195,6 +197,16 @@ def confirm(pairs: DataFrame, texts: DataFrame, threshold: tuple[int, int] = THR
     return pairs.join(b, "v").join(a, "u").select("u", "v", "text_u", "text_v").mapInArrow(run, PAIR).distinct()
 
 
+def _with_bucket(rows: DataFrame, first: DataFrame) -> DataFrame:
+    """Rows (id, key) with the least id and the size of their bucket (key, v, n). Hot buckets, of which there are
+    few for their size, come to their rows, so that no task gathers one; past BROADCAST_IDS of them all meet by key."""
+    hot = first.filter(F.col("n") > HOT_BUCKET)
+    if not 0 < hot.count() <= BROADCAST_IDS:
+        return rows.join(first, "key")
+    cold = rows.join(F.broadcast(hot.select("key")), "key", "left_anti").join(first.filter(F.col("n") <= HOT_BUCKET), "key")
+    return cold.unionByName(rows.join(F.broadcast(hot), "key"))
+
+
 def _texts(docs: DataFrame, buckets: DataFrame) -> DataFrame:
     """Texts of the documents that share a bucket; rows with one id count as one document. Few ids meet the
     texts in place; past BROADCAST_IDS the texts are shuffled to them."""
@@ -260,16 +272,16 @@ def find(docs: DataFrame, threshold: tuple[int, int] = THRESHOLD) -> DataFrame:
     classes = signed.filter("n_shingles > 0 and doc_id is not null").groupBy("same").agg(F.min("doc_id").alias("id"), F.first("bands").alias("bands"))
     classes = materialise(classes)
     rows = classes.select("id", F.explode("bands").alias("key"))
-    first = rows.groupBy("key").agg(F.min("id").alias("v"), F.count("*").alias("n")).filter("n > 1")
-    buckets = materialise(rows.join(first, "key"))  # only what shares a band
+    first = materialise(rows.groupBy("key").agg(F.min("id").alias("v"), F.count("*").alias("n")).filter("n > 1"))
+    buckets = materialise(_with_bucket(rows, first))  # only what shares a band
     pairs = buckets.filter("id <> v").select(F.col("id").alias("u"), "v").distinct()
     texts = _texts(docs, buckets)
     links = materialise(confirm(pairs, texts, threshold))
     comps = components(links)
 
     wide = buckets.filter("n > 2").join(comps.withColumnRenamed("node", "id"), "id", "left").select("key", "id", "v", F.coalesce("component", "id").alias("label"))
-    open_keys = wide.groupBy("key").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).filter("lo <> hi").select("key")
-    wide = materialise(wide.join(open_keys, "key"))
+    open_keys = materialise(wide.groupBy("key").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).filter("lo <> hi").select("key"))
+    wide = materialise(wide.join(F.broadcast(open_keys) if open_keys.count() <= BROADCAST_IDS else open_keys, "key"))
     if not wide.isEmpty():
         families = components(wide.select(F.col("id").alias("u"), "v"))
         members = wide.select("id", "label").distinct().join(families.withColumnRenamed("node", "id"), "id", "left").select("id", "label", F.coalesce("component", "id").alias("family"))
@@ -277,7 +289,7 @@ def find(docs: DataFrame, threshold: tuple[int, int] = THRESHOLD) -> DataFrame:
         found = materialise(_family_links(members, threshold))
         if not found.isEmpty():
             comps = components(links.unionByName(found))
-    discard(buckets, texts, wide)
+    discard(first, buckets, open_keys, texts, wide)
     labels = classes.select("same", "id").join(comps.withColumnRenamed("node", "id"), "id", "left").select("same", F.coalesce("component", "id").alias("found"))
     out = signed.select("doc_id", "n_shingles", "same").join(labels, "same", "left")
     component = F.coalesce("found", "doc_id")

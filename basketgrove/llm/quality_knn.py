@@ -36,6 +36,8 @@ DIMS = 48
 K = 25
 PER_CLASS = 1200
 POWER = 8
+#: Bytes of text scored at once; a model may hold some forty times as many.
+SCORE_BYTES = 2 << 20
 
 
 def term_counts(raw: bytes, offs: np.ndarray) -> np.ndarray:
@@ -119,7 +121,7 @@ def score(docs: DataFrame, model, text: str = "text", out: str = "score") -> Dat
 
     def run(batches):
         for batch in batches:
-            for part, raw, offs in text_slices(batch, text):
+            for part, raw, offs in text_slices(batch, text, SCORE_BYTES):
                 yield pa.RecordBatch.from_arrays([*part.columns, pa.array(held.value.score(raw, offs), pa.float64())], names=[*part.schema.names, out])
 
     return base.mapInArrow(run, T.StructType([*base.schema.fields, T.StructField(out, T.DoubleType())]))

@@ -605,7 +605,9 @@ def components_by_brute_force(rows):
     return {k: (len(s), label[k]) for (k, _), s in zip(rows, sets)}
 
 
-def test_near_dedup_equals_brute_force(spark, odd, empty):
+@pytest.mark.parametrize("hot", [near_dedup.HOT_BUCKET, 3])
+def test_near_dedup_equals_brute_force(spark, odd, empty, monkeypatch, hot):
+    monkeypatch.setattr(near_dedup, "HOT_BUCKET", hot)
     rng = random.Random(4)
     rows = []
     for base in range(4):
