@@ -28,7 +28,7 @@ from pyspark.sql import functions as F
 
 # The characters of the word and symbol rules.
 BLANKS = " \t\n\x0b\f\r"
-SYMBOLS = "#*$%&|<>"
+SYMBOLS = "[#*$%&|<>]"
 MEASURES = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_lines")
 SAMPLE_ROWS = 1000
 #: Longer texts are left out of the sample only. The sample is read so many times over to be timed.
@@ -62,11 +62,10 @@ def measures(docs: DataFrame, text: str = "text", size: int = 5) -> DataFrame:
     hashes = F.transform("quality_words", lambda w: F.xxhash64(w))
     windows = _let(hashes, lambda h: F.transform(F.sequence(F.lit(0), F.size(h) - size), lambda i: F.xxhash64(*(F.get(h, i + F.lit(k)) for k in range(size)))))
     repeat = F.when(F.size("quality_words") <= size, F.lit(0)).otherwise(_covered(windows, size))
-    length = lambda c: F.length(c).cast("long")
     return out.withColumns({
         "n_words": F.size("quality_words").cast("long"),
-        "word_chars": length(F.translate(whole, BLANKS, "")),
-        "n_symbols": length(whole) - length(F.translate(whole, SYMBOLS, "")),
+        "word_chars": F.length(F.array_join("quality_words", "")).cast("long"),
+        "n_symbols": F.regexp_count(whole, F.lit(SYMBOLS)).cast("long"),
         "n_lines": F.size("quality_lines").cast("long"),
         "n_dup_lines": (F.size("quality_lines") - F.size(F.array_distinct("quality_lines"))).cast("long"),
         "n_repeat_words": repeat.cast("long"),
@@ -87,8 +86,8 @@ RULES = {
     "repeated_lines": lambda: 100 * F.col("n_dup_lines") > 30 * F.col("n_lines"),
     "word_length": lambda: (F.col("word_chars") < 2 * F.col("n_words")) | (F.col("word_chars") > 20 * F.col("n_words")),
     "capitals": lambda: 100 * _count(lambda w: (w == F.upper(w)) & (w != F.lower(w))) > 60 * F.col("n_words"),
-    "no_letters": lambda: 100 * _count(lambda w: F.upper(w) != F.lower(w)) < 50 * F.col("n_words"),
-    "separators": lambda: 100 * _count(lambda w: F.length(w) == F.length(F.regexp_replace(w, r"[\p{L}\p{N}]", ""))) > 30 * F.col("n_words"),
+    "no_letters": lambda: 100 * _count(lambda w: (F.upper(w) != w) | (F.lower(w) != w)) < 50 * F.col("n_words"),
+    "separators": lambda: 100 * _count(lambda w: ~F.rlike(w, F.lit(r"[\p{L}\p{N}]"))) > 30 * F.col("n_words"),
 }
 
 
@@ -115,7 +114,7 @@ def order_rules(docs: DataFrame, text: str = "text", rows: int = SAMPLE_ROWS) ->
 
     def seconds(*columns: Column) -> list[float]:
         out = []
-        for _ in range(3):
+        for _ in range(2):
             start = time.perf_counter()
             again.agg(*(F.sum(c.cast("int")) for c in columns), F.count("*")).first()
             out.append(time.perf_counter() - start)
