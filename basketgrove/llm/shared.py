@@ -11,10 +11,10 @@ from pyarrow import fs as pafs
 from pyspark import cloudpickle
 from pyspark.sql import DataFrame, SparkSession
 
-from basketgrove.sources.staging import discard
+from basketgrove.sources.staging import delete, discard
 from basketgrove.sources.staging import shared_folder as folder
 
-__all__ = ["Shared", "discard", "file_system", "folder", "materialise"]
+__all__ = ["Shared", "delete", "discard", "file_system", "folder", "materialise"]
 
 
 def materialise(df: DataFrame) -> DataFrame:

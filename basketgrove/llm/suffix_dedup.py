@@ -56,7 +56,7 @@ from pyspark.sql import types as T
 
 from basketgrove.llm import bwt
 from basketgrove.llm.arrowtext import text_slices
-from basketgrove.llm.shared import file_system, folder, materialise
+from basketgrove.llm.shared import delete, discard, file_system, folder, materialise
 
 LENGTH = 50
 ANCHOR = 16
@@ -520,18 +520,17 @@ def _met(found: DataFrame, length: int, budget: int, salts: int) -> DataFrame:
     return found.withColumn("place", place).repartition("place").sortWithinPartitions("place", "doc_id").mapInArrow(run, _FOUND)
 
 
-def _spans(found: DataFrame, length: int, budget: int, n_blocks: int, spread: int) -> DataFrame:
-    """All spans (row, start, stop), in one exchange by home, and more rounds for keys of very many blocks."""
-    parts = []
+def _spans(found: DataFrame, length: int, budget: int, n_blocks: int, spread: int) -> tuple[DataFrame, list[DataFrame]]:
+    """All spans (row, start, stop), in one exchange by home, and more rounds (staged) for keys of very many blocks."""
+    rounds = []
     while n_blocks > spread:
         n_blocks = -(-n_blocks // spread)
-        met = materialise(_met(found, length, budget, max(n_blocks, 2)))
-        parts.append(met.filter("string is null"))
-        found = met.filter("string is not null")
+        rounds.append(materialise(_met(found, length, budget, max(n_blocks, 2))))
+        found = rounds[-1].filter("string is not null")
     out = _met(found, length, budget, 1)
-    for p in parts:
-        out = out.unionByName(p)
-    return out.select(*_SPANS.names)
+    for met in rounds:
+        out = out.unionByName(met.filter("string is null"))
+    return out.select(*_SPANS.names), rounds
 
 
 def repeats(docs: DataFrame, text: str = "text", length: int = LENGTH, merge_bytes: int = MERGE_BYTES, spread: int = SPREAD) -> tuple[DataFrame, str]:
@@ -544,8 +543,12 @@ def repeats(docs: DataFrame, text: str = "text", length: int = LENGTH, merge_byt
     numbered = kept.withColumn("doc_id", F.col("doc_id").cast("long"))
     shared = _to_blocks(_shared_anchors(numbered, text, length, n_buckets))
     homes = _to_blocks(_homes(numbered, text, length, n_buckets, shared, spread))
-    spans = _spans(_strings(numbered, text, length, n_buckets, shared, homes), length, merge_bytes, (newest >> 33) + 1, spread)
-    return kept, _to_blocks(spans.withColumn("block", F.shiftright("row", 33)))
+    spans, rounds = _spans(_strings(numbered, text, length, n_buckets, shared, homes), length, merge_bytes, (newest >> 33) + 1, spread)
+    place = _to_blocks(spans.withColumn("block", F.shiftright("row", 33)))
+    discard(*rounds)
+    for path in (shared, homes):
+        delete(docs.sparkSession, path)
+    return kept, place
 
 
 def joined(pairs: np.ndarray) -> list[int]:
