@@ -106,7 +106,10 @@ def greedy_order(rejected: list[list[bool]], costs: list[float]) -> list[tuple[i
 
 def order_rules(docs: DataFrame, text: str = "text", rows: int = SAMPLE_ROWS) -> list[tuple[str, float, float]]:
     """(rule, share rejected of what reaches it, seconds) on at most ``rows`` rows, chosen by a hash of their place."""
-    taken = docs.select(text).filter(F.octet_length(text) <= SAMPLE_BYTES).orderBy(F.xxhash64(F.monotonically_increasing_id())).limit(rows).collect()
+    span = 1 << 30
+    limit = min(span, span * (3 * rows // 2 + 200) // max(docs.count(), 1))  # half as many again, so that few rows are ranked
+    placed = docs.select(text, F.pmod(F.xxhash64(F.monotonically_increasing_id()), F.lit(span)).alias("place"))
+    taken = placed.filter((F.col("place") < limit) & (F.octet_length(text) <= SAMPLE_BYTES)).orderBy("place").limit(rows).select(text).collect()
     held = docs.sparkSession.createDataFrame([(r[0],) for r in taken], f"`{text}` string")
     sample = measures(held, text).filter(~base_failed()).persist()
     rejected = [[bool(x) for x in r] for r in sample.select(*(F.coalesce(rule(), F.lit(False)).alias(name) for name, rule in RULES.items())).collect()]
