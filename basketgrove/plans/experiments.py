@@ -96,3 +96,39 @@ def ablations(spark: SparkSession, sf: str, name: str) -> list[dict]:
     out.append({"workload": name, "way": "paths", "merged": rows.count(), "apart": apart.count()})
     discard(apart, e.paths)
     return out
+
+
+def _table(head: list[str], rows: list[list]) -> str:
+    lines = [head, ["---"] * len(head), *([f"{x:.2f}" if isinstance(x, float) else str(x) for x in r] for r in rows)]
+    return "\n".join("| " + " | ".join(r) + " |" for r in lines) + "\n"
+
+
+def summary(whole: dict) -> str:
+    """The figures as Markdown."""
+    cells, ratio = whole["cells"], {(r["workload"], r["kind"], r["slots"]): r for r in whole["ratios"]}
+    by = {(c["workload"], c["kind"], c["slots"]): c for c in cells}
+    slots = sorted({c["slots"] for c in cells})
+    names = list(dict.fromkeys(c["workload"] for c in cells))
+    kinds = {"single": "one partitioned tree", "multi": "one tree per slot"}
+    out = [f"# Experiments\n\nMeasured by `python bench.py experiments` at sf {whole['sf']} on {whole['cores']} cores, {whole['repeat']} run(s) a cell; slots are `local[P]`. Building covers both scans.\n"]
+
+    def each(title: str, value, at=slots) -> None:
+        rows = [[n, kinds[k], *(value(n, k, p) for p in at)] for n in names for k in kinds if (n, k, at[0]) in by]
+        out.append(f"## {title}\n\n" + _table(["workload", "tree", *(f"{p}P" for p in at)], rows))
+
+    more = [p for p in slots if p > 1]
+    if 1 in slots and more:
+        each("Mining speed-up", lambda n, k, p: float(ratio[n, k, p]["mine_speedup"]), more)
+        each("Total speed-up", lambda n, k, p: float(ratio[n, k, p]["total_speedup"]), more)
+        rows = [[n, *(f"{100 * ratio[n, 'single', p]['time_saved']:.0f} % / {100 * ratio[n, 'single', p]['speedup_gain']:.0f} %" for p in slots)] for n in names]
+        out.append("## Advantage of the partitioned tree\n\nShare of the private trees' mining time saved / how much higher the mining speed-up is.\n\n" + _table(["workload", *(f"{p}P" for p in slots)], rows))
+    each("Build seconds", lambda n, k, p: float(by[n, k, p]["build_s"]))
+    each("Mining seconds", lambda n, k, p: float(by[n, k, p]["mine_s"]))
+    each("Nodes of all trees", lambda n, k, p: by[n, k, p]["nodes"])
+    each("Longest over mean task of the mining stage", lambda n, k, p: float(by[n, k, p]["mine_skew"]))
+    each("MB shuffled while building", lambda n, k, p: float(by[n, k, p]["build_shuffle_bytes"] / 1e6))
+    rows = [[a["workload"], a["way"], float(a["seconds"]), a["shuffle_rows"], float(a["shuffle_bytes"] / 1e6)] for a in whole["ablations"] if "seconds" in a]
+    out.append("## Ablations\n\n" + _table(["workload", "way", "seconds", "rows shuffled", "MB shuffled"], rows))
+    rows = [[a["workload"], a["merged"], a["apart"]] for a in whole["ablations"] if "merged" in a]
+    out.append("Paths staged, equal ones merged or not:\n\n" + _table(["workload", "merged", "apart"], rows))
+    return "\n".join(out)
