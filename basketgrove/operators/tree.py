@@ -2,13 +2,16 @@
 
 from __future__ import annotations
 
+import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_type
 
 from basketgrove.functions.paths import chunk_key, common_prefix, prefixes
 from basketgrove.operators.encode import compress
+from basketgrove.sources.staging import staged
 
 
 def build_tree(paths: DataFrame, *by: str) -> DataFrame:
@@ -70,18 +73,48 @@ def build_streamed(paths: DataFrame, *by: str) -> DataFrame:
     return rows.mapInArrow(run, _NODE.format(by=kept))
 
 
-def node_count(paths: DataFrame, n: int = 10) -> DataFrame:
-    """The number of nodes without making them: in path order a path adds what it doesn't share with its
-    predecessor. Parts are the chunks, which share only nodes of the top n items; those are counted from
-    the chunks, so no window spans all rows."""
-    rows = paths.filter(F.size("path") > 0).select("path").distinct().withColumn("chunk", chunk_key("path", n))
-    deep = rows.withColumn("previous", F.lag("path").over(Window.partitionBy("chunk").orderBy("path")))
-    top = F.size(F.filter("path", lambda r: r <= n))
-    new = F.size("path") - F.greatest(common_prefix(F.col("path"), F.col("previous")), top)
-    below = deep.agg(F.coalesce(F.sum(new), F.lit(0)).cast("long").alias("below"))
-    upper = rows.select("chunk", F.slice("path", F.lit(1), F.greatest(top, F.lit(1))).alias("head"), top.alias("top")).filter("top > 0").select("head").distinct()
-    above = upper.select(F.explode(prefixes("head")).alias("prefix")).distinct().agg(F.count("*").alias("above"))
-    return below.crossJoin(above).select((F.col("below") + F.col("above")).alias("n_nodes"))
+_SEAM = "part int, own long, first array<int>, last array<int>"
+
+
+def _new_items(values: np.ndarray, offsets: np.ndarray) -> int:
+    """Items of sorted paths that the path before does not share, from the second path on."""
+    begin, size = offsets[:-1], np.diff(offsets)
+    alive = np.arange(1, len(size))
+    shared, k = 0, 0
+    while len(alive):
+        alive = alive[(size[alive] > k) & (size[alive - 1] > k)]
+        alive = alive[values[begin[alive] + k] == values[begin[alive - 1] + k]]
+        shared, k = shared + len(alive), k + 1
+    return int(size[1:].sum()) - shared
+
+
+def node_count(paths: DataFrame) -> DataFrame:
+    """The number of nodes without making them: in path order a path adds what it doesn't share with its predecessor.
+    Distinct paths are dealt in ranges, so parts are even however the chunks are; each part counts its own, and the
+    seams between parts, of which there is one for each, are settled by their first and last paths."""
+    rows = staged(paths.filter(F.size("path") > 0).select("path").distinct())
+
+    def run(batches):
+        own, first, last = 0, None, None
+        for b in batches:
+            column = b.column("path")
+            offsets, values = np.asarray(column.offsets).astype(np.int64), np.asarray(column.values)
+            if not len(column):
+                continue
+            head = column[0].as_py()
+            if last is None:
+                first = head
+            else:  # the seam between two batches
+                same = next((k for k, (x, y) in enumerate(zip(last, head)) if x != y), min(len(last), len(head)))
+                own += len(head) - same
+            own += _new_items(values, offsets)
+            last = column[-1].as_py()
+        if last is not None:
+            yield pa.RecordBatch.from_arrays([pa.array([TaskContext.get().partitionId()], pa.int32()), pa.array([own], pa.int64()), pa.array([first], pa.list_(pa.int32())), pa.array([last], pa.list_(pa.int32()))], names=["part", "own", "first", "last"])
+
+    parts = rows.repartitionByRange("path").sortWithinPartitions("path").mapInArrow(run, _SEAM)
+    seams = parts.withColumn("before", F.lag("last").over(Window.orderBy("part")))
+    return seams.agg(F.coalesce(F.sum(F.col("own") + F.size("first") - common_prefix(F.col("first"), F.col("before"))), F.lit(0)).cast("long").alias("n_nodes"))
 
 
 def upper_nodes(hist: DataFrame, n: int) -> DataFrame:

@@ -57,8 +57,8 @@ def test_node_counts_and_disjoint_parts(spark, seed):
     paths = [tuple(r["path"]) for r in e.paths.collect()]
     nodes = {p[:k] for p in paths for k in range(1, len(p) + 1)}
     assert tree.build_tree(e.paths).count() == len(nodes)
+    assert tree.node_count(e.paths).first()[0] == len(nodes)
     for n in (1, 3, 10):
-        assert tree.node_count(e.paths, n).first()[0] == len(nodes)
         assert tree.disjointness(e.paths, n).first()["n_shared"] == 0
         built, _ = build(e.paths, n, 3)
         assert built.select("prefix").distinct().count() == built.count() == sum(p[-1] > n for p in nodes)
@@ -109,6 +109,17 @@ def test_parts_of_the_tree_make_the_whole(spark, seed):
     assert p.routed.select("cell", "grp").distinct().count() == len(p.plan)
 
 
+def test_nodes_are_counted_across_batches_and_parts(spark, monkeypatch):
+    rng = random.Random(5)
+    rows = sorted({tuple(sorted(rng.sample(range(1, 12), rng.randint(1, 7)))) for _ in range(400)})
+    paths = spark.createDataFrame([(list(p), 1) for p in rows], "path array<int>, weight long")
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "7")
+    try:
+        assert tree.node_count(paths).first()[0] == len({p[:k] for p in rows for k in range(1, len(p) + 1)})
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+
+
 def test_units_too_large_for_a_worker_grow_in_sql(spark):
     rows = random_rows(31)
     e = encode_all(t.validate(spark.createDataFrame(list(enumerate(rows)), TINY)), 2)
@@ -177,6 +188,8 @@ def test_groups_have_their_own_partitions(spark):
 def test_empty_and_degenerate_databases(spark):
     nothing = spark.createDataFrame([], TINY)
     assert mine_all(nothing, 1).count() == 0
+    assert tree.node_count(encode_all(nothing, 1).paths).first()[0] == 0
+    assert build_partitioned(partition(nothing, 1, 3)).count() == mine_partitioned(partition(nothing, 1, 3)).count() == 0
     assert mine_all(nothing, 1, "native").count() == 0
     blank = spark.createDataFrame([(1, []), (2, ["x"])], TINY)
     assert mine_all(blank, 2).count() == 0
