@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from basketgrove.operators import transactions as t
-from basketgrove.sources.tables import table
+from basketgrove.sources.tables import dealt, table
 
 # The eight chunk counts of the small worked example, most frequent item first.
 EXAMPLE = {"111": 14, "110": 12, "101": 10, "100": 6, "011": 4, "010": 5, "001": 5, "000": 24}
@@ -29,7 +29,7 @@ def example(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def _lines(spark: SparkSession, d: str, *columns: str) -> DataFrame:
-    return table(spark, d, "lineitem", *columns)
+    return dealt(spark, d, "lineitem", *columns)
 
 
 def basket_brand(spark: SparkSession, d: str) -> DataFrame:
@@ -68,11 +68,11 @@ def docs_small(spark: SparkSession, d: str) -> DataFrame:
 
 
 def docs_big(spark: SparkSession, d: str) -> DataFrame:
-    return t.from_text(table(spark, d, "documents", "doc_id", "text"), "doc_id", "text")
+    return t.from_text(dealt(spark, d, "documents", "doc_id", "text"), "doc_id", "text")
 
 
 def page_links(spark: SparkSession, d: str) -> DataFrame:
-    return t.from_html_links(table(spark, d, "pages", "page_id", "html"), "page_id", "html")
+    return t.from_html_links(dealt(spark, d, "pages", "page_id", "html"), "page_id", "html")
 
 
 def cust_brandtype(spark: SparkSession, d: str) -> DataFrame:
@@ -82,11 +82,11 @@ def cust_brandtype(spark: SparkSession, d: str) -> DataFrame:
 
 
 def page_text(spark: SparkSession, d: str) -> DataFrame:
-    return t.from_html_text(table(spark, d, "pages", "page_id", "html"), "page_id", "html")
+    return t.from_html_text(dealt(spark, d, "pages", "page_id", "html"), "page_id", "html")
 
 
 def conv_tokens(spark: SparkSession, d: str) -> DataFrame:
-    rows = t.to_long(t.from_text(table(spark, d, "conversations", "conv_id", "text"), "conv_id", "text"))
+    rows = t.to_long(t.from_text(dealt(spark, d, "conversations", "conv_id", "text"), "conv_id", "text"))
     return t.from_long(rows, "tid", "item")
 
 

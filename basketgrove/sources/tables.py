@@ -14,6 +14,20 @@ def table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFra
     return found.select(*columns) if columns else found
 
 
+#: A table of fewer bytes for each task slot is dealt to all slots; a larger one has splits enough.
+SLOT_BYTES = 32 << 20
+
+
+def dealt(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFrame:
+    """A table whose rows are to be worked on hard. A small one, which a few splits (or one row group) would leave to
+    a few tasks, is dealt to all task slots; tables of any size are read in place."""
+    found = table(spark, sf_dir, name, *columns)
+    path = spark._jvm.org.apache.hadoop.fs.Path(f"{sf_dir}/{name}.parquet")
+    n_bytes = path.getFileSystem(spark._jsc.hadoopConfiguration()).getContentSummary(path).getLength()
+    slots = spark.sparkContext.defaultParallelism
+    return found.repartition(slots) if slots > 1 and n_bytes < slots * SLOT_BYTES else found
+
+
 def basket_lines(spark: SparkSession, path: str) -> DataFrame:
     """(tid, items) of a text file with one transaction per line, items parted by blanks. A tid is only
     unique, so it must not be used to deal transactions to slots."""
