@@ -29,25 +29,34 @@ def choose_top_n(hist: dict[int, int], n: int, groups: int, frequent: int, defau
     never more than the frequent items. ``hist`` is the histogram at N = n."""
     top = min(n, frequent)
     for k in range(1, top + 1):
-        cells: dict[int, int] = {}
-        for chunk, count in hist.items():
-            cells[chunk >> (n - k)] = cells.get(chunk >> (n - k), 0) + count
+        cells = folded(hist, n, k)
         held = loads(greedy_groups(cells, groups, "descending"), cells, groups)
         if max(held) * groups <= slack * sum(held):
             return k
     return max(1, min(default, top))
 
 
-def refine(paths: DataFrame, n: int, groups: int, rounds: int = 4) -> DataFrame:
+def refine(paths: DataFrame, n: int, groups: int, rounds: int = 4, hist: dict[int, int] | None = None) -> tuple[DataFrame, dict[str, int]]:
     """Re-key chunks of more than a quarter of a group's even share by the next n items of the list, again
-    and again: adds ``cell`` (text), still disjoint by content. At most 4 * groups cells are split a round."""
+    and again: adds ``cell`` (text), still disjoint by content; also the transactions of each cell. At most
+    4 * groups cells are split a round. ``hist`` is the histogram at n, where it is known."""
     out = paths.withColumn("cell", chunk_bits(chunk_key("path", n), n))
-    total = out.agg(F.sum("weight")).first()[0] or 0
+    count = lambda df: {r[0]: r[1] for r in df.groupBy("cell").agg(F.sum("weight")).collect()}
+    cells = {format(c, f"0{n}b"): k for c, k in hist.items()} if hist is not None else count(out)
+    even = sum(cells.values()) // (4 * groups)
     for k in range(1, rounds):
-        big = [r[0] for r in out.groupBy("cell").agg(F.sum("weight").alias("w")).filter(F.col("w") > total // (4 * groups)).collect()]
-        big = [c for c in big if c.count("/") == k - 1]
+        big = [c for c, size in cells.items() if size > even and c.count("/") == k - 1]
         if not big:
             break
         shifted = F.transform(F.filter("path", lambda r: r > k * n), lambda r: r - k * n)
         out = out.withColumn("cell", F.when(F.col("cell").isin(big), F.concat_ws("/", "cell", chunk_bits(chunk_key(shifted, n), n))).otherwise(F.col("cell")))
+        cells = {c: size for c, size in cells.items() if c not in set(big)} | count(out.filter(F.contains("cell", F.lit("/"))))
+    return out, cells
+
+
+def folded(hist: dict[int, int], n: int, to: int) -> dict[int, int]:
+    """The histogram at ``to`` top items, from that at n."""
+    out: dict[int, int] = {}
+    for chunk, size in hist.items():
+        out[chunk >> (n - to)] = out.get(chunk >> (n - to), 0) + size
     return out

@@ -52,10 +52,10 @@ def grow(m: np.ndarray, w: np.ndarray, tree: np.ndarray | None, ranks: np.ndarra
             yield from grow(below if keep.all() else below[:, keep], own, None if tree is None else tree[rows], ranks[:c][keep], counts[keep], least, pattern, max_len)
 
 
-def mine_shard(values: np.ndarray, offsets: np.ndarray, weights: np.ndarray, tree: np.ndarray | None, owned: Callable[[np.ndarray], np.ndarray], least: int, max_len: int | None) -> Iterator[Pattern]:
-    """The patterns of a shard's units. Paths are values[offsets[i] : offsets[i + 1]], ascending ranks; ``tree``
-    numbers the private tree of each, if there are several; ``owned`` tells which ranks are the shard's units.
-    Supports are exact below 2^53."""
+def mine_shard(values: np.ndarray, offsets: np.ndarray, weights: np.ndarray, tree: np.ndarray | None, owned: Callable[[np.ndarray], np.ndarray], least: int, max_len: int | None, suffix: tuple[int, ...] = ()) -> Iterator[Pattern]:
+    """The patterns of a shard's units, before ``suffix``. Paths are values[offsets[i] : offsets[i + 1]], ascending
+    ranks; ``tree`` numbers the private tree of each, if there are several; ``owned`` tells which ranks are the
+    shard's units. Supports are exact below 2^53."""
     sizes = np.diff(offsets)
     row, w = np.repeat(np.arange(len(sizes)), sizes), weights.astype(np.float64)
     order = np.argsort(values, kind="stable")
@@ -66,8 +66,9 @@ def mine_shard(values: np.ndarray, offsets: np.ndarray, weights: np.ndarray, tre
         total = w[row[at]].sum()
         if total < least:
             continue
-        yield (r,), int(total)
-        if max_len == 1:
+        pattern = (r, *suffix)
+        yield pattern, int(total)
+        if max_len is not None and len(pattern) >= max_len:
             continue
         start = offsets[row[at]]
         at, start = at[at > start], start[at > start]
@@ -87,4 +88,4 @@ def mine_shard(values: np.ndarray, offsets: np.ndarray, weights: np.ndarray, tre
         m = np.zeros((len(n), len(ranks)), bool)
         m[base[kept], column[items[kept]]] = True
         some = m.any(1)
-        yield from grow(m[some], own[some], None if tree is None else tree[row[at]][some], ranks, support[ranks], least, (r,), max_len)
+        yield from grow(m[some], own[some], None if tree is None else tree[row[at]][some], ranks, support[ranks], least, pattern, max_len)

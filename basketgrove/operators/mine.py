@@ -4,19 +4,21 @@ Every frequent item is a unit: the patterns whose least frequent item it is.
 Units are dealt to shards by cost; a path goes once to each shard that owns
 one of its items, cut after the last such item. A shard is one task's group;
 many more shards than slots let Spark's scheduler hand them out as slots come
-free. A unit that is too large for a worker, and with ``engine="native"``
+free. Costly units are dealt by their second item. A unit that is too large for a worker, and with ``engine="native"``
 every one, grows level by level in SQL instead, which spills and needs no
 worker memory.
 """
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
+from dataclasses import dataclass
+from functools import partial
 from itertools import islice
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -33,6 +35,8 @@ PLANNED_ITEMS = 10_000
 BROADCAST_ITEMS, BATCH = 1_000_000, 20_000
 #: Items of a unit's prefixes (of distinct paths) that a worker may hold, some 500 MB.
 UNIT_CELLS = 30_000_000
+#: Of an even share of a slot, what a unit may cost before it is dealt by second item.
+SPLIT = 0.25
 
 
 def conditional_bases(paths: DataFrame) -> DataFrame:
@@ -75,33 +79,65 @@ def emit_shards(paths: DataFrame, plan: dict[int, int] | int, *by: str, skip: fr
     else:
         place = F.array(*(F.lit(plan.get(r, -1)) for r in range(1, max(plan, default=0) + 1)))
         shard_of = lambda r: F.coalesce(F.get(place, r - 1), F.lit(-1))
+    return _emitted(paths, shard_of, by)
+
+
+def _emitted(paths: DataFrame, shard_of: Callable[[Column], Column], by: tuple[str, ...]) -> DataFrame:
     rows = paths.select(*by, "path", "weight", F.transform("path", shard_of).alias("of")).select(*by, "path", "weight", "of", F.explode(F.array_distinct("of")).alias("shard")).filter("shard >= 0")
     last = F.size("of") - F.array_position(F.reverse("of"), F.col("shard")) + 1
     return compress(rows.select("shard", *by, F.slice("path", F.lit(1), last.cast("int")).alias("path"), "weight"), "shard", *by)
 
 
-def _kernel(sharded: DataFrame, plan: dict[int, int] | int, skipped: set[int], min_count: int, max_len: int | None, tree: str | None) -> DataFrame:
-    """Every shard grown in one worker; patterns leave in batches as they are found."""
-    kernel_of = mine_shard
-    skip = np.array(sorted(skipped), np.int64)
-    units = None if isinstance(plan, int) else (np.array(list(plan), np.int64), np.array(list(plan.values()), np.int64))
+def split_units(paths: DataFrame, units: list[int], *by: str) -> DataFrame:
+    """(after, *by, path, weight): the conditional bases of some items as paths of their own, so that their patterns
+    are units by second item."""
+    held = F.array(*(F.lit(r) for r in units))
+    rows = paths.select(*by, "path", "weight", F.explode(F.array_intersect("path", held)).alias("after"))
+    before = F.slice("path", F.lit(1), (F.array_position("path", F.col("after")) - 1).cast("int"))
+    return compress(rows.select("after", *by, before.alias("path"), "weight").filter(F.size("path") > 0), "after", *by)
 
-    def run(key: tuple[pa.Scalar, ...], batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        shard = key[0].as_py()
-        table = pa.Table.from_batches(batches).combine_chunks()
-        paths = table.column("path").combine_chunks()
-        offsets = np.asarray(paths.offsets).astype(np.int64)
-        values = np.asarray(paths.values).astype(np.int64)[offsets[0] : offsets[-1]]
 
-        def owned(ranks: np.ndarray) -> np.ndarray:
-            mine = ranks % plan == shard if units is None else np.isin(ranks, units[0][units[1] == shard])
-            return mine & ~np.isin(ranks, skip)
+@dataclass(frozen=True)
+class Shards:
+    """Where units go: whole ones by ``plan``, those with a second item by a rule, behind the others."""
+
+    plan: dict[int, int] | int
+    skip: frozenset[int]
+    n_whole: int
+    n_split: int
 
-        found = kernel_of(values, offsets - offsets[0], table.column("weight").to_numpy(), table.column(tree).to_numpy() if tree else None, owned, min_count, max_len)
-        while part := list(islice(found, BATCH)):
-            yield pa.RecordBatch.from_arrays([pa.array([p for p, _ in part], pa.list_(pa.int32())), pa.array([n for _, n in part], pa.int64())], names=GROWN.names)
+    def of_pair(self, after, r):
+        return (after * 31 + r) % self.n_split + self.n_whole
 
-    return sharded.groupBy("shard").applyInArrow(run, GROWN)
+    def owned(self, shard: int, after: int, ranks: np.ndarray) -> np.ndarray:
+        if after:
+            return self.of_pair(after, ranks) == shard
+        mine = ranks % self.plan == shard if isinstance(self.plan, int) else np.isin(ranks, [r for r, s in self.plan.items() if s == shard])
+        return mine & ~np.isin(ranks, sorted(self.skip))
+
+
+def _kernel(sharded: DataFrame, shards: Shards, min_count: int, max_len: int | None, tree: str | None) -> DataFrame:
+    """Every shard grown in one worker, as one task that starts when a slot is free; patterns leave in batches as
+    they are found. sharded: (shard, after, path, weight), after being 0 where the whole path is meant."""
+    kernel_of = mine_shard
+
+    def run(key: tuple[pa.Scalar, ...], batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        shard = key[0].as_py()
+        whole = pa.Table.from_batches(batches)
+        after_of = whole.column("after").to_numpy()
+        for after in np.unique(after_of).tolist():
+            table = whole.filter(pa.array(after_of == after)).combine_chunks()
+            paths = table.column("path").combine_chunks()
+            offsets = np.asarray(paths.offsets).astype(np.int64)
+            values = np.asarray(paths.values).astype(np.int64)[offsets[0] : offsets[-1]]
+            trees = table.column(tree).to_numpy() if tree else None
+            found = kernel_of(values, offsets - offsets[0], table.column("weight").to_numpy(), trees, partial(shards.owned, shard, after), min_count, max_len, (after,) if after else ())
+            while part := list(islice(found, BATCH)):
+                yield pa.RecordBatch.from_arrays([pa.array([p for p, _ in part], pa.list_(pa.int32())), pa.array([n for _, n in part], pa.int64())], names=GROWN.names)
+
+    n = max(1, shards.n_whole + shards.n_split)
+    placed = sharded.repartitionById(n, F.col("shard").cast("int")) if hasattr(sharded, "repartitionById") else sharded.repartition(n, "shard")
+    return placed.groupBy("shard").applyInArrow(run, GROWN)
 
 
 def grow_native(paths: DataFrame, min_count: int, max_len: int | None = None, units: list[int] | None = None) -> DataFrame:
@@ -138,20 +174,35 @@ def decode(grown: DataFrame, flist: DataFrame, n_frequent: int | None = None) ->
     return named.select(pattern_text("items").alias("pattern"), F.size("items").cast("int").alias("k"), "support")
 
 
-def mine_patterns(paths: DataFrame, flist: DataFrame, min_count: int, engine: str = "kernel", slots: int | None = None, max_len: int | None = None, tree: str | None = None, unit_cells: int = UNIT_CELLS) -> DataFrame:
+def mine_patterns(paths: DataFrame, flist: DataFrame, min_count: int, engine: str = "kernel", slots: int | None = None, max_len: int | None = None, tree: str | None = None, unit_cells: int = UNIT_CELLS, split: float = SPLIT) -> DataFrame:
     """All frequent patterns (pattern, k, support) of encoded paths. ``tree`` names a column of private trees,
-    whose paths are not merged with each other's. A unit with more than ``unit_cells`` prefix items is too large
-    for one worker and grows level by level in SQL instead."""
+    whose paths are not merged with each other's. A unit that costs more than ``split`` of an even share of a slot
+    is dealt by second item. One with more than ``unit_cells`` prefix items is too large for one worker and grows
+    level by level in SQL instead."""
     rows = paths.filter(F.size("path") > 0)
     if engine == "native":
         return decode(grow_native(rows, min_count, max_len), flist)
     slots = paths.sparkSession.sparkContext.defaultParallelism if slots is None else slots
     units = unit_costs(rows).limit(PLANNED_ITEMS + 1).collect()
-    large = {r["rank"] for r in units if r["cells"] > unit_cells} if len(units) <= PLANNED_ITEMS else {r["rank"] for r in unit_costs(rows).filter(F.col("cells") > unit_cells).collect()}
-    cost = {r["rank"]: r["cost"] for r in units if r["rank"] not in large}
-    plan: dict[int, int] | int = plan_shards(cost, slots) if len(units) <= PLANNED_ITEMS else max(1, slots * 8)
+    planned = len(units) <= PLANNED_ITEMS
+    large = {r["rank"] for r in units if r["cells"] > unit_cells} if planned else {r["rank"] for r in unit_costs(rows).filter(F.col("cells") > unit_cells).collect()}
+    share = sum(r["cost"] for r in units) / max(slots, 1)
+    costly = {r["rank"]: r["support"] for r in units if r["rank"] not in large and r["cost"] > split * share and r["support"] >= min_count} if planned and slots > 1 and (max_len is None or max_len > 1) else {}
+    cost = {r["rank"]: r["cost"] for r in units if r["rank"] not in large and r["rank"] not in costly}
+    plan: dict[int, int] | int = plan_shards(cost, slots) if planned else max(1, slots * 8)
+    n_whole = plan if isinstance(plan, int) else max(plan.values(), default=-1) + 1
+    shards = Shards(plan, frozenset(large | set(costly)), n_whole, slots * 8 if costly else 0)
     by = (tree,) if tree else ()
-    grown = _kernel(emit_shards(rows, plan, *by, skip=frozenset(large)), plan, large, min_count, max_len, tree)
+    after = lambda c: ["shard", c.cast("int").alias("after"), *by, "path", "weight"]
+    sharded = emit_shards(rows, plan, *by, skip=shards.skip).select(*after(F.lit(0)))
+    if costly:
+        pairs = split_units(rows, sorted(costly), *by)
+        sharded = sharded.unionByName(_emitted(pairs, lambda r: shards.of_pair(F.col("after"), r), ("after", *by)).select(*after(F.col("after"))))
+    if not n_whole and not costly:
+        sharded = sharded.limit(0)
+    grown = _kernel(sharded, shards, min_count, max_len, tree)
+    if costly:
+        grown = grown.unionByName(paths.sparkSession.createDataFrame([([r], n) for r, n in costly.items()], GROWN))
     if large:
         grown = grown.unionByName(grow_native(rows, min_count, max_len, sorted(large)))
     return decode(grown, flist)

@@ -4,6 +4,7 @@ speed-ups and advantage, and ablations. Every figure is of one session with as m
 from __future__ import annotations
 
 import time
+from fractions import Fraction
 from statistics import median
 
 from pyspark.sql import DataFrame, SparkSession
@@ -16,6 +17,10 @@ from basketgrove.sources.staging import discard, staged
 from basketgrove.sources.tables import drain
 
 
+#: Shares low enough that mining is work at sf 0.1; the other workloads take their own.
+SUPPORTS = {"basket_brand": Fraction(1, 50_000), "line_attrs": Fraction(1, 2000), "docs_big": Fraction(1, 5), "user_day": Fraction(1, 20_000)}
+
+
 def _timed(f) -> tuple[float, DataFrame]:
     start = time.perf_counter()
     out = f()
@@ -25,17 +30,17 @@ def _timed(f) -> tuple[float, DataFrame]:
 def run(spark: SparkSession, sf: str, name: str, slots: int, kind: str, repeat: int = 3) -> dict:
     """One cell of the tables: ``kind`` is single (one tree in disjoint parts) or multi (one tree for each slot).
     Building covers both scans of the source and ends with the nodes counted; mining starts from the built parts."""
-    w = WORKLOADS[name]
+    w, support = WORKLOADS[name], SUPPORTS.get(name, WORKLOADS[name].support)
     builds, mines, nodes, skew, moved = [], [], 0, 1.0, {}
     for _ in range(repeat):
         before = metrics.last_stage(spark)
         start = time.perf_counter()
         if kind == "single":
-            p = partition(w.make(spark, sf), w.support, slots)
+            p = partition(w.make(spark, sf), support, slots)
             nodes = build_partitioned(p).count()
             held, e = p.routed, p.encoded
         else:
-            e = encode_all(w.make(spark, sf), w.support, ("slot",) if w.slot == "slot" else ())
+            e = encode_all(w.make(spark, sf), support, ("slot",) if w.slot == "slot" else ())
             dealt = e.paths.withColumn("tree", F.pmod(F.expr(w.slot), F.lit(slots)).cast("long"))
             held = staged(encode.compress(dealt, "tree"))
             nodes = tree.build_tree(held, "tree").count()
@@ -73,8 +78,8 @@ def ratios(cells: list[dict]) -> list[dict]:
 
 def ablations(spark: SparkSession, sf: str, name: str) -> list[dict]:
     """Kernel and SQL engine; shards of many units and one base for each item; equal paths merged and not."""
-    w = WORKLOADS[name]
-    e = encode_all(w.make(spark, sf), w.support, stage=True, merge=True)
+    w, support = WORKLOADS[name], SUPPORTS.get(name, WORKLOADS[name].support)
+    e = encode_all(w.make(spark, sf), support, stage=True, merge=True)
     rows = e.paths.filter(F.size("path") > 0)
     out = []
 
@@ -84,12 +89,14 @@ def ablations(spark: SparkSession, sf: str, name: str) -> list[dict]:
         out.append({"workload": name, "way": what, "seconds": seconds, **metrics.queue_overhead(metrics.stage_metrics(spark, before))})
 
     note("kernel", lambda: mine.mine_patterns(rows, e.flist, e.min_count))
-    note("sql engine", lambda: mine.mine_patterns(rows, e.flist, e.min_count, "native"))
+    own = encode_all(w.make(spark, sf), w.support, stage=True, merge=True)
+    note("kernel at the workload's own support", lambda: mine.mine_patterns(own.paths, own.flist, own.min_count))
+    note("sql engine at that support", lambda: mine.mine_patterns(own.paths, own.flist, own.min_count, "native"))
     ranks = {r["rank"]: r["rank"] for r in e.flist.select("rank").collect()}
     plan = mine.plan_shards({r["rank"]: r["cost"] for r in mine.unit_costs(rows).collect()}, spark.sparkContext.defaultParallelism)
     note("shards of units", lambda: mine.emit_shards(rows, plan))
     note("one base per item", lambda: mine.emit_shards(rows, ranks))
-    apart = staged(encode_all(w.make(spark, sf), w.support).paths.select("path", "weight"))
+    apart = staged(encode_all(w.make(spark, sf), support).paths.select("path", "weight"))
     note("tree of merged paths", lambda: tree.build_tree(rows))
     note("mining from unmerged paths", lambda: mine.mine_patterns(apart, e.flist, e.min_count))
     note("serial", lambda: baselines.serial_patterns(rows, e.flist, e.min_count))
@@ -110,7 +117,7 @@ def summary(whole: dict) -> str:
     slots = sorted({c["slots"] for c in cells})
     names = list(dict.fromkeys(c["workload"] for c in cells))
     kinds = {"single": "one partitioned tree", "multi": "one tree per slot"}
-    out = [f"# Experiments\n\nMeasured by `python bench.py experiments` at sf {whole['sf']} on {whole['cores']} cores, {whole['repeat']} run(s) a cell; slots are `local[P]`. Building covers both scans.\n"]
+    out = [f"# Experiments\n\nMeasured by `python bench.py experiments` at sf {whole['sf']} on {whole['cores']} cores, {whole['repeat']} run(s) a cell; slots are `local[P]`. Building covers both scans. Minimum supports: {', '.join(f'{n} {SUPPORTS.get(n, WORKLOADS[n].support)}' for n in names)}.\n"]
 
     def each(title: str, value, at=slots) -> None:
         rows = [[n, kinds[k], *(value(n, k, p) for p in at)] for n in names for k in kinds if (n, k, at[0]) in by]

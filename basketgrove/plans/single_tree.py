@@ -73,11 +73,10 @@ def partition(tx: DataFrame, support: int | str | Fraction, groups: int, n: int
     """Two scans, then all from the staged paths: the histogram, the choice of N, cells (chunks, of which those
     beyond a quarter of a group's even share are split by the next items), the greedy groups, and the routing."""
     e = encode_all(tx, support, stage=True, merge=True)
-    top = max(1, min(LOOK_AT, e.n_frequent))
-    if n is None:
-        n = chunks.choose_top_n(histogram(e.paths, top), top, groups, max(1, e.n_frequent))
-    celled = chunks.refine(e.paths, n, groups)
-    cells = {r[0]: r[1] for r in celled.groupBy("cell").agg(F.sum("weight")).collect()}
+    top = max(1, n or min(LOOK_AT, e.n_frequent))
+    hist = histogram(e.paths, top)
+    n = n or chunks.choose_top_n(hist, top, groups, max(1, e.n_frequent))
+    celled, cells = chunks.refine(e.paths, n, groups, hist=chunks.folded(hist, top, n))
     plan = balance.greedy_groups(cells, groups, order)
     return Partitioned(e, n, plan, balance.loads(plan, cells, groups), staged(route(celled, plan, n, groups, "cell")))
 

@@ -366,9 +366,7 @@ def balance_grid(spark: SparkSession, d: str) -> DataFrame:
     hist = histogram(_encoded(spark, d, "docs_big").paths, 12)
     rows = []
     for groups, top_n, listing in _GRID:
-        cells: dict[int, int] = {}
-        for chunk, n in hist.items():
-            cells[chunk >> (12 - top_n)] = cells.get(chunk >> (12 - top_n), 0) + n
+        cells = chunks.folded(hist, 12, top_n)
         held = balance.loads(balance.greedy_groups(cells, groups, listing), cells, groups)
         rows.append((groups, top_n, listing, balance.squared_deviation(held)[0], round(max(held) * groups / sum(held), 6)))
     return spark.createDataFrame(rows, "groups int, top_n int, listing string, f_times_groups long, max_over_mean double")

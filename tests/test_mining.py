@@ -128,6 +128,19 @@ def test_units_too_large_for_a_worker_grow_in_sql(spark):
     assert as_dict(mine.mine_patterns(e.paths, e.flist, 2, unit_cells=12, max_len=2)) == {p: s for p, s in brute(rows, 2).items() if p.count(",") < 2}
 
 
+@pytest.mark.parametrize("seed", range(3))
+def test_costly_units_are_dealt_by_second_item(spark, seed):
+    rows = random_rows(40 + seed)
+    e = encode_all(t.validate(spark.createDataFrame(list(enumerate(rows)), TINY)), 2)
+    want = brute(rows, 2)
+    for split, slots in ((0.0, 4), (0.3, 2), (0.0, 1)):
+        assert as_dict(mine.mine_patterns(e.paths, e.flist, 2, split=split, slots=slots)) == want
+    assert as_dict(mine.mine_patterns(e.paths, e.flist, 2, split=0.0, slots=3, max_len=2)) == {p: s for p, s in want.items() if p.count(",") < 2}
+    assert as_dict(mine.mine_patterns(e.paths, e.flist, 2, split=0.1, slots=3, unit_cells=20)) == want
+    private = e.paths.withColumn("slot", F.pmod("tid", F.lit(3)).cast("long")).groupBy("slot", "path").agg(F.sum("weight").alias("weight"))
+    assert as_dict(mine.mine_patterns(private, e.flist, 2, split=0.0, slots=3, tree="slot")) == want
+
+
 def test_unplanned_shards_and_a_list_beyond_one_broadcast(spark, monkeypatch):
     rows = random_rows(32)
     e = encode_all(t.validate(spark.createDataFrame(list(enumerate(rows)), TINY)), 2)
@@ -228,10 +241,10 @@ def test_refined_cells_stay_disjoint_and_split_the_big_chunk(spark):
     rng = random.Random(1)
     rows = [(k, sorted({f"i{int(rng.paretovariate(0.7)) % 40:02d}" for _ in range(5)})) for k in range(600)]
     e = encode_all(spark.createDataFrame(rows, TINY), 3)
-    fine = chunks.refine(e.paths, 3, 4)
+    fine, held = chunks.refine(e.paths, 3, 4)
     cells = fine.groupBy("cell").agg(F.sum("weight").alias("n"))
     assert cells.count() > chunks.chunk_histogram(e.paths, 3).count()
-    assert cells.agg(F.sum("n")).first()[0] == 600
+    assert {r["cell"]: r["n"] for r in cells.collect()} == held and sum(held.values()) == 600
 
 
 def test_rules_closed_and_maximal(spark):
