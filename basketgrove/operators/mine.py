@@ -35,8 +35,8 @@ PLANNED_ITEMS = 10_000
 BROADCAST_ITEMS, BATCH = 1_000_000, 20_000
 #: Items of a unit's prefixes (of distinct paths) that a worker may hold, some 500 MB.
 UNIT_CELLS = 30_000_000
-#: Of an even share of a slot, what a unit may cost before it is dealt by second item.
-SPLIT = 0.25
+#: Even shares of a slot that a unit may cost before it is dealt by second item; below that splitting costs more than it saves.
+SPLIT = 1.0
 
 
 def conditional_bases(paths: DataFrame) -> DataFrame:
@@ -176,7 +176,7 @@ def decode(grown: DataFrame, flist: DataFrame, n_frequent: int | None = None) ->
 
 def mine_patterns(paths: DataFrame, flist: DataFrame, min_count: int, engine: str = "kernel", slots: int | None = None, max_len: int | None = None, tree: str | None = None, unit_cells: int = UNIT_CELLS, split: float = SPLIT) -> DataFrame:
     """All frequent patterns (pattern, k, support) of encoded paths. ``tree`` names a column of private trees,
-    whose paths are not merged with each other's. A unit that costs more than ``split`` of an even share of a slot
+    whose paths are not merged with each other's. A unit that costs more than ``split`` even shares of a slot
     is dealt by second item. One with more than ``unit_cells`` prefix items is too large for one worker and grows
     level by level in SQL instead."""
     rows = paths.filter(F.size("path") > 0)
