@@ -641,12 +641,14 @@ def test_one_row_of_a_repeated_id_stays(spark, monkeypatch):
         assert got.columns == d.columns and Counter(r["doc_id"] for r in got.collect()) == {1: 1, 3: 1, None: 6}
 
 
-def test_components_of_chains_and_stars(spark):
+def test_components_of_chains_and_stars(spark, monkeypatch):
     rng = random.Random(9)
     pairs = [(k, k + 1) for k in range(40)] + [(100, 100 + k) for k in range(1, 20)] + [(rng.randint(200, 260), rng.randint(200, 260)) for _ in range(50)]
     label = {x: x for p in pairs for x in p}
     for _ in range(100):
         for a, b in pairs:
             label[a] = label[b] = min(label[a], label[b])
-    got = {r["node"]: r["component"] for r in components.components(spark.createDataFrame(pairs, "u long, v long")).collect()}
-    assert got == {k: v for k, v in label.items() if k != v}
+    for most in (components.BROADCAST_EDGES, 0):
+        monkeypatch.setattr(components, "BROADCAST_EDGES", most)
+        got = {r["node"]: r["component"] for r in components.components(spark.createDataFrame(pairs, "u long, v long")).collect()}
+        assert got == {k: v for k, v in label.items() if k != v}
