@@ -101,6 +101,21 @@ SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base
     OR 100 * len(list_filter(w, lambda x: upper(x) <> lower(x))) < 50 * n_words
     OR 100 * len(list_filter(w, lambda x: NOT regexp_matches(x, '[\p{L}\p{N}]'))) > 30 * n_words) AS kept
 FROM b""",
+    "op7_suffix_dedup": r"""
+WITH s AS MATERIALIZED (SELECT doc_id, hex(encode(coalesce(text, ''))) AS h FROM documents),
+seg AS (SELECT doc_id, k * 1000 AS base, substring(h, k * 2000 + 1, 2098) AS x FROM s, unnest(range(0, (len(h) + 1999) // 2000)) u(k)),
+w AS MATERIALIZED (SELECT doc_id, base + i AS p, substring(x, 2 * i + 1, 100) AS g FROM seg, unnest(range(0, least(1000, len(x) // 2 - 49))) u(i)),
+m AS (SELECT g, min(doc_id) AS least_id FROM w GROUP BY g HAVING min(doc_id) < max(doc_id)),
+hit AS (SELECT DISTINCT doc_id, p FROM w JOIN m USING (g) WHERE doc_id > least_id),
+runs AS (SELECT doc_id, p, sum(CASE WHEN p <= before + 50 THEN 0 ELSE 1 END) OVER (PARTITION BY doc_id ORDER BY p) AS k
+  FROM (SELECT doc_id, p, lag(p) OVER (PARTITION BY doc_id ORDER BY p) AS before FROM hit)),
+span AS MATERIALIZED (SELECT doc_id, min(p) AS a, max(p) + 50 AS b FROM runs GROUP BY doc_id, k),
+piece AS (SELECT doc_id, a, substring(h, 2 * until + 1, 2 * (a - until)) AS x FROM (SELECT doc_id, a, lag(b, 1, 0) OVER (PARTITION BY doc_id ORDER BY a) AS until FROM span) JOIN s USING (doc_id)
+  UNION ALL SELECT doc_id, z + 1, substring(h, 2 * z + 1) FROM (SELECT doc_id, max(b) AS z FROM span GROUP BY doc_id) JOIN s USING (doc_id)),
+kept AS (SELECT doc_id, string_agg(x, '' ORDER BY a) AS kx FROM piece GROUP BY doc_id),
+cut AS (SELECT doc_id, sum(b - a)::BIGINT AS n_removed, count(*)::BIGINT AS n_spans FROM span GROUP BY doc_id)
+SELECT doc_id, (len(h) // 2)::BIGINT AS n_bytes, coalesce(n_removed, 0)::BIGINT AS n_removed, coalesce(n_spans, 0)::BIGINT AS n_spans, sha256(unhex(coalesce(kx, h))) AS kept_sha256
+FROM s LEFT JOIN cut USING (doc_id) LEFT JOIN kept USING (doc_id)""",
     "op8_warc": """
 WITH p AS (SELECT page_id, coalesce(html, '') AS h FROM pages),
 s AS (SELECT page_id, octet_length(encode(h))::BIGINT AS payload_bytes, sha1(h) AS payload_digest FROM p),
