@@ -13,7 +13,7 @@ moving text that occurs once.
 2. The windows of a shared anchor fall into those that hold the 17 bytes before
    it and those that hold the 18 after it. The longer string is the key of its
    windows. The row of the least hash among those that hold a key is its home,
-   4 KB of that row at a time: windows with one key have one home, and
+   512 bytes of that row at a time: windows with one key have one home, and
    neighbouring windows of a passage mostly have the same one.
 3. Windows whose key another row holds are joined, as far as they follow each
    other and share a home, to strings, which travel there. Windows of one key
@@ -64,8 +64,8 @@ ANCHOR = 16
 BUCKET_BYTES, MERGE_BYTES, TASK_BYTES = 16 << 20, 3 << 20, 32 << 20
 #: Shards of one merge; the strings of a block are in one of them.
 SHARDS = 8
-#: Bytes of a home row that are one home.
-HOME_BITS = 12
+#: Two to this power are the bytes of a row that are one home.
+HOME_BITS = 9
 #: Blocks whose strings of a frequent key meet at once.
 SPREAD = 64
 #: Keys that a task holds at once.
