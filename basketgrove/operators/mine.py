@@ -26,7 +26,7 @@ from basketgrove.functions.paths import pattern_text
 from basketgrove.operators.balance import greedy_groups
 from basketgrove.operators.encode import compress
 from basketgrove.operators.kernel import mine_shard
-from basketgrove.sources.staging import staged
+from basketgrove.sources.staging import discard, staged
 
 GROWN = T.StructType([T.StructField("ranks", T.ArrayType(T.IntegerType())), T.StructField("support", T.LongType())])
 #: Items whose shard is looked up in an array; beyond it ranks are dealt in turn.
@@ -157,7 +157,8 @@ def grow_native(paths: DataFrame, min_count: int, max_len: int | None = None, un
         grown = found.select(F.concat(F.array("r"), "ranks").alias("ranks"), "support")
         out = grown if out is None else out.unionByName(grown)
         below = rows.filter("pos > 0").join(found.select("ranks", "r"), ["ranks", "r"], "left_semi")
-        level = staged(below.select(F.concat(F.array("r"), "ranks").alias("ranks"), F.slice("prefix", F.lit(1), F.col("pos")).alias("prefix"), "weight").groupBy("ranks", "prefix").agg(F.sum("weight").alias("weight")))
+        before, level = level, staged(below.select(F.concat(F.array("r"), "ranks").alias("ranks"), F.slice("prefix", F.lit(1), F.col("pos")).alias("prefix"), "weight").groupBy("ranks", "prefix").agg(F.sum("weight").alias("weight")))
+        discard(before)
     return out if out is not None else paths.sparkSession.createDataFrame([], GROWN)
 
 

@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from basketgrove.operators import balance, chunks, encode, flist, mine, tree
-from basketgrove.sources.staging import staged
+from basketgrove.sources.staging import discard, staged
 
 #: Top items that the histogram for the choice of N looks at.
 LOOK_AT = 12
@@ -35,6 +35,7 @@ def encode_all(tx: DataFrame, support: int | str | Fraction, keep: tuple[str, ..
     supports = counts.filter("item is not null")
     n_frequent = supports.filter(F.col("support") >= min_count).count()
     frequent = staged(flist.frequent_list(supports, min_count, n_frequent))
+    discard(counts)
     paths = encode.encode_paths(tx, frequent, n_frequent, keep)
     if merge:
         paths = encode.compress(paths, *keep)
