@@ -13,7 +13,7 @@ moving text that occurs once.
 2. The windows of a shared anchor fall into those that hold the 17 bytes before
    it and those that hold the 18 after it. The longer string is the key of its
    windows. The row of the least hash among those that hold a key is its home,
-   512 bytes of that row at a time: windows with one key have one home, and
+   4 KB of that row at a time: windows with one key have one home, and
    neighbouring windows of a passage mostly have the same one.
 3. Windows whose key another row holds are joined, as far as they follow each
    other and share a home, to strings, which travel there. Windows of one key
@@ -25,12 +25,14 @@ moving text that occurs once.
    are merged by interleave refinement, and the intervals of rows with a common
    prefix of LENGTH bytes are the repeats. A home too large for one merge goes
    on with what its strings so far hold once, as one more shard of the next.
-   Keys that more than ``SPREAD`` blocks hold have a home of their own, and
-   their strings meet in rounds: those of some SPREAD blocks first, and what
-   these hold once then. So no task's share grows with the number of blocks.
+   Keys that more than ``SPREAD`` blocks hold would bring windows that differ
+   from all others to one home; each window of such a key is a key of its own
+   instead, so that only repeats travel. Strings of what more than SPREAD blocks
+   hold meet in rounds: those of some SPREAD blocks first, and what these hold
+   once then. So no task's share grows with the number of blocks.
 5. The spans go back to their blocks, where the bytes are cut.
 
-There is one way through for rare and for frequent passages, and no hash
+Merged transforms decide for rare and for frequent passages alike, and no hash
 decides a result: 64-bit keys only choose homes, and sending once compares the
 bytes.
 
@@ -65,7 +67,7 @@ BUCKET_BYTES, MERGE_BYTES, TASK_BYTES = 16 << 20, 3 << 20, 32 << 20
 #: Shards of one merge; the strings of a block are in one of them.
 SHARDS = 8
 #: Two to this power are the bytes of a row that are one home.
-HOME_BITS = 9
+HOME_BITS = 12
 #: Blocks whose strings of a frequent key meet at once.
 SPREAD = 64
 #: Keys that a task holds at once.
@@ -183,6 +185,14 @@ def window_ranges(raw: bytes, offs: np.ndarray, length: int, doc: np.ndarray, po
     return {"doc": np.repeat(doc, 2)[real.ravel()], "key": key[real], "low": lows[real], "high": highs[real]}
 
 
+def each_window(x: dict[str, np.ndarray], chosen: np.ndarray, raw: bytes, offs: np.ndarray, length: int) -> dict[str, np.ndarray]:
+    """The windows of the chosen ranges one by one, each with a key of its own bytes."""
+    n = (x["high"] - x["low"] + 1)[chosen]
+    doc = np.repeat(x["doc"][chosen], n)
+    low = np.repeat(x["low"][chosen] - (np.cumsum(n) - n), n) + np.arange(len(doc))
+    return {"doc": doc, "key": _chain(np.zeros(len(doc), np.uint64), _view(raw + bytes(8)), offs[doc] + low, length), "low": low, "high": low}
+
+
 def _rows(names: list[str], columns: list[tuple[list, pa.DataType]], most: int = 5000) -> Iterator[pa.RecordBatch]:
     for k in range(0, len(columns[0][0]), most):
         yield pa.RecordBatch.from_arrays([pa.array(c[k : k + most], t) for c, t in columns], names=names)
@@ -234,10 +244,14 @@ def _of_block(path: str, block: int) -> list[pa.Table]:
     return [pq.ParquetFile(f.path, filesystem=system).read() for f in files if f.path.endswith(".parquet")]
 
 
+def _frequent(home: np.ndarray) -> np.ndarray:
+    return home & np.uint64(1) == 1
+
+
 class _Answers:
     """The replies to the blocks at hand, in order of their keys."""
 
-    def __init__(self, path: str, value: type):
+    def __init__(self, path: str | None, value: type):
         self.path, self.value, self.held = path, value, {}
 
     def find(self, block: int, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -322,15 +336,19 @@ def _shared_anchors(docs: DataFrame, text: str, length: int, n_buckets: int) ->
     return _tables(docs, text, of_slice, n_buckets, join).groupBy("bucket").applyInArrow(run, _REPLY)
 
 
-def _homes(docs: DataFrame, text: str, length: int, n_buckets: int, shared: str, spread: int) -> DataFrame:
-    """Per block the keys that two or more rows hold, and the home of each."""
+def _homes(docs: DataFrame, text: str, length: int, n_buckets: int, shared: str, spread: int, homes: str | None = None) -> DataFrame:
+    """Per block the keys that two or more rows hold, and the home of each; where ``homes`` are known, the same of
+    the windows of frequent keys."""
     bits, spot = np.uint64(21), np.uint64((1 << 20) - 1)  # of a row's hash below: which part of the row, and whether more rows hold the key
-    answers = _Answers(shared, np.bool_)
+    answers, housed = _Answers(shared, np.bool_), _Answers(homes, np.uint64)
 
     def of_slice(rows, known, raw, offs):
         doc, pos, keys = anchors(raw, offs, length)
         found, _ = answers.find(int(rows[0]) >> 33, anchor_codes(keys, n_buckets))
         x = window_ranges(raw, offs, length, doc, pos, keys, found & known[doc])
+        if homes is not None:
+            found, home = housed.find(int(rows[0]) >> 33, x["key"])
+            x = each_window(x, np.flatnonzero(found)[_frequent(home)], raw, offs, length)
         rank = _mix(rows.astype(np.uint64) * np.uint64(0xA24BAED4963EE407) + np.uint64(1)) >> bits << bits
         return x["key"], rank[x["doc"]] | np.minimum((x["low"] >> HOME_BITS).astype(np.uint64), spot) << np.uint64(1)
 
@@ -399,9 +417,9 @@ def sent_once(key: np.ndarray, ids: np.ndarray, at: np.ndarray, size: np.ndarray
     return equal
 
 
-def _strings(docs: DataFrame, text: str, length: int, n_buckets: int, shared: str, homes: str) -> DataFrame:
+def _strings(docs: DataFrame, text: str, length: int, n_buckets: int, shared: str, homes: str, windows: str | None) -> DataFrame:
     """The strings to compare at their homes, and the spans that a task finds itself (without a string)."""
-    anchored, housed = _Answers(shared, np.bool_), _Answers(homes, np.uint64)
+    anchored, housed, single = _Answers(shared, np.bool_), _Answers(homes, np.uint64), _Answers(windows, np.uint64)
 
     def flush(held):
         raw = b"".join(h["raw"] for h in held)
@@ -428,8 +446,16 @@ def _strings(docs: DataFrame, text: str, length: int, n_buckets: int, shared: st
             found, home = housed.find(block, x["key"])
             if not found.any():
                 continue
-            doc, low = x["doc"][found], x["low"][found]
-            held.append({"raw": raw, "key": x["key"][found], "home": home, "row": rows[doc], "ids": ids[doc], "low": low, "high": x["high"][found], "at": offs[doc] + low})
+            own = np.flatnonzero(found)
+            if windows is not None and (often := _frequent(home)).any():
+                y = each_window(x, own[often], raw, offs, length)
+                found, more = single.find(block, y["key"])
+                x = {c: np.concatenate([x[c][own[~often]], y[c][found]]) for c in x}
+                own, home = np.lexsort((x["low"], x["doc"])), np.concatenate([home[~often], more])
+                home = home[own]
+            x = {c: v[own] for c, v in x.items()}
+            doc, low = x["doc"], x["low"]
+            held.append({"raw": raw, "key": x["key"], "home": home, "row": rows[doc], "ids": ids[doc], "low": low, "high": x["high"], "at": offs[doc] + low})
             size += len(raw)
             if size > TASK_BYTES:
                 yield from flush(held)
@@ -543,11 +569,14 @@ def repeats(docs: DataFrame, text: str = "text", length: int = LENGTH, merge_byt
     numbered = kept.withColumn("doc_id", F.col("doc_id").cast("long"))
     shared = _to_blocks(_shared_anchors(numbered, text, length, n_buckets))
     homes = _to_blocks(_homes(numbered, text, length, n_buckets, shared, spread))
-    spans, rounds = _spans(_strings(numbered, text, length, n_buckets, shared, homes), length, merge_bytes, (newest >> 33) + 1, spread)
+    n_blocks = (newest >> 33) + 1
+    windows = _to_blocks(_homes(numbered, text, length, n_buckets, shared, spread, homes)) if n_blocks > spread else None
+    spans, rounds = _spans(_strings(numbered, text, length, n_buckets, shared, homes, windows), length, merge_bytes, n_blocks, spread)
     place = _to_blocks(spans.withColumn("block", F.shiftright("row", 33)))
     discard(*rounds)
-    for path in (shared, homes):
-        delete(docs.sparkSession, path)
+    for path in (shared, homes, windows):
+        if path:
+            delete(docs.sparkSession, path)
     return kept, place
 
 
