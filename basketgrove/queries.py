@@ -457,7 +457,7 @@ def pair_counts(spark: SparkSession, d: str) -> DataFrame:
 
 @query("mining_unit_cost", _sql("docs_big", "SELECT path[k] AS rank, count(*)::BIGINT AS support, sum(k - 1)::BIGINT AS cost FROM paths, unnest(range(1, len(path) + 1)) AS u(k) GROUP BY 1"))
 def mining_unit_cost(spark: SparkSession, d: str) -> DataFrame:
-    return mine.unit_costs(_encoded(spark, d, "docs_big").paths)
+    return mine.unit_costs(_encoded(spark, d, "docs_big").paths).select("rank", "support", "cost")
 
 
 # what users draw from transactions and patterns
