@@ -120,6 +120,22 @@ def test_nodes_are_counted_across_batches_and_parts(spark, monkeypatch):
         spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
 
 
+def test_node_totals_read_the_paths_once(spark):
+    rng = random.Random(9)
+    rows = [(sorted(rng.sample(range(1, 10), rng.randint(0, 6))), rng.choice([None, *range(-7, 40)])) for _ in range(500)]
+    paths, reads = counted(spark, spark.createDataFrame([(p, 1, s) for p, s in rows], "path array<int>, weight long, slot long").repartition(5))
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "11")
+    try:
+        found = {r["p"]: (r["single_tree"], r["multi_tree"]) for r in metrics.node_totals(paths, [2, 3, 8], F.col("slot")).collect()}
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+    nodes = lambda tree_of: len({(tree_of(s), tuple(p[:k])) for p, s in rows for k in range(1, len(p) + 1)})
+    assert found == {q: (nodes(lambda s: 0), nodes(lambda s: None if s is None else s % q)) for q in (2, 3, 8)}
+    assert reads.value == len(rows)
+    nothing = metrics.node_totals(paths.filter("false"), [1, 4], F.col("slot")).collect()
+    assert sorted(map(tuple, nothing)) == [(1, 0, 0), (4, 0, 0)]
+
+
 def test_units_too_large_for_a_worker_grow_in_sql(spark):
     rows = random_rows(31)
     e = encode_all(t.validate(spark.createDataFrame(list(enumerate(rows)), TINY)), 2)
