@@ -30,6 +30,11 @@ def test_the_optimal_split_is_in_two_and_bounded():
         balance.optimal_two_way({c: 10**9 for c in range(100)})
 
 
+def test_the_optimal_split_of_few_chunks_has_no_bound_on_transactions():
+    cells = {c: 10**9 + 3**c for c in range(8)}
+    assert sum(balance.loads(balance.optimal_two_way(cells), cells, 2)) == sum(cells.values())
+
+
 def test_greedy_bound_and_idle_groups():
     plan = balance.greedy_groups({1: 5, 2: 3}, 5, "descending")
     held = balance.loads(plan, {1: 5, 2: 3}, 5)

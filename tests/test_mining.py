@@ -11,7 +11,7 @@ from basketgrove.functions.paths import common_prefix, register
 from basketgrove.operators import baselines, chunks, encode, flist, metrics, mine, rules, tree
 from basketgrove.operators import transactions as t
 from basketgrove.plans.single_tree import build, build_partitioned, encode_all, mine_all, mine_partitioned, partition, route
-from basketgrove.plans.workloads import WORKLOADS
+from basketgrove.plans.workloads import WORKLOADS, example
 
 TINY = "tid long, items array<string>"
 
@@ -194,7 +194,7 @@ def test_kernel_equals_brute_force_and_keeps_private_trees_apart(monkeypatch):
 
 
 def test_worked_example(spark):
-    e = encode_all(WORKLOADS["example"].make(spark, ""), 10, stage=True)
+    e = encode_all(example(spark, ""), 10, stage=True)
     assert [(r["item"], r["support"]) for r in e.flist.orderBy("rank").collect()] == [("A", 42), ("B", 35), ("C", 33)]
     hist = {r["bits"]: r["n_tx"] for r in chunks.chunk_histogram(e.paths, 3).collect()}
     assert hist == {"111": 14, "110": 12, "101": 10, "100": 6, "011": 4, "010": 5, "001": 5, "000": 24}
@@ -207,8 +207,45 @@ def test_worked_example(spark):
     assert upper == {(1,): 42, (1, 2): 26, (1, 2, 3): 14, (1, 3): 10, (2,): 9, (2, 3): 4, (3,): 5}
 
 
+D = "/root/testdata/sf0.001"
+
+
+@pytest.fixture(scope="module")
+def flags(spark):
+    """Orders by the ranks of the return flags of their lines of 20 and more, from plain rows."""
+    held = {}
+    for r in spark.read.parquet(f"{D}/lineitem.parquet").collect():
+        held.setdefault(r["l_orderkey"], set()).update([r["l_returnflag"]] if r["l_quantity"] >= 20 else [])
+    counts = Counter(i for items in held.values() for i in items)
+    names = sorted(counts, key=lambda i: (-counts[i], i))
+    assert len(names) == 3
+    return Counter(tuple(k for k, i in enumerate(names, 1) if i in items) for items in held.values()), names
+
+
+def chunk_counts(flags):
+    return {sum(8 >> r for r in path): n for path, n in flags[0].items()}
+
+
+def run_query(spark, key):
+    """A query's rows; its transactions are of a given table."""
+    from basketgrove.queries import QUERIES
+
+    assert metrics.scan_count(WORKLOADS["example"].make(spark, D)) == 1
+    return [tuple(r) for r in QUERIES[key](spark, D).collect()]
+
+
+def test_optimal_split_is_of_a_table(spark, flags):
+    cells = chunk_counts(flags)
+    total, best = sum(cells.values()), None
+    for k in range(9):
+        for chosen in combinations(cells, k):
+            s = sum(cells[c] for c in chosen)
+            best = min(best or (total, 0), (abs(total - 2 * s), s))
+    assert sorted(run_query(spark, "optimal_split_example")) == [(0, best[1]), (1, total - best[1])]
+
+
 def test_groups_have_their_own_partitions(spark):
-    e = encode_all(WORKLOADS["example"].make(spark, ""), 10, stage=True)
+    e = encode_all(example(spark, ""), 10, stage=True)
     plan = {c: c % 5 for c in range(8)}
     routed = route(e.paths, plan, 3, 5).withColumn("part", F.spark_partition_id())
     assert all(r["part"] == r["grp"] for r in routed.select("part", "grp").distinct().collect())
