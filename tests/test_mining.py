@@ -244,6 +244,15 @@ def test_optimal_split_is_of_a_table(spark, flags):
     assert sorted(run_query(spark, "optimal_split_example")) == [(0, best[1]), (1, total - best[1])]
 
 
+def test_chunk_cube_is_of_a_table(spark, flags):
+    want = Counter()
+    for path, n in flags[0].items():
+        bits = [int(r in path) for r in (1, 2, 3)]
+        for kept in range(8):
+            want[tuple(b if kept >> i & 1 else -1 for i, b in enumerate(bits))] += n
+    assert {r[:3]: r[3] for r in run_query(spark, "chunk_cube")} == want
+
+
 def test_groups_have_their_own_partitions(spark):
     e = encode_all(example(spark, ""), 10, stage=True)
     plan = {c: c % 5 for c in range(8)}
