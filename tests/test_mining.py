@@ -253,6 +253,11 @@ def test_chunk_cube_is_of_a_table(spark, flags):
     assert {r[:3]: r[3] for r in run_query(spark, "chunk_cube")} == want
 
 
+def test_chunk_histogram_is_of_a_table(spark, flags):
+    cells = chunk_counts(flags)
+    assert len(cells) == 8 and sorted(run_query(spark, "chunk_hist_example")) == sorted((c, format(c, "03b"), n) for c, n in cells.items())
+
+
 def test_groups_have_their_own_partitions(spark):
     e = encode_all(example(spark, ""), 10, stage=True)
     plan = {c: c % 5 for c in range(8)}
