@@ -258,6 +258,14 @@ def test_chunk_histogram_is_of_a_table(spark, flags):
     assert len(cells) == 8 and sorted(run_query(spark, "chunk_hist_example")) == sorted((c, format(c, "03b"), n) for c, n in cells.items())
 
 
+def test_greedy_groups_are_of_a_table(spark, flags):
+    from basketgrove.operators.balance import greedy_groups
+
+    cells = chunk_counts(flags)
+    plan = greedy_groups(cells, 2, "listed")
+    assert sorted(run_query(spark, "greedy_groups_example")) == sorted((c, format(c, "03b"), n, plan[c]) for c, n in cells.items())
+
+
 def test_groups_have_their_own_partitions(spark):
     e = encode_all(example(spark, ""), 10, stage=True)
     plan = {c: c % 5 for c in range(8)}
