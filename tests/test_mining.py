@@ -266,6 +266,13 @@ def test_greedy_groups_are_of_a_table(spark, flags):
     assert sorted(run_query(spark, "greedy_groups_example")) == sorted((c, format(c, "03b"), n, plan[c]) for c, n in cells.items())
 
 
+@pytest.mark.parametrize("key", ["patterns_example"])
+def test_example_patterns_are_of_a_table(spark, flags, key):
+    found, names = flags
+    rows = [[names[r - 1] for r in path] for path, n in found.items() for _ in range(n)]
+    assert {r[0]: r[2] for r in run_query(spark, key)} == brute(rows, -(-len(rows) // 8))
+
+
 def test_groups_have_their_own_partitions(spark):
     e = encode_all(example(spark, ""), 10, stage=True)
     plan = {c: c % 5 for c in range(8)}
