@@ -266,7 +266,7 @@ def test_greedy_groups_are_of_a_table(spark, flags):
     assert sorted(run_query(spark, "greedy_groups_example")) == sorted((c, format(c, "03b"), n, plan[c]) for c, n in cells.items())
 
 
-@pytest.mark.parametrize("key", ["patterns_example"])
+@pytest.mark.parametrize("key", ["patterns_example", "patterns_example_native"])
 def test_example_patterns_are_of_a_table(spark, flags, key):
     found, names = flags
     rows = [[names[r - 1] for r in path] for path, n in found.items() for _ in range(n)]
