@@ -273,6 +273,12 @@ def test_example_patterns_are_of_a_table(spark, flags, key):
     assert {r[0]: r[2] for r in run_query(spark, key)} == brute(rows, -(-len(rows) // 8))
 
 
+def test_table_function_expands_paths_of_a_table(spark, flags):
+    want = {(".".join(map(str, p)), ",".join(map(str, c)), k, n) for p, n in flags[0].items() for k in (1, 2, 3) for c in combinations(p, k)}
+    found = run_query(spark, "udtf_expand")
+    assert set(found) == want and len(found) == len(want) == 3 * 1 + 3 * 3 + 7
+
+
 def test_groups_have_their_own_partitions(spark):
     e = encode_all(example(spark, ""), 10, stage=True)
     plan = {c: c % 5 for c in range(8)}
